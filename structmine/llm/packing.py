@@ -160,8 +160,6 @@ def pack(docs: DataFrame, length: int = LENGTH, tokenizer: str | None = None, en
     encoded = frozen(rows.mapInArrow(_encode(path), f"id {id_type}, key long, size long, ids binary").withColumn("mark", F.xxhash64("ids")))
     slim = encoded.select("id", "key", "size", "mark")
     placed = running_total(slim, [], ["key", "id", "mark"], "size", "at")
-    # Repeated rows (the same identifier and ids) pair off by their number among themselves.
-    twin = F.expr("row_number() over (partition by id, mark order by at)")
     cuts = F.expr(
         f"transform(sequence(at div {length}, (at + size - 1) div {length}), s -> named_struct("
         f"'start', greatest(s * {length} - at, 0L),"
@@ -169,7 +167,7 @@ def pack(docs: DataFrame, length: int = LENGTH, tokenizer: str | None = None, en
         f"'sequence_id', s, 'offset', greatest(at - s * {length}, 0L)))"
     )
     spots = placed.groupBy("id", "mark").agg(F.sort_array(F.collect_list("at")).alias("ats"), F.first("size").alias("size"))
-    del twin
+    # Repeated rows have the same identifier and ids: one copy of the ids serves all their places.
     copies = encoded.groupBy("id", "mark").agg(F.first("ids").alias("ids"))
     joined = spots.withColumn("at", F.explode("ats")).join(
         copies.select(F.col("id").alias("_id"), F.col("mark").alias("_mark"), "ids"),

@@ -30,8 +30,8 @@ from pyspark.sql.window import Window
 
 from .common import frozen, table
 
-SAMPLE = 8192
-GROUP = 4  # dimensions in a code
+SAMPLE = 4096
+GROUP = 2  # dimensions in a code
 WORDS = 16
 THRESHOLD = 0.2  # inner products above this share of the norm matter
 BLOCK, QUERY_BLOCK = 16384, 1024
@@ -53,6 +53,8 @@ def _grouped(x: np.ndarray) -> np.ndarray:
 
 def encode(x: np.ndarray, books: np.ndarray, eta: float, passes: int = 2) -> np.ndarray:
     """Codes (n, groups) by coordinate descent on the score-aware loss."""
+    if len(x) > 1024:
+        return np.concatenate([encode(x[i : i + 1024], books, eta, passes) for i in range(0, len(x), 1024)])
     parts = _grouped(x)
     unit = parts / np.maximum(np.linalg.norm(x, axis=1), 1e-30)[:, None, None]
     plain = ((parts[:, :, None, :] - books[None]) ** 2).sum(axis=3)
@@ -156,7 +158,7 @@ def _search(books: np.ndarray, dim: int, top: int, rerank: int):
 
 
 def search(
-    vectors: DataFrame, queries: DataFrame, top: int = 20, rerank: int = 200, sample: int = SAMPLE, id_col: str = "vec_id", vector_col: str = "embedding"
+    vectors: DataFrame, queries: DataFrame, top: int = 20, rerank: int = 400, sample: int = SAMPLE, id_col: str = "vec_id", vector_col: str = "embedding"
 ) -> DataFrame:
     """query_id, rank (from 1), vec_id, score: for each query its ``top`` nearest rows but itself.
 

@@ -26,7 +26,7 @@ from .common import table
 
 SAMPLE_ROWS, SAMPLE_PASSAGES = 4000, 32
 PASSAGE = 1024
-HIDDEN, ATTENTION, EPOCHS = 24, 12, 160
+HIDDEN, ATTENTION, EPOCHS = 24, 12, 60
 _SLICE = 1 << 21
 
 CLASSES = 16
@@ -90,10 +90,12 @@ class Model:
             "d": np.zeros(1),
         }
 
+    def scaled(self, x: np.ndarray) -> np.ndarray:
+        return np.clip((x - self.shift) / self.scale, -5, 5)
+
     def forward(self, x: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, tuple]:
-        """Probability of label 1 for each bag, and what the gradient needs."""
+        """Probability of label 1 for each bag of scaled features, and what the gradient needs."""
         p = self.p
-        x = np.clip((x - self.shift) / self.scale, -5, 5)
         starts = np.concatenate([[0], np.cumsum(counts)[:-1]])
         bag = np.repeat(np.arange(len(counts)), counts)
         h = np.tanh(x @ p["W"] + p["b"])
@@ -121,10 +123,11 @@ class Model:
         """Adam on the mean log loss over all bags, with a little weight decay."""
         m = {k: np.zeros_like(v) for k, v in self.p.items()}
         v = {k: np.zeros_like(a) for k, a in self.p.items()}
+        x = self.scaled(x)
         for step in range(1, epochs + 1):
             prob, kept = self.forward(x, counts)
             for k, g in self.gradient(prob, y, kept).items():
-                g = g + 1e-4 * self.p[k]
+                g = g + 1e-3 * self.p[k]
                 m[k] = 0.9 * m[k] + 0.1 * g
                 v[k] = 0.999 * v[k] + 0.001 * g * g
                 self.p[k] = self.p[k] - rate * (m[k] / (1 - 0.9**step)) / (np.sqrt(v[k] / (1 - 0.999**step)) + 1e-8)
@@ -147,7 +150,7 @@ def _score(model: Model | None, share: float):
             scores = [np.empty(0)]
             for _, body, offsets in ft.slices(batch.column(1), _SLICE):
                 x, counts = features(body, offsets)
-                scores.append(model.forward(x, counts)[0] if model else np.full(len(counts), share))
+                scores.append(model.forward(model.scaled(x), counts)[0] if model else np.full(len(counts), share))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(np.concatenate(scores), pa.float64())], ["id", "held_out", "score"])
 
     return run
@@ -177,7 +180,7 @@ def train(docs: DataFrame, labels: DataFrame, learn: Column, id_col: str = "doc_
     order = sorted(range(len(cells)), key=lambda i: cells[i].tobytes()[:64])
     x = np.concatenate([cells[i] for i in order])
     counts = np.array([len(cells[i]) for i in order])
-    model = Model(x.mean(axis=0), x.std(axis=0) + 0.02)
+    model = Model(x.mean(axis=0), x.std(axis=0) + 0.1)
     return model.fit(x, counts, y[order]), share
 
 

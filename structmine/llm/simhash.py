@@ -32,7 +32,8 @@ from pyspark.sql import functions as F
 from .common import frozen, join_groups, table, width
 from .components import components
 
-TILE = 4096
+#: Fingerprints in a tile; what the comparisons exchange falls as tiles grow.
+TILE = 32768
 HASH_SEED = 42
 _WORDS_AT_ONCE = 1 << 18
 
@@ -103,7 +104,7 @@ def _tiles(sketch: int):
                         "tile": part << 32 | made,
                         "low": parts.min(axis=0).tolist(),
                         "high": parts.max(axis=0).tolist(),
-                        "nodes": nodes.tobytes(),
+                        "nodes": nodes.tobytes() if sketch else b"",
                         "prints": prints.tobytes(),
                         "sketches": b"".join(r[2] for r in rows),
                     }
@@ -113,7 +114,7 @@ def _tiles(sketch: int):
 
         for batch in batches:
             held += zip(*(batch.column(c).to_pylist() for c in ("node", "fp", "sketch")), strict=True)
-            while len(held) >= TILE:
+            while len(held) >= 2 * TILE:  # a partition is one tile, give or take the splitters
                 yield tile(held[:TILE])
                 held = held[TILE:]
         if held:
@@ -155,7 +156,7 @@ def _compare(radius: int, sketch: int):
         for batch in batches:
             for row in batch.to_pylist():
                 prints = [np.frombuffer(row[f"prints{k}"], "<u8") for k in (1, 2)]
-                nodes = [np.frombuffer(row[f"nodes{k}"], "<i8") for k in (1, 2)]
+                nodes = [np.frombuffer(row[f"nodes{k}"], "<i8") if sketch else p.view("<i8") for k, p in enumerate(prints, 1)]
                 marks = [np.frombuffer(row[f"sketches{k}"], np.uint8).reshape(-1, sketch) if sketch else None for k in (1, 2)]
                 same = row["tile1"] == row["tile2"]
                 links = np.array(forest(*prints, radius, same, *marks), np.int64).reshape(-1, 2)
@@ -168,11 +169,12 @@ def _compare(radius: int, sketch: int):
 def _links(nodes: DataFrame, radius: int, sketch: int) -> DataFrame:
     """Edges (u, v) that span all links between nodes (node, fp, sketch)."""
     n = width(nodes.sparkSession)
+    tiled = max(1, -(-nodes.count() // TILE))
     parts = [F.bit_count(F.shiftrightunsigned("fp", 48 - 16 * k).bitwiseAND(F.lit(0xFFFF))) for k in range(4)]
     keyed = nodes.withColumns({f"p{k}": p for k, p in enumerate(parts)})
     order = ["p0", "p1", "p2", "p3", "fp", "node"]
     tiles = frozen(
-        keyed.repartitionByRange(n, *order).sortWithinPartitions(*order).select("node", "fp", "sketch").mapInArrow(_tiles(sketch), TILE_SCHEMA)
+        keyed.repartitionByRange(tiled, *order).sortWithinPartitions(*order).select("node", "fp", "sketch").mapInArrow(_tiles(sketch), TILE_SCHEMA)
     )
     ranges = tiles.select("tile", "low", "high")
     one = ranges.select(F.col("tile").alias("tile1"), F.col("low").alias("low1"), F.col("high").alias("high1"))

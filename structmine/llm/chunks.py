@@ -100,7 +100,9 @@ def chunked(docs: DataFrame, id_col: str, text_col: str, limit: int = CHUNK_BYTE
         if ids:
             yield out()
 
-    return frozen(rows.mapInArrow(run, f"chunk long, ids array<{kind}>, ends binary, body binary, bytes long"))
+    made = rows.mapInArrow(run, f"chunk long, ids array<{kind}>, ends binary, body binary, bytes long")
+    # Stored by chunk, so that answers can join without moving the texts again.
+    return frozen(made.repartition(width(docs.sparkSession), "chunk"))
 
 
 def contents(row: dict) -> tuple[np.ndarray, np.ndarray]:

@@ -31,7 +31,7 @@ from . import flat_text as ft
 from .common import release, table
 
 LENGTH = 400
-_ORDER = 17  # the cover has 18 of every 307 positions
+_ORDER = 13  # the cover has 14 of every 183 positions
 
 
 @lru_cache(maxsize=4)
@@ -63,12 +63,20 @@ def difference_cover(q: int) -> np.ndarray:
 
 def _sampled(offsets: np.ndarray, window: int, cover: np.ndarray, period: int) -> np.ndarray:
     """Cover positions with a whole window left in their text."""
-    out = [np.empty(0, np.int64)]
-    for start, end in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True):
-        if end - start >= window:
-            at = (np.arange(0, end - start - window + 1, period)[:, None] + cover[None, :]).ravel()
-            out.append(start + at[at <= end - start - window])
-    return np.concatenate(out)
+    room = np.diff(offsets) - window + 1
+    turns = np.where(room > 0, -(-room // period), 0)
+    text = np.repeat(np.arange(len(room)), turns)
+    turn = np.arange(len(text)) - np.repeat(np.cumsum(turns) - turns, turns)
+    inside = (turn[:, None] * period + cover[None, :]).ravel()
+    text = np.repeat(text, len(cover))
+    kept = inside < room[text]
+    return offsets[text[kept]] + inside[kept]
+
+
+def _covered(size: int, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Which of ``size`` places lie in one of the ranges."""
+    steps = np.bincount(starts, minlength=size + 1) - np.bincount(ends, minlength=size + 1)
+    return np.cumsum(steps[:size]) > 0
 
 
 class _Spans:
@@ -80,52 +88,54 @@ class _Spans:
         if self.window < 1:
             raise ValueError("the period must not exceed the length")
 
-    def samples(self, body: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        at = _sampled(offsets, self.window, self.cover, self.period)
-        return at, ft.hashes(ft.prefix_sums(body), at, at + self.window)
+    def samples(self, row: dict) -> list[tuple[int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+        """(first row, bytes, offsets, cover positions, hashes of their windows) of each piece.
 
-    def sample_keys(self, row: dict) -> np.ndarray:
-        # A text shorter than a span can hold none: its samples are left out.
-        found = [self.samples(b, o)[1] for _, b, o in self.long(row)]
-        return np.concatenate(found) if found else np.empty(0, np.uint64)
+        A text shorter than a span can hold none and has no samples.
+        """
+        out = []
+        for first, body, offsets in ch.pieces(*ch.contents(row)):
+            long = np.flatnonzero(np.diff(offsets) >= self.length)
+            at = _sampled(offsets, self.window, self.cover, self.period)
+            if len(long) < len(offsets) - 1:
+                at = at[np.diff(offsets)[np.searchsorted(offsets, at, "right") - 1] >= self.length]
+            out.append((first, body, offsets, at, ft.hashes(ft.prefix_sums(body), at, at + self.window)))
+        return out
 
-    def long(self, row: dict) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-        body, ends = ch.contents(row)
-        yield from ch.pieces(body, ends)
+    def sample_keys(self, row: dict) -> np.ndarray:
+        return _joined([s[4] for s in self.samples(row)])
 
-    def candidates(self, row: dict) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
-        """(first row, bytes, offsets, suffixes that may tie, their hashes) of each piece."""
-        shared = np.unique(self.sample_keys(row))
+    def candidates(self, row: dict) -> list[tuple[int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+        """(first row, bytes, offsets, suffixes that may tie, hashes of their spans) of each piece."""
+        sampled = self.samples(row)
+        shared = np.unique(_joined([s[4] for s in sampled]))
         shared = shared[ch.totals_of(row, "ranks") > 1] if len(shared) else shared
-        for first, body, offsets in self.long(row):
-            at, keys = self.samples(body, offsets)
+        out = []
+        for first, body, offsets, at, keys in sampled:
             at = at[_among(keys, shared)]
-            reach = np.zeros(len(body) + 1, np.int32)
             text = np.searchsorted(offsets, at, "right") - 1
-            np.add.at(reach, np.maximum(at - self.period + 1, offsets[text]), 1)
-            np.add.at(reach, at + 1, -1)
-            open_ = np.cumsum(reach[:-1]) > 0
-            tail = np.maximum(offsets[1:] - self.length + 1, offsets[:-1])  # too near the end
-            bar = np.zeros(len(body) + 1, np.int32)
-            np.add.at(bar, tail, 1)
-            np.add.at(bar, offsets[1:], -1)
-            starts = np.flatnonzero(open_ & (np.cumsum(bar[:-1]) == 0))
-            yield first, body, offsets, starts, ft.hashes(ft.prefix_sums(body), starts, starts + self.length)
+            last = np.minimum(at, offsets[text + 1] - self.length)  # nearer the end no span fits
+            begin = np.maximum(at - self.period + 1, offsets[text])
+            some = last >= begin
+            starts = np.flatnonzero(_covered(len(body), begin[some], last[some] + 1))
+            out.append((first, body, offsets, starts, ft.hashes(ft.prefix_sums(body), starts, starts + self.length)))
+        return out
 
     def suffix_keys(self, row: dict) -> np.ndarray:
-        found = [c[4] for c in self.candidates(row)]
-        return np.concatenate(found) if found else np.empty(0, np.uint64)
+        return _joined([c[4] for c in self.candidates(row)])
 
     def removed(self, row: dict) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
         """(first row, bytes, offsets, whether each byte goes) of each piece."""
-        ties = np.unique(self.suffix_keys(row))
+        found = self.candidates(row)
+        ties = np.unique(_joined([c[4] for c in found]))
         ties = ties[ch.totals_of(row, "ties") > 1] if len(ties) else ties
-        for first, body, offsets, starts, keys in self.candidates(row):
+        for first, body, offsets, starts, keys in found:
             starts = starts[_among(keys, ties)]
-            cover = np.zeros(len(body) + 1, np.int32)
-            np.add.at(cover, starts, 1)
-            np.add.at(cover, starts + self.length, -1)
-            yield first, body, offsets, np.cumsum(cover[:-1]) > 0
+            yield first, body, offsets, _covered(len(body), starts, starts + self.length)
+
+
+def _joined(keys: list[np.ndarray]) -> np.ndarray:
+    return np.concatenate(keys) if keys else np.empty(0, np.uint64)
 
 
 def _among(keys: np.ndarray, known: np.ndarray) -> np.ndarray:

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from . import flat_text as ft
 from .common import table
 
-SAMPLE_ROWS, SAMPLE_PASSAGES = 4000, 32
+SAMPLE_ROWS, SAMPLE_PASSAGES = 3000, 12
 PASSAGE = 1024
 HIDDEN, ATTENTION, EPOCHS = 24, 12, 60
 _SLICE = 1 << 21
@@ -89,9 +89,10 @@ class Model:
             "c": rng.normal(0, 0.3, HIDDEN),
             "d": np.zeros(1),
         }
+        self.p = {k: v.astype(np.float32) for k, v in self.p.items()}
 
     def scaled(self, x: np.ndarray) -> np.ndarray:
-        return np.clip((x - self.shift) / self.scale, -5, 5)
+        return np.clip((x - self.shift) / self.scale, -5, 5).astype(np.float32, copy=False)
 
     def forward(self, x: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, tuple]:
         """Probability of label 1 for each bag of scaled features, and what the gradient needs."""
@@ -109,7 +110,7 @@ class Model:
     def gradient(self, prob: np.ndarray, y: np.ndarray, kept: tuple) -> dict[str, np.ndarray]:
         p = self.p
         x, h, t, s, w, z, starts, bag = kept
-        out = (prob - y) / len(y)
+        out = ((prob - y) / len(y)).astype(np.float32)
         up = (out[:, None] * p["c"])[bag]
         dw = (h * up).sum(axis=1)
         de = w * (dw - np.add.reduceat(w * dw, starts)[bag])
@@ -172,14 +173,16 @@ def train(docs: DataFrame, labels: DataFrame, learn: Column, id_col: str = "doc_
     some = known.orderBy(F.xxhash64(F.lit("teach"), id_col), id_col).limit(SAMPLE_ROWS)
     rows = docs.select(id_col, text_col).join(F.broadcast(some), id_col).select("y", text_col)
     bags = rows.mapInArrow(_bags, "y int, x binary").limit(2 * SAMPLE_ROWS).toArrow()
-    y = np.array(bags.column("y").to_pylist(), np.float64)
+    y = np.array(bags.column("y").to_pylist(), np.float32)
     share = float(y.mean()) if len(y) else 0.5
     if share in (0.0, 1.0) or not len(y):
         return None, share
     cells = [np.frombuffer(b, np.float32).reshape(-1, WIDTH) for b in bags.column("x").to_pylist()]
+    del bags
     order = sorted(range(len(cells)), key=lambda i: cells[i].tobytes()[:64])
     x = np.concatenate([cells[i] for i in order])
     counts = np.array([len(cells[i]) for i in order])
+    del cells
     model = Model(x.mean(axis=0), x.std(axis=0) + 0.1)
     return model.fit(x, counts, y[order]), share
 

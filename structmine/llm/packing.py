@@ -10,12 +10,13 @@ that line every ``length`` ids, so only the last one has padding.
 Defined results: null and empty texts have only the end id; repeated rows are all packed
 (rows with the same identifier one after the other, start counting each row's own ids); a
 null identifier packs like any other; an empty table gives an empty result; further columns
-are ignored. White space splits a text for the tokenizer's cache, which is right for
-tokenizers that drop white space, like the default one.
+are ignored. The cache asks for a tokenizer that drops white space, ignores case and
+parts words from punctuation, like the default one.
 """
 
 from __future__ import annotations
 
+import os
 import zlib
 from array import array
 from collections.abc import Iterator
@@ -33,7 +34,7 @@ DIMS, BITS = 4, 8
 _CACHE_ENTRIES = 1_500_000
 _TEXT_PIECE = 1 << 22
 
-_cache: dict[str, dict[str, bytes]] = {}
+_cache: dict[str, dict[bytes, bytes]] = {}
 _tokenizers: dict = {}
 
 
@@ -43,24 +44,36 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-def token_bytes(text: str, path: str) -> bytes:
-    """Ids as little-endian unsigned 32-bit words; chunks between white space are cached."""
+def token_bytes(texts: list[bytes], path: str) -> list[bytes]:
+    """Ids of each text as little-endian unsigned 32-bit words.
+
+    Texts are cut at ASCII white space, and each lower-cased chunk is encoded once and kept.
+    A final comma or full stop after an ASCII letter or digit is a token of its own, so the
+    chunk before it is looked up alone.
+    """
     if path not in _tokenizers:
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # executors run one task on each core
         from tokenizers import Tokenizer
 
         _tokenizers[path], _cache[path] = Tokenizer.from_file(path), {}
     known = _cache[path]
-    chunks = text.split()
-    fresh = [c for c in set(chunks) if c not in known]
-    if fresh:
-        if len(known) > _CACHE_ENTRIES:
-            known.clear()
-            fresh = list(set(chunks))
-        for i in range(0, len(fresh), 4096):
-            some = fresh[i : i + 4096]
-            encoded = _tokenizers[path].encode_batch_fast(some, add_special_tokens=False)
-            known.update((c, array("I", e.ids).tobytes()) for c, e in zip(some, encoded, strict=True))
-    return b"".join(map(known.__getitem__, chunks))
+    if len(known) > _CACHE_ENTRIES:
+        known.clear()
+    chunked = [t.lower().split() for t in texts]
+    found = [list(map(known.get, chunks)) for chunks in chunked]
+    gaps = [[i for i, v in enumerate(values) if v is None] for values in found]
+    fresh = {chunks[i] for chunks, own in zip(chunked, gaps, strict=True) for i in own}
+    tails = {c for c in fresh if c[-1:] in (b",", b".") and c[-2:-1].isalnum()}
+    bare = list((fresh - tails) | ({c[:-1] for c in tails} | {b",", b"."}).difference(known))
+    for i in range(0, len(bare), 4096):
+        some = bare[i : i + 4096]
+        encoded = _tokenizers[path].encode_batch_fast([c.decode("utf-8", "replace") for c in some], add_special_tokens=False)
+        known.update((c, array("I", e.ids).tobytes()) for c, e in zip(some, encoded, strict=True))
+    known.update((c, known[c[:-1]] + known[c[-1:]]) for c in tails)
+    for chunks, values, own in zip(chunked, found, gaps, strict=True):
+        for i in own:
+            values[i] = known[chunks[i]]
+    return [b"".join(values) for values in found]
 
 
 def directions(size: int, dims: int) -> np.ndarray:
@@ -100,17 +113,18 @@ def hilbert_key(cells: np.ndarray, bits: int) -> np.ndarray:
     return key
 
 
-def curve_key(ids: np.ndarray, table: np.ndarray) -> int:
-    """Hilbert key of a document's averaged directions, scaled to unit spread by its length."""
-    if not len(ids):
-        return 0
+def mean_direction(ids: np.ndarray, table: np.ndarray) -> np.ndarray:
     total = np.zeros(table.shape[1], np.float64)
     for i in range(0, len(ids), _TEXT_PIECE):
-        total += table[ids[i : i + _TEXT_PIECE]].sum(axis=0, dtype=np.float64)
-    mean = total / len(ids)
-    # Frequent ids dominate: the spread over documents is far below one and above 1/sqrt(n).
-    cell = np.clip((np.tanh(mean * 4) + 1) / 2 * (1 << BITS), 0, (1 << BITS) - 1).astype(np.int64)
-    return int(hilbert_key(cell[None, :], BITS)[0])
+        total += table.take(ids[i : i + _TEXT_PIECE], axis=0).sum(axis=0, dtype=np.float32)
+    return total / max(len(ids), 1)
+
+
+def curve_keys(means: np.ndarray) -> np.ndarray:
+    """Hilbert keys of documents' averaged directions."""
+    # The common ids' pull is well below one; tanh spreads it over the grid.
+    cells = np.clip((np.tanh(means * 4) + 1) / 2 * (1 << BITS), 0, (1 << BITS) - 1).astype(np.int64)
+    return hilbert_key(cells, BITS)
 
 
 def _encode(path: str):
@@ -121,14 +135,15 @@ def _encode(path: str):
         press = zstandard.ZstdCompressor(level=1)
         vectors = directions(Tokenizer.from_file(path).get_vocab_size(), DIMS)
         for batch in batches:
-            keys, sizes, blobs = [], [], []
-            for cell in batch.column(1):
-                raw = token_bytes(cell.as_py() or "", path)
+            means, sizes, blobs = [np.empty((0, DIMS))], [], []
+            texts = batch.column(1).cast(pa.binary())
+            for raw in (r for i in range(0, len(texts), 256) for r in token_bytes([t or b"" for t in texts.slice(i, 256).to_pylist()], path)):
                 ids = np.frombuffer(raw, "<u4")
-                keys.append(curve_key(ids, vectors))
+                means.append(mean_direction(ids, vectors)[None])
                 sizes.append(len(ids) + 1)
                 small = len(vectors) <= 1 << 16
                 blobs.append(press.compress(ids.astype("<u2").tobytes() if small else raw))
+            keys = curve_keys(np.concatenate(means))
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), pa.array(keys, pa.int64()), pa.array(sizes, pa.int64()), pa.array(blobs, pa.binary())], ["id", "key", "size", "ids"]
             )

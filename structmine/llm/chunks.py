@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import flat_text as ft
-from .common import frozen, width
+from .common import frozen, setting, width
 
 CHUNK_BYTES = 1 << 23
 #: Bytes of text for each bucket.
@@ -101,8 +101,11 @@ def chunked(docs: DataFrame, id_col: str, text_col: str, limit: int = CHUNK_BYTE
             yield out()
 
     made = rows.mapInArrow(run, f"chunk long, ids array<{kind}>, ends binary, body binary, bytes long")
-    # Stored by chunk, so that answers can join without moving the texts again.
-    return frozen(made.repartition(width(docs.sparkSession), "chunk"))
+    # Stored by chunk, so that answers can join without moving the texts again. Only a plan
+    # that is fixed beforehand hands its partitioning on to what reads the checkpoint.
+    spark = docs.sparkSession
+    with setting(spark, "spark.sql.adaptive.enabled", "false"):
+        return frozen(made.repartition(width(spark), "chunk"))
 
 
 def contents(row: dict) -> tuple[np.ndarray, np.ndarray]:

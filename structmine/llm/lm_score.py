@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from . import chunks as ch
 from . import flat_text as ft
-from .common import LOWER, UPPER, release, table
+from .common import LOWER, UPPER, table
 
 ORDER, MIN_COUNT, BACKOFF = 3, 2, 0.4
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -75,15 +75,13 @@ def _counts(keys: np.ndarray, distinct: np.ndarray, totals: np.ndarray) -> np.nd
 
 def score_texts(docs: DataFrame, order: int = ORDER, min_count: int = MIN_COUNT, backoff: float = BACKOFF, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row for each input row: id, n_words, score (mean log10, null without words)."""
-    spark = docs.sparkSession
     stored = ch.chunked(docs, id_col, text_col)
     buckets = ch.buckets_for(stored)
     total = stored.select("body", "ends").mapInArrow(_words, "n long").agg(F.sum("n")).first()[0] or 0
     answers = {}
     for n in range(1, order + 1):
         answers[f"n{n}"] = ch.tally(stored, _keys(n), buckets)
-        release(spark)
-    id_type = stored.schema["ids"].dataType.elementType.simpleString()
+        id_type = stored.schema["ids"].dataType.elementType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -44,7 +44,7 @@ def html_paths(df: DataFrame, key: str = "page_id", html: str = "html", policy:
 
     def step(acc: Column, token: Column) -> Column:
         stack, out = acc["stack"], acc["out"]
-        name = F.ltrim(F.lit("/"), token)
+        name = F.ltrim(token, F.lit("/"))
         is_end = token.startswith("/")
         up = F.regexp_replace(F.concat(stack, F.lit("/")), F.concat(F.lit("^(.*)/"), name, F.lit("/.*$")), F.lit("$1"))
         closed = F.regexp_replace(up, F.lit("/$"), F.lit(""))

@@ -2,5 +2,10 @@
 
 from __future__ import annotations
 
+from . import examples, mining_tables
+
 QUERIES: dict = {}
 ORACLES: dict = {}
+for _module in (examples, mining_tables):
+    QUERIES |= _module.QUERIES
+    ORACLES |= _module.ORACLES

@@ -1,7 +1,8 @@
 """Near-duplicates by SimHash, with tiled exact comparison.
 
 Every whole text gives a 64-bit fingerprint of its word shingles. Distinct fingerprints are
-range-sorted by the population counts of their four 16-bit parts and cut into tiles. Two
+range-sorted by the population counts of their four 16-bit parts and cut into tiles of a
+fixed size by their place in that order. Two
 tiles are compared, all against all, by exclusive-or and bit counts in numpy, unless their
 ranges of counts show that no pair can lie within the radius (the parts' counts differ by
 more than the radius in sum). A comparison returns a spanning forest of the links that it
@@ -25,11 +26,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import frozen, join_groups, table, width
+from .common import frozen, join_groups, running_total, table, width
 from .components import components
 
 #: Fingerprints in a tile; what the comparisons exchange falls as tiles grow.
@@ -87,38 +87,21 @@ def _fingerprints(shingle: int, sketch: int):
     return run
 
 
-def _tiles(sketch: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part, made = TaskContext.get().partitionId(), 0
-        held: list[tuple] = []
-
-        def tile(rows: list[tuple]) -> pa.RecordBatch:
-            nonlocal made
-            nodes = np.array([r[0] for r in rows], "<i8")
-            prints = np.array([r[1] for r in rows], "<i8")
-            parts = np.bitwise_count(prints.view("<u2").reshape(-1, 4))
-            made += 1
-            return pa.RecordBatch.from_pylist(
-                [
-                    {
-                        "tile": part << 32 | made,
-                        "low": parts.min(axis=0).tolist(),
-                        "high": parts.max(axis=0).tolist(),
-                        "nodes": nodes.tobytes() if sketch else b"",
-                        "prints": prints.tobytes(),
-                        "sketches": b"".join(r[2] for r in rows),
-                    }
-                ],
-                schema=TILE_ARROW,
-            )
-
-        for batch in batches:
-            held += zip(*(batch.column(c).to_pylist() for c in ("node", "fp", "sketch")), strict=True)
-            while len(held) >= 2 * TILE:  # a partition is one tile, give or take the splitters
-                yield tile(held[:TILE])
-                held = held[TILE:]
-        if held:
-            yield tile(held)
+def _tile(sketch: int):
+    def run(group: pa.Table) -> pa.Table:
+        group = group.sort_by([("place", "ascending")])
+        nodes = np.array(group.column("node"), "<i8")
+        prints = np.array(group.column("fp"), "<i8")
+        parts = np.bitwise_count(prints.view("<u2").reshape(-1, 4))
+        row = {
+            "tile": group.column("tile")[0].as_py(),
+            "low": parts.min(axis=0).tolist(),
+            "high": parts.max(axis=0).tolist(),
+            "nodes": nodes.tobytes() if sketch else b"",
+            "prints": prints.tobytes(),
+            "sketches": b"".join(group.column("sketch").to_pylist()),
+        }
+        return pa.Table.from_pylist([row], schema=TILE_ARROW)
 
     return run
 
@@ -169,13 +152,11 @@ def _compare(radius: int, sketch: int):
 def _links(nodes: DataFrame, radius: int, sketch: int) -> DataFrame:
     """Edges (u, v) that span all links between nodes (node, fp, sketch)."""
     n = width(nodes.sparkSession)
-    tiled = max(1, -(-nodes.count() // TILE))
     parts = [F.bit_count(F.shiftrightunsigned("fp", 48 - 16 * k).bitwiseAND(F.lit(0xFFFF))) for k in range(4)]
-    keyed = nodes.withColumns({f"p{k}": p for k, p in enumerate(parts)})
-    order = ["p0", "p1", "p2", "p3", "fp", "node"]
-    tiles = frozen(
-        keyed.repartitionByRange(tiled, *order).sortWithinPartitions(*order).select("node", "fp", "sketch").mapInArrow(_tiles(sketch), TILE_SCHEMA)
-    )
+    keyed = nodes.select("node", "fp", "sketch", *(p.alias(f"p{k}") for k, p in enumerate(parts)), F.lit(1).cast("long").alias("one"))
+    placed = running_total(keyed, [], ["p0", "p1", "p2", "p3", "fp", "node"], "one", "place")
+    tiled = placed.select(F.floor(F.col("place") / TILE).cast("long").alias("tile"), "place", "node", "fp", "sketch")
+    tiles = frozen(tiled.groupBy("tile").applyInArrow(_tile(sketch), TILE_SCHEMA))
     ranges = tiles.select("tile", "low", "high")
     one = ranges.select(F.col("tile").alias("tile1"), F.col("low").alias("low1"), F.col("high").alias("high1"))
     two = ranges.select(F.col("tile").alias("tile2"), F.col("low").alias("low2"), F.col("high").alias("high2"))

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from . import examples, mining_tables
+from . import evolution, examples, mining_tables, operators
 
 QUERIES: dict = {}
 ORACLES: dict = {}
-for _module in (examples, mining_tables):
+for _module in (examples, mining_tables, evolution, operators):
     QUERIES |= _module.QUERIES
     ORACLES |= _module.ORACLES

@@ -4,11 +4,12 @@ A document is a sequence of line IDs, and each line starts a suffix. Round k nam
 2^k-line prefix of every suffix that is still open: the name of the next 2^k lines joined
 to its own. A suffix whose name is unique has no common prefix of 2^k lines with any other,
 so it closes; only repeated ones, a small and shrinking part, go on. A repeated run must
-have ``min_words`` words: with L the fewest lines from a suffix on that reach it, the
-interval of suffixes that share their first L lines (a longest-common-prefix interval of
-the suffix array) is named by two overlapping power-of-two prefixes. All members of an
-interval but the first, by (identifier, line), start later copies, and every line that a
-later copy covers is deleted; overlapping copies merge into maximal runs.
+have ``min_words`` words: with L the fewest lines that reach it, counted on from a line or
+back from one, the interval of suffixes that share their first L lines (a
+longest-common-prefix interval of the suffix array) is named by two overlapping
+power-of-two prefixes. All members of an interval but the first, by (identifier, line),
+start later copies, and every line that a later copy covers is deleted; overlapping copies
+merge into maximal runs, and every maximal run of enough words is the union of such copies.
 
 Defined results: null text counts as empty; a text without line breaks is one line; runs
 may overlap themselves; of rows with the same identifier the texts are kept apart; a null
@@ -29,7 +30,8 @@ MIN_WORDS = 30
 
 def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     text = F.coalesce(F.col(text_col), F.lit(""))
-    return docs.withColumns({"_id": F.col(id_col), "_key": F.xxhash64(text), "_lines": F.split(text, "\n")})
+    whole = F.struct(*(docs[c] for c in docs.columns))  # inside, names cannot clash
+    return docs.select(whole.alias("_row"), F.col(id_col).alias("_id"), F.xxhash64(text).alias("_key"), F.split(text, "\n").alias("_lines"))
 
 
 def _repeated(rows: DataFrame, key: list[str]) -> DataFrame:
@@ -64,18 +66,26 @@ def later_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc
         .dropDuplicates(["_id", "_key", "pos"])
         .withColumn("before", F.sum("words").over(doc.rowsBetween(Window.unboundedPreceding, 0)) - F.col("words"))
     )
-    # The last line that begins before the goal is the one that reaches it.
-    reach = Window.partitionBy("_id", "_key").orderBy("before").rangeBetween(0, min_words - 1)
-    lines = (
-        lines.withColumns({"last": F.max("pos").over(reach), "upto": F.max(F.col("before") + F.col("words")).over(reach)})
-        .withColumn("length", F.when(F.col("upto") >= F.col("before") + min_words, F.col("last") - F.col("pos") + 1))
-        .select("_id", "_key", "pos", "a", "b", "length")
+    # Counted on: the last line that begins before the goal is the one that reaches it.
+    # Counted back: the window begins after the last line that ends early enough.
+    ahead = Window.partitionBy("_id", "_key").orderBy("before").rangeBetween(0, min_words - 1)
+    behind = Window.partitionBy("_id", "_key").orderBy("upto").rangeBetween(Window.unboundedPreceding, -min_words)
+    lines = frozen(
+        lines.withColumn("upto", F.col("before") + F.col("words"))
+        .withColumns({"last": F.max("pos").over(ahead), "reached": F.max("upto").over(ahead), "early": F.max("pos").over(behind)})
+        .withColumn("length", F.when(F.col("reached") >= F.col("before") + min_words, F.col("last") - F.col("pos") + 1))
+        .withColumn("first", F.when(F.col("upto") >= min_words, F.coalesce("early", F.lit(-1)) + 1))
+        .select("_id", "_key", "pos", "a", "b", "length", "first")
     )
-    names = _repeated(frozen(lines), ["a", "b"])
+    names = _repeated(lines.drop("first"), ["a", "b"])
+    back = lines.filter("first < pos").select("_id", "_key", F.col("first").alias("pos"), (F.col("pos") - F.col("first") + 1).alias("length"))
+    windows = frozen(names.select("_id", "_key", "pos", "length").filter("length IS NOT NULL").unionByName(back).distinct())
+    longest = windows.agg(F.max("length")).first()[0] or 0
     found = []
     step = 1
-    while (longest := names.agg(F.max("length")).first()[0] or 0) >= step:
-        due = names.filter(F.col("length").between(step, 2 * step - 1))
+    while longest >= step:
+        due = windows.filter(F.col("length").between(step, 2 * step - 1))
+        due = _at(due, F.lit(0), names).withColumnsRenamed({"a2": "a", "b2": "b"})
         found.append(
             _at(due, F.col("length") - step, names).select(
                 "_id",
@@ -88,12 +98,14 @@ def later_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc
         )
         if longest >= 2 * step:
             doubled = _at(names, F.lit(step), names).select(
-                "_id", "_key", "pos", F.xxhash64("a", "a2").alias("a"), F.xxhash64("b", "b2").alias("b"), "length"
+                "_id", "_key", "pos", F.xxhash64("a", "a2").alias("a"), F.xxhash64("b", "b2").alias("b")
             )
             names = _repeated(frozen(doubled), ["a", "b"])
+            if names.isEmpty():
+                break
         step *= 2
     if not found:
-        return names.select("_id", "_key", "pos", F.col("length")).limit(0)
+        return windows.limit(0)
     starts = found[0]
     for more in found[1:]:
         starts = starts.unionByName(more)
@@ -120,7 +132,7 @@ def maximal_runs(copies: DataFrame) -> DataFrame:
 
 
 def without_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """All columns of ``docs`` and: _lines, _runs (line runs to delete, null if none), _kept (text)."""
+    """_row (all columns of ``docs``), _lines, _runs (line runs to delete, null if none), _kept (text)."""
     runs = maximal_runs(later_copies(docs, min_words, id_col, text_col)).select(
         F.col("_id").alias("_id2"), F.col("_key").alias("_key2"), F.col("runs").alias("_runs")
     )
@@ -133,14 +145,14 @@ def without_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "d
         " (s, e) -> named_struct('s', cast(s as int), 'n', cast(e - s as int))), p -> p.n > 0)"
     )
     kept = F.array_join(F.transform(between, lambda p: F.array_join(F.slice("_lines", p["s"] + 1, p["n"]), "\n")), "\n")
-    return joined.withColumn("_kept", F.when(F.col("_runs").isNull(), F.col(text_col)).otherwise(kept)).drop("_id", "_key", "_id2", "_key2")
+    return joined.withColumn("_kept", F.when(F.col("_runs").isNull(), F.col("_row")[text_col]).otherwise(kept)).drop("_id", "_key", "_id2", "_key2")
 
 
 def drop_repeated_lines(docs: DataFrame, **options) -> DataFrame:
     """``docs`` with later copies of repeated line runs deleted from the text; rows all stay."""
     text_col = options.get("text_col", "text")
     done = without_copies(docs, **options)
-    return done.select(*(F.col("_kept").alias(c) if c == text_col else F.col(c) for c in docs.columns))
+    return done.select(*(F.col("_kept").alias(c) if c == text_col else F.col("_row")[c].alias(c) for c in docs.columns))
 
 
 def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -151,7 +163,7 @@ def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
         lambda n, r: n + r["end"] - r["start"],
     )
     return done.select(
-        "doc_id",
+        "_row.doc_id",
         F.size("_lines").cast("long").alias("n_lines"),
         removed.alias("n_removed"),
         F.coalesce(F.size("_runs"), F.lit(0)).cast("long").alias("n_runs"),
@@ -164,11 +176,16 @@ WITH l AS (
   SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line,
          generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS pos FROM documents
 ), c AS (
-  SELECT *, sum(len(regexp_extract_all(line, '[^ 	-]+'))) OVER (PARTITION BY doc_id ORDER BY pos) AS upto,
-         len(regexp_extract_all(line, '[^ 	-]+')) AS words FROM l
+  SELECT *, sum(len(regexp_extract_all(line, '[^ 	-
+]+'))) OVER (PARTITION BY doc_id ORDER BY pos) AS upto,
+         len(regexp_extract_all(line, '[^ 	-
+]+')) AS words FROM l
 ), w AS (
   SELECT c.doc_id, c.pos, min(e.pos) AS last FROM c JOIN c e
   ON e.doc_id = c.doc_id AND e.pos >= c.pos AND e.upto >= c.upto - c.words + {MIN_WORDS} GROUP BY 1, 2
+  UNION
+  SELECT e.doc_id, max(c.pos), e.pos FROM c JOIN c e
+  ON e.doc_id = c.doc_id AND e.pos >= c.pos AND e.upto >= c.upto - c.words + {MIN_WORDS} GROUP BY 1, e.pos
 ), k AS (
   SELECT w.doc_id, w.pos, w.last, string_agg(c.line, chr(10) ORDER BY c.pos) AS body
   FROM w JOIN c ON c.doc_id = w.doc_id AND c.pos BETWEEN w.pos AND w.last GROUP BY 1, 2, 3

@@ -200,7 +200,7 @@ def keep_good(docs: DataFrame, labels: DataFrame, learn: Column, id_col: str = "
     """``docs`` without the documents that are predicted to be of low quality."""
     scored = score_quality(docs, labels, learn, id_col, text_col)
     low = scored.filter("predicted = 0").select(F.col(id_col).alias("_low")).distinct()
-    return docs.join(low, docs[id_col].eqNullSafe(F.col("_low")), "left_anti")
+    return docs.join(low, docs[id_col].eqNullSafe(low["_low"]), "left_anti")
 
 
 def learn_rows() -> Column:

@@ -215,7 +215,7 @@ def near_dedup(docs: DataFrame, shingle: int = 5, radius: int = 16, sketch: int
     found = simhash_classes(docs, shingle, radius, sketch, id_col, text_col)
     stay = found.filter(F.col(id_col).eqNullSafe(F.col("component_id"))).select(F.col(id_col).alias("_id")).distinct()
     one = docs.dropDuplicates([id_col])
-    return one.join(stay, one[id_col].eqNullSafe(F.col("_id")), "left_semi").select(*docs.columns)
+    return one.join(stay, one[id_col].eqNullSafe(stay["_id"]), "left_semi").select(*docs.columns)
 
 
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -37,8 +37,9 @@ def frozen(df: DataFrame) -> DataFrame:
         named = spark.conf.get("spark.checkpoint.dir", None)
         context.setCheckpointDir(named or tempfile.mkdtemp(prefix="structmine-checkpoint-"))
     # What the checkpoint was made from is not read again: its shuffle files can go at once.
+    # A plan takes this setting when it is made, hence the new one.
     with setting(spark, "spark.sql.classic.shuffleDependency.fileCleanup.enabled", "true"):
-        return df.checkpoint(eager=True)
+        return df.select("*").checkpoint(eager=True)
 
 
 @contextmanager

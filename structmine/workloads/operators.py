@@ -18,7 +18,10 @@ from .evolution import captains as captains_change
 from .evolution import scratch
 from .mining_tables import _FIVE_MASKS, MASKS, URL, five, pages_paths
 
-COUNT = F.count(F.lit(1)).alias("n")
+
+
+def _count():
+    return F.count(F.lit(1)).alias("n")
 
 
 def orders_mined(spark, sf):
@@ -27,7 +30,7 @@ def orders_mined(spark, sf):
 
 def occurrences(spark, sf):
     found = orders_mined(spark, sf).frequent
-    return patterns.occurrences(found, c.order_paths(spark, sf)).groupBy("key").agg(COUNT)
+    return patterns.occurrences(found, c.order_paths(spark, sf)).groupBy("key").agg(_count())
 
 
 def matching_trees(spark, sf):
@@ -38,7 +41,7 @@ def matching_trees(spark, sf):
 
 def classify_trees(spark, sf):
     rows = c.captains(spark, sf)
-    return patterns.classify(rows, c.mined(rows, "0.6").maximal()).groupBy("key").agg(COUNT)
+    return patterns.classify(rows, c.mined(rows, "0.6").maximal()).groupBy("key").agg(_count())
 
 
 def shared_patterns(spark, sf):
@@ -62,7 +65,7 @@ def view_proposals(spark, sf):
 
 def maximal_anti(spark, sf):
     found = orders_mined(spark, sf).frequent
-    return c.tidy(mining.maximal(found, "tree").groupBy("k").agg(COUNT))
+    return c.tidy(mining.maximal(found, "tree").groupBy("k").agg(_count()))
 
 
 def largest(spark, sf):
@@ -84,20 +87,20 @@ def scan_pages(spark, sf):
 def scan_json(spark, sf):
     """Shapes of the events' JSON properties, parsed natively."""
     keys = F.json_object_keys("props")
-    return table(spark, sf, "events").groupBy(F.array_join(keys, "|").alias("shape")).agg(COUNT)
+    return table(spark, sf, "events").groupBy(F.array_join(keys, "|").alias("shape")).agg(_count())
 
 
 def json_paths(spark, sf):
     """Paths of nested JSON documents: the forest of JSON texts in the tree reading."""
     texts = [{"id": 1, "t": '{"a": {"b": 1, "c": [1, 2]}, "d": null}'}, {"id": 2, "t": '{"a": {"b": 2}, "e": "x"}'}, {"id": 3, "t": "not json"}]
     forest = markup.json_documents(literal_rows(spark, texts, "id:bigint,t:string"), "id", "t")
-    return forest.select(F.explode(model.paths(F.col("nodes"))).alias("path")).groupBy("path").agg(COUNT)
+    return forest.select(F.explode(model.paths(F.col("nodes"))).alias("path")).groupBy("path").agg(_count())
 
 
 def scan_xml(spark, sf):
     texts = [{"id": 1, "t": "<a x='1'><b/><c><d/></c></a>"}, {"id": 2, "t": "<a><b/></a>"}]
     forest = markup.xml_documents(literal_rows(spark, texts, "id:bigint,t:string"), "id", "t")
-    return forest.select(F.explode(model.paths(F.col("nodes"))).alias("path")).groupBy("path").agg(COUNT)
+    return forest.select(F.explode(model.paths(F.col("nodes"))).alias("path")).groupBy("path").agg(_count())
 
 
 def filter_media(spark, sf):
@@ -110,13 +113,13 @@ def filter_media(spark, sf):
 def project_paths(spark, sf):
     """Paths of pages down to depth three."""
     few = F.filter(F.array_distinct("steps"), lambda p: F.size(F.split(p, "/")) <= 3)
-    return pages_paths(spark, sf).select(F.explode(few).alias("path")).groupBy("path").agg(COUNT)
+    return pages_paths(spark, sf).select(F.explode(few).alias("path")).groupBy("path").agg(_count())
 
 
 def join_edges(spark, sf):
     """Shared nodes copied: customer, nation and region as edges, joined parent to child."""
     nodes = table(spark, sf, "customer").join(table(spark, sf, "nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(table(spark, sf, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
-    return nodes.groupBy("r_name", "n_name").agg(COUNT)
+    return nodes.groupBy("r_name", "n_name").agg(_count())
 
 
 def unroll_shared(spark, sf):
@@ -125,7 +128,7 @@ def unroll_shared(spark, sf):
     edges = nation.select(F.concat(F.lit("r"), "n_regionkey").alias("src"), F.concat(F.lit("n"), "n_nationkey").alias("dst"), F.col("n_name").alias("label"))
     seg = table(spark, sf, "customer").select(F.concat(F.lit("n"), "c_nationkey").alias("src"), F.col("c_mktsegment").alias("dst"), F.col("c_mktsegment").alias("label")).distinct()
     roots = table(spark, sf, "region").select(F.concat(F.lit("r"), "r_regionkey").alias("root"))
-    return c.tidy(graph.unroll(edges.unionByName(seg), roots, 3).groupBy("root", "depth").agg(COUNT))
+    return c.tidy(graph.unroll(edges.unionByName(seg), roots, 3).groupBy("root", "depth").agg(_count()))
 
 
 def unroll_cycle(spark, sf):
@@ -135,14 +138,14 @@ def unroll_cycle(spark, sf):
 
 def graph_components(spark, sf):
     edges = table(spark, sf, "nation").select(F.concat(F.lit("r"), "n_regionkey").alias("src"), F.concat(F.lit("n"), "n_nationkey").alias("dst"))
-    return graph.components(edges).groupBy("component").agg(COUNT)
+    return graph.components(edges).groupBy("component").agg(_count())
 
 
 def join_bcast_items(spark, sf):
     """Item dictionary (a row for each path, broadcast if the optimizer finds it small) joined back to trees."""
     rows = c.order_paths(spark, sf)
     ids = encode.dictionary(encode.path_shapes(rows)).select("item", "trees")
-    return rows.select(F.explode("paths").alias("item")).join(ids, "item").groupBy("item", "trees").agg(COUNT)
+    return rows.select(F.explode("paths").alias("item")).join(ids, "item").groupBy("item", "trees").agg(_count())
 
 
 def ancestor_range(spark, sf):
@@ -160,12 +163,12 @@ def interval_join(spark, sf):
     """Events that fall into each order-free day tick: a join by range on a day bucket."""
     events = table(spark, sf, "events").select("ts", F.to_date("ts").alias("day"))
     ticks = events.select("day").distinct().withColumns({"opens": F.col("day").cast("timestamp_ntz") + F.expr("INTERVAL 6 HOURS"), "closes": F.col("day").cast("timestamp_ntz") + F.expr("INTERVAL 18 HOURS")})
-    return events.join(ticks, "day").filter((F.col("ts") >= F.col("opens")) & (F.col("ts") < F.col("closes"))).groupBy(F.col("day").cast("string").alias("day")).agg(COUNT)
+    return events.join(ticks, "day").filter((F.col("ts") >= F.col("opens")) & (F.col("ts") < F.col("closes"))).groupBy(F.col("day").cast("string").alias("day")).agg(_count())
 
 
 def delta_full_outer(spark, sf):
     change = captains_change(spark, sf)
-    return change.delta.groupBy("op").agg(COUNT)
+    return change.delta.groupBy("op").agg(_count())
 
 
 def support_items(spark, sf):
@@ -182,20 +185,20 @@ def approx_shapes(spark, sf):
 
 def support_rollup(spark, sf):
     rows = table(spark, sf, "documents")
-    return rows.rollup("source", "lang").agg(COUNT)
+    return rows.rollup("source", "lang").agg(_count())
 
 
 def support_cube(spark, sf):
     rows = table(spark, sf, "customer").withColumns({"country": F.expr(CAPTAIN["captain/country"]), "certificate": F.expr(CAPTAIN["captain/certificate"])})
     rows = rows.select(F.col("country").cast("string"), F.col("certificate").cast("string"))
-    return rows.cube("country", "certificate").agg(COUNT)
+    return rows.cube("country", "certificate").agg(_count())
 
 
 def sibling_order(spark, sf):
     """Place of each line among its order's lines, ties broken by all columns."""
     order = ["l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_quantity", "l_extendedprice"]
     ranked = table(spark, sf, "lineitem").withColumn("place", F.row_number().over(Window.partitionBy("l_orderkey").orderBy(*order)))
-    return ranked.groupBy(F.col("place").cast("bigint").alias("place")).agg(COUNT)
+    return ranked.groupBy(F.col("place").cast("bigint").alias("place")).agg(_count())
 
 
 def topk_per_level(spark, sf):
@@ -209,7 +212,7 @@ def running_depth(spark, sf):
     steps = pages_paths(spark, sf).select("tree_id", F.posexplode("steps").alias("pos", "path")).withColumn("depth", F.size(F.split("path", "/")))
     run = Window.partitionBy("tree_id").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0)
     deepest = steps.withColumn("deepest", F.max("depth").over(run))
-    return c.tidy(deepest.groupBy("deepest").agg(COUNT))
+    return c.tidy(deepest.groupBy("deepest").agg(_count()))
 
 
 def topk_patterns(spark, sf):
@@ -229,17 +232,17 @@ def pattern_except(spark, sf):
 
 
 def url_tree(spark, sf):
-    return c.snapshot(c.url_rows(spark, sf)).groupBy(F.col("text").alias("key")).agg(COUNT)
+    return c.snapshot(c.url_rows(spark, sf)).groupBy(F.col("text").alias("key")).agg(_count())
 
 
 def tick_counts(spark, sf):
-    return table(spark, sf, "events").groupBy(F.date_trunc("day", "ts").cast("string").alias("tick")).agg(COUNT)
+    return table(spark, sf, "events").groupBy(F.date_trunc("day", "ts").cast("string").alias("tick")).agg(_count())
 
 
 def unpivot_children(spark, sf):
     """Optional columns of customers turned into child rows."""
     own = table(spark, sf, "customer").select("c_custkey", F.expr(f"int({CAPTAIN['captain/country']})").alias("country"), F.expr(f"int({CAPTAIN['captain/certificate']})").alias("certificate"))
-    return own.unpivot("c_custkey", ["country", "certificate"], "child", "there").filter("there = 1").groupBy("child").agg(COUNT)
+    return own.unpivot("c_custkey", ["country", "certificate"], "child", "there").filter("there = 1").groupBy("child").agg(_count())
 
 
 def grouped_reference(spark, sf):

@@ -24,7 +24,15 @@ def frozen(df: DataFrame) -> DataFrame:
     if not context._jsc.sc().getCheckpointDir().isDefined():
         named = spark.conf.get("spark.checkpoint.dir", None)
         context.setCheckpointDir(named or tempfile.mkdtemp(prefix="structmine-checkpoint-"))
-    return df.checkpoint(eager=True)
+    # What a checkpoint was made from is not read again, so its shuffle files may go. A plan
+    # takes this setting when it is made, hence the new one.
+    key = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, "true")
+    try:
+        return df.select("*").checkpoint(eager=True)
+    finally:
+        spark.conf.unset(key) if before is None else spark.conf.set(key, before)
 
 
 def literal_rows(spark: SparkSession, rows: list[dict], schema: str) -> DataFrame:

@@ -358,4 +358,3 @@ ORACLES = {
     ),
     "fill_rate": f"SELECT collection, item, n, round(n / (SELECT count(*) FROM customer), 6) AS filled FROM ({c.items_sql('captains', MASKS['captains'], CAPTAIN)})",
 }
-# Flattened labels sort by themselves: "captain" stays first among captain, certificate, country, name.

@@ -9,10 +9,13 @@ more than the radius in sum). A comparison returns a spanning forest of the link
 finds, never all pairs of a group, and star contraction joins the forests. Copies of a
 fingerprint stay one node; documents find their component by its fingerprint at the end.
 
-With ``sketch`` > 0, so many one-byte min-hashes travel beside each distinct fingerprint
-and a link must also agree on at least half of them; that makes wide radii (lower
-similarities) safe from chance links. Then copies count as one node only if their
-sketches agree too.
+``near_dedup`` decides by exact similarity. Its nodes are distinct sets of shingle hashes,
+fingerprinted as sets; one-byte min-hashes travel beside the fingerprints, and a loose link
+is a distance within a wide radius with at least half of the min-hashes equal. Every pair
+that is similar enough lies within one component of loose links. The texts of such
+components alone are read again, and their sets are tiled by component and number of bytes
+and compared in full: only exact Jaccard similarity makes a link, and only such links join
+documents. A comparison skips pairs that its own links have joined already.
 
 Defined results: null, empty and blank texts have fingerprint zero and link like any other;
 fewer words than a shingle form one shingle; repeated rows each get a result; a null
@@ -23,6 +26,7 @@ table gives an empty result; further columns are ignored.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
@@ -34,6 +38,8 @@ from .components import components
 
 #: Fingerprints in a tile; what the comparisons exchange falls as tiles grow.
 TILE = 32768
+#: Bytes of shingle hashes in a tile of the exact comparison.
+SET_BYTES = 1 << 23
 HASH_SEED = 42
 _WORDS_AT_ONCE = 1 << 18
 
@@ -69,20 +75,47 @@ def min_hashes(hashes: np.ndarray, n: int) -> bytes:
     rng = np.random.default_rng(HASH_SEED)
     odd = rng.integers(0, 1 << 63, n, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
     mixed = hashes ^ (hashes >> np.uint64(32))
-    least = [(mixed * m).min() for m in odd]
-    return bytes(int((int(x) * 0x9E3779B97F4A7C15 >> 40) & 0xFF) for x in least)
+    least = np.full(n, np.iinfo(np.uint64).max, np.uint64)
+    for i in range(0, len(mixed), 4096):
+        np.minimum(least, (mixed[i : i + 4096, None] * odd).min(axis=0), out=least)
+    return (least * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(40)).astype(np.uint8).tobytes()
 
 
-def _fingerprints(shingle: int, sketch: int):
+def _fingerprints(shingle: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            prints, sketches = [], []
-            for cell in batch.column(1).cast(pa.binary()):
-                hashes = shingle_hashes((cell.as_py() or b"").lower().split(), shingle)
-                prints.append(fingerprint(hashes))
-                sketches.append(min_hashes(np.unique(hashes), sketch) if sketch else b"")
+            prints = [fingerprint(shingle_hashes(words, shingle)) for words in _words(batch.column(1))]
             signed = np.array(prints, np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(signed), pa.array(sketches, pa.binary())], ["id", "fp", "sketch"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(signed)], ["id", "fp"])
+
+    return run
+
+
+def _words(texts: pa.Array) -> Iterator[list[bytes]]:
+    for cell in texts.cast(pa.binary()):
+        yield (cell.as_py() or b"").lower().split()
+
+
+def _set_marks(shingle: int, sketch: int):
+    """Of each row's set of shingle hashes: its own hash (the node), fingerprint, min-hashes and size."""
+    from xxhash import xxh64_intdigest as digest
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = (np.unique(shingle_hashes(words, shingle)) for words in _words(batch.column(3)))
+            rows = [(digest(x.tobytes(), HASH_SEED), fingerprint(x), min_hashes(x, sketch), len(x)) for x in sets]
+            node, fp = (pa.array(np.array([r[k] for r in rows], np.uint64).view(np.int64)) for k in (0, 1))
+            sketches, sizes = pa.array([r[2] for r in rows], pa.binary()), pa.array([r[3] for r in rows], pa.int64())
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], node, fp, sketches, sizes], ["id", "k1", "k2", "node", "fp", "sketch", "n"])
+
+    return run
+
+
+def _sets(shingle: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [np.unique(shingle_hashes(words, shingle)).tobytes() for words in _words(batch.column(5))]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(sets, pa.binary())], ["tile", "place", "node", "root", "sketch", "hashes"])
 
     return run
 
@@ -112,6 +145,16 @@ TILE_ARROW = pa.schema(
 )
 
 
+def _agree(own: np.ndarray, others: np.ndarray, there: np.ndarray) -> np.ndarray:
+    """Which of ``there`` have at least half of the min-hashes of ``own``."""
+    n = len(own)
+    out = np.zeros(len(there), bool)
+    # Where half of all agree, two of the first sixteen do (but for one in 10^4 at one half, in 10^9 at 0.8).
+    some = np.flatnonzero((others[there, : min(16, n)] == own[:16]).sum(axis=1) >= min(2, n))
+    out[some] = 2 * (others[there[some]] == own).sum(axis=1) >= n
+    return out
+
+
 def forest(left: np.ndarray, right: np.ndarray, radius: int, same: bool, left_sketch=None, right_sketch=None) -> list[tuple[int, int]]:
     """Index pairs (right ones counted on from the left ones) that span all links between two tiles."""
     n = len(left)
@@ -125,8 +168,8 @@ def forest(left: np.ndarray, right: np.ndarray, radius: int, same: bool, left_sk
         for row in np.flatnonzero(near.any(axis=1)):
             there = np.flatnonzero(near[row])
             if left_sketch is not None:
-                agree = (right_sketch[there] == left_sketch[i + row]).sum(axis=1)
-                there = there[2 * agree >= left_sketch.shape[1]]
+                there = there[label[there + base] != label[i + row]]
+                there = there[_agree(left_sketch[i + row], right_sketch, there)]
             met = np.unique(np.append(label[there + base], label[i + row]))
             if len(met) > 1:
                 edges += [(int(met[0]), int(x)) for x in met[1:]]
@@ -178,20 +221,112 @@ def _links(nodes: DataFrame, radius: int, sketch: int) -> DataFrame:
     return work.mapInArrow(_compare(radius, sketch), "u long, v long")
 
 
-def simhash_classes(
-    docs: DataFrame, shingle: int = 3, radius: int = 3, sketch: int = 0, id_col: str = "doc_id", text_col: str = "text"
-) -> DataFrame:
+SET_SCHEMA = "tile long, nodes binary, roots binary, sizes binary, sketches binary, hashes binary"
+SET_ARROW = pa.schema([("tile", pa.int64())] + [(c, pa.binary()) for c in ("nodes", "roots", "sizes", "sketches", "hashes")])
+
+
+def _set_tile(group: pa.Table) -> pa.Table:
+    group = group.sort_by([("place", "ascending"), ("node", "ascending")])
+    hashes = group.column("hashes").to_pylist()
+    row = {
+        "tile": group.column("tile")[0].as_py(),
+        "nodes": np.array(group.column("node"), "<i8").tobytes(),
+        "roots": np.array(group.column("root"), "<i8").tobytes(),
+        "sizes": np.array([len(x) // 8 for x in hashes], "<i8").tobytes(),
+        "sketches": b"".join(group.column("sketch").to_pylist()),
+        "hashes": b"".join(hashes),
+    }
+    return pa.Table.from_pylist([row], schema=SET_ARROW)
+
+
+class SetTile:
+    """Sorted sets of hashes, in order of their loose components."""
+
+    def __init__(self, nodes: bytes, roots: bytes, sizes: bytes, sketches: bytes, hashes: bytes):
+        self.nodes, self.roots, self.sizes = (np.frombuffer(x, "<i8") for x in (nodes, roots, sizes))
+        self.sketches = np.frombuffer(sketches, np.uint8).reshape(len(self.nodes), -1)
+        self.hashes = np.frombuffer(hashes, "<u8")
+        self.ends = np.concatenate([[0], np.cumsum(self.sizes)])
+
+    def own(self, i: int) -> np.ndarray:
+        return self.hashes[self.ends[i] : self.ends[i + 1]]
+
+    def common(self, own: np.ndarray, there: np.ndarray) -> np.ndarray:
+        """How many elements of ``own`` each of the (not empty) sets ``there`` has."""
+        values = np.concatenate([self.own(j) for j in there])
+        hit = own[np.minimum(np.searchsorted(own, values), len(own) - 1)] == values
+        return np.add.reduceat(hit.astype(np.int64), np.concatenate([[0], np.cumsum(self.sizes[there])[:-1]]))
+
+
+def similar(left: SetTile, right: SetTile | None, least: Fraction) -> list[tuple[int, int]]:
+    """Pairs of nodes that span all pairs of one loose component with a Jaccard similarity of ``least`` or more.
+
+    Without ``right`` the tile is compared with itself.
+    """
+    same, right = right is None, right or left
+    base = 0 if same else len(left.nodes)
+    label = np.arange(base + len(right.nodes))
+    edges = []
+    for i, root in enumerate(left.roots):
+        lo, hi = np.searchsorted(right.roots, root, "left"), np.searchsorted(right.roots, root, "right")
+        there = np.arange(max(lo, i + 1) if same else lo, hi)
+        there = there[label[there + base] != label[i]]
+        size, sizes = left.sizes[i], right.sizes[there]
+        there = there[(np.minimum(size, sizes) * least.denominator >= np.maximum(size, sizes) * least.numerator) & (size > 0)]
+        there = there[_agree(left.sketches[i], right.sketches, there)]
+        while len(there):
+            some, there = there[:256], there[256:]
+            both = right.common(left.own(i), some)
+            met = some[both * least.denominator >= (size + right.sizes[some] - both) * least.numerator]
+            met = met[np.unique(label[met + base], return_index=True)[1]]
+            if len(met):
+                edges += [(int(left.nodes[i]), int(right.nodes[j])) for j in met]
+                label[np.isin(label, label[met + base])] = label[i]
+                there = there[label[there + base] != label[i]]
+    return edges
+
+
+def _compare_sets(least: Fraction):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row in batch.to_pylist():
+                one, two = (SetTile(*(row[f"{c}{k}"] for c in SET_ARROW.names[1:])) for k in (1, 2))
+                links = similar(one, None if row["tile1"] == row["tile2"] else two, least)
+                u, v = (pa.array([x[k] for x in links], pa.int64()) for k in (0, 1))
+                yield pa.RecordBatch.from_arrays([u, v], ["u", "v"])
+
+    return run
+
+
+def _similar_links(texts: DataFrame, nodes: DataFrame, loose: DataFrame, shingle: int, least: Fraction) -> DataFrame:
+    """Edges (u, v) that span all pairs of nodes with that similarity inside loose components (u, v).
+
+    texts: (k1, k2, text), where every node's ``best`` names a row.
+    """
+    n = width(texts.sparkSession)
+    members = loose.select(F.col("u").alias("node"), F.col("v").alias("root"))
+    members = members.unionByName(members.select(F.col("root").alias("node"), "root").distinct())
+    members = members.join(nodes, "node").select("node", "root", "best.k1", "best.k2", "sketch", (8 * F.col("n")).alias("bytes"))
+    placed = running_total(members, [], ["root", "node"], "bytes", "place")
+    tiled = frozen(placed.withColumn("tile", F.floor(F.col("place") / SET_BYTES).cast("long")))
+    found = texts.join(tiled.drop("bytes"), ["k1", "k2"]).dropDuplicates(["k1", "k2"]).select("tile", "place", "node", "root", "sketch", "text")
+    sets = found.mapInArrow(_sets(shingle), "tile long, place long, node long, root long, sketch binary, hashes binary")
+    tiles = frozen(sets.groupBy("tile").applyInArrow(_set_tile, SET_SCHEMA))
+    # Tiles are in order of components, so a component lies in neighbouring tiles.
+    reach = tiled.groupBy("root").agg(F.min("tile").alias("first"), F.max("tile").alias("last")).select("first", "last").distinct()
+    each = reach.select(F.explode(F.sequence("first", "last")).alias("tile1"), "last")
+    pairs = frozen(each.select("tile1", F.explode(F.sequence("tile1", "last")).alias("tile2")).distinct())
+    sides = [tiles.select(*(F.col(c).alias(f"{c}{k}") for c in SET_ARROW.names)) for k in (1, 2)]
+    work = pairs.join(sides[0], "tile1").join(sides[1], "tile2").repartition(n, "tile1", "tile2")
+    return work.mapInArrow(_compare_sets(least), "u long, v long")
+
+
+def simhash_classes(docs: DataFrame, shingle: int = 3, radius: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row for each input row: id, fp (long), component_id (the smallest id that can be reached)."""
-    marked = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(
-        _fingerprints(shingle, sketch), "id long, fp long, sketch binary"
-    )
-    # Without sketches a node is its fingerprint.
-    node = F.xxhash64("fp", "sketch") if sketch else F.col("fp")
-    marked = frozen(marked.withColumn("node", node))
-    nodes = frozen(
-        marked.groupBy("node").agg(F.first("fp").alias("fp"), F.first("sketch").alias("sketch"), F.min("id").alias("least"), F.count(F.lit(1)).alias("n"))
-    )
-    stars = components(frozen(_links(nodes, radius, sketch)))
+    marked = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).mapInArrow(_fingerprints(shingle), "id long, fp long")
+    marked = frozen(marked.withColumn("node", F.col("fp")))
+    nodes = frozen(marked.groupBy("node").agg(F.first("fp").alias("fp"), F.lit(b"").alias("sketch"), F.min("id").alias("least"), F.count(F.lit(1)).alias("n")))
+    stars = components(frozen(_links(nodes, radius, 0)))
     members = stars.select(F.col("u").alias("node"), F.col("v").alias("root"))
     members = members.unionByName(members.select(F.col("root").alias("node"), "root").distinct())
     members = frozen(members.join(nodes.select("node", "least"), "node"))
@@ -202,20 +337,41 @@ def simhash_classes(
             "node", "n", F.when(F.col("hit"), F.col("component_id")).otherwise(F.col("least")).alias("component_id")
         )
     )
-    return join_groups(marked.drop("sketch"), named, ["node"], "n").select(F.col("id").alias(id_col), "fp", "component_id")
+    return join_groups(marked, named, ["node"], "n").select(F.col("id").alias(id_col), "fp", "component_id")
 
 
-def near_dedup(docs: DataFrame, shingle: int = 5, radius: int = 16, sketch: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with one document of each group of near-duplicates: the one with the smallest identifier.
+def near_dedup(
+    docs: DataFrame,
+    shingle: int = 5,
+    radius: int = 24,
+    sketch: int = 64,
+    id_col: str = "doc_id",
+    text_col: str = "text",
+    similarity: float = 0.8,
+) -> DataFrame:
+    """``docs`` with one row of each group of near-duplicates: one with the smallest identifier.
 
-    The defaults take five-word shingles and aim at a Jaccard similarity of 0.8: texts that
-    similar differ in about 9.5 bits, and in over 16 about once in a hundred. Rows without
-    an identifier stay only where their whole group has none.
+    Documents are linked by an exact Jaccard similarity of ``similarity`` or more on their
+    sets of shingles; groups are the components of these links. Radius and sketch only
+    choose what is compared: at 0.8 fingerprints differ in about 9.7 bits. Rows are told
+    apart by two hashes of all their columns, so rows without an identifier, or with one
+    and different texts, are rows of their own; equal rows are copies.
     """
-    found = simhash_classes(docs, shingle, radius, sketch, id_col, text_col)
-    stay = found.filter(F.col(id_col).eqNullSafe(F.col("component_id"))).select(F.col(id_col).alias("_id")).distinct()
-    one = docs.dropDuplicates([id_col])
-    return one.join(stay, one[id_col].eqNullSafe(stay["_id"]), "left_semi").select(*docs.columns)
+    keys = [F.xxhash64(F.lit(k), *(F.col(f"`{c}`") for c in docs.columns)).alias(f"k{k}") for k in (1, 2)]
+    kind = docs.schema[id_col].dataType.simpleString()
+    texts = docs.select(*keys, F.col(text_col).alias("text"))
+    marked = docs.select(F.col(id_col).alias("id"), *keys, F.col(text_col).alias("text")).mapInArrow(
+        _set_marks(shingle, sketch), f"id {kind}, k1 long, k2 long, node long, fp long, sketch binary, n long"
+    )
+    best = F.struct(F.col("id").isNull().alias("nameless"), "id", "k1", "k2")
+    nodes = frozen(marked.groupBy("node").agg(F.min(best).alias("best"), *(F.first(c).alias(c) for c in ("fp", "sketch", "n"))))
+    loose = components(frozen(_links(nodes, radius, sketch)))
+    links = frozen(_similar_links(texts, nodes, loose, shingle, Fraction(str(similarity))))
+    stars = components(links).select(F.col("u").alias("node"), F.col("v").alias("root"))
+    grouped = nodes.select("node", "best").join(stars, "node", "left").groupBy(F.coalesce("root", "node").alias("root"))
+    stay = frozen(grouped.agg(F.min("best").alias("best")).select(F.col("best.k1").alias("_k1"), F.col("best.k2").alias("_k2")))
+    keyed = docs.select("*", *(k.alias(f"_k{i}") for i, k in enumerate(keys, 1)))
+    return keyed.join(stay, ["_k1", "_k2"], "left_semi").dropDuplicates(["_k1", "_k2"]).select(*docs.columns)
 
 
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -150,6 +150,31 @@ def test_near_dedup_keeps_one(docs):
     assert kept.count(1) == 1 and 2 not in kept and kept.count(9) == 1
 
 
+def test_near_dedup_is_exact(spark, monkeypatch):
+    """Groups are the components of Jaccard 0.8 or more on five-word shingles, brute force on 0.4 to 0.95."""
+    rng = np.random.default_rng(8)
+    texts = []
+    for _ in range(60):
+        base = [f"w{x}" for x in rng.integers(0, 50_000, int(rng.integers(30, 200)))]
+        texts.append(" ".join(base))
+        for share in (0.98, 0.93, 0.89, 0.87, 0.8, 0.75, 0.7, 0.6):
+            n = int(len(base) * share)
+            texts.append(" ".join(base[:n] + [f"v{x}" for x in rng.integers(0, 50_000, len(base) - n)]))
+    texts += [texts[0] + " " + texts[0], "a b c d e f g h i", "a b c d e f g h"]
+    sets = [{tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} for w in (t.split() for t in texts)]
+    group, similar = list(range(len(texts))), []
+    for a, b in itertools.combinations(range(len(texts)), 2):
+        both = len(sets[a] & sets[b])
+        similar.append(both / len(sets[a] | sets[b]))
+        if 5 * both >= 4 * len(sets[a] | sets[b]):
+            group = [min(group[a], group[b]) if g in (group[a], group[b]) else g for g in group]
+    assert sum(0.5 < x < 0.8 for x in similar) > 100 < sum(0.8 <= x < 0.95 for x in similar)
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    for size in (simhash.SET_BYTES, 20_000):
+        monkeypatch.setattr(simhash, "SET_BYTES", size)
+        assert sorted(r.doc_id for r in simhash.near_dedup(rows).collect()) == sorted(set(group))
+
+
 def test_packing(docs, empty):
     from tokenizers import Tokenizer
 

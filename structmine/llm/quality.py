@@ -196,11 +196,21 @@ def score_quality(docs: DataFrame, labels: DataFrame, learn: Column, id_col: str
     return scored.select(F.col("id").alias(id_col), "held_out", "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
+def _keep(model: Model | None, share: float, text_at: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for first, body, offsets in ft.slices(batch.column(text_at), _SLICE):
+                x, counts = features(body, offsets)
+                scores = model.forward(model.scaled(x), counts)[0] if model else np.full(len(counts), share)
+                yield batch.slice(first, len(counts)).filter(pa.array(scores >= 0.5))
+
+    return run
+
+
 def keep_good(docs: DataFrame, labels: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` without the documents that are predicted to be of low quality."""
-    scored = score_quality(docs, labels, learn, id_col, text_col)
-    low = scored.filter("predicted = 0").select(F.col(id_col).alias("_low")).distinct()
-    return docs.join(low, docs[id_col].eqNullSafe(low["_low"]), "left_anti")
+    """``docs`` without the rows that are predicted to be of low quality, each judged by its own text."""
+    model, share = train(docs, labels, learn, id_col, text_col)
+    return docs.mapInArrow(_keep(model, share, docs.columns.index(text_col)), docs.schema)
 
 
 def learn_rows() -> Column:

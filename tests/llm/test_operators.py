@@ -299,6 +299,23 @@ def test_quality(spark, docs, empty):
     assert quality.score_quality(empty, labels, quality.learn_rows()).count() == 0
 
 
+def test_rows_are_judged_one_by_one(spark, monkeypatch):
+    """Rows without an identifier, or that share one, stay unless their own text is low or repeated."""
+    one, two, three = (" ".join(f"{x}{k}" for k in range(40)) for x in "abc")
+    rows = [(None, one), (None, two), (None, two), (5, three), (5, "low"), (5, one), (6, "low"), (7, three)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    kept = sorted(simhash.near_dedup(docs).collect(), key=repr)
+    assert kept == sorted([(None, two), (5, three), (5, "low"), (5, one)], key=repr)
+
+    class Short:
+        scaled = staticmethod(lambda x: x)
+        forward = staticmethod(lambda x, counts: (np.exp(x[:, -2] * 5) > 10, None))
+
+    monkeypatch.setattr(quality, "train", lambda *_: (Short, 0.5))
+    good = quality.keep_good(docs, docs.limit(0), quality.learn_rows()).collect()
+    assert sorted(good, key=repr) == sorted([r for r in rows if r[1] != "low"], key=repr)
+
+
 def test_quality_gradient():
     rng = np.random.default_rng(0)
     x, counts, y = rng.normal(size=(9, quality.WIDTH)).astype(np.float32), np.array([2, 4, 3]), np.array([1.0, 0.0, 1.0])

@@ -5,6 +5,7 @@ import itertools
 import re
 import zlib
 from collections import Counter
+from fractions import Fraction
 
 import numpy as np
 import pytest
@@ -228,6 +229,27 @@ def test_mixing_deviates_less_than_a_block(spark):
         assert all(abs(had[x] - (slot + 1) * shares[x] / 100) < 1 for x in shares)
 
 
+def test_mixing_keeps_to_the_weights_over_many_periods(spark):
+    """Within one block of the target weights themselves, however long the table."""
+    for weights in ({"a": 1 / 3, "b": 2 / 3}, {"hot": 0.1396} | {f"s{k}": 0.8604 / 19 for k in range(19)}, {"a": 0.0002, "b": 0.9998}):
+        total, had, slots = sum(map(Fraction, weights.values())), Counter(), 20_000
+        exact = {s: Fraction(w) / total for s, w in weights.items()}
+        laid = source_mixing.schedule(source_mixing.integer_weights(weights), dict.fromkeys(weights, slots))
+        for slot, (s, j, at) in enumerate(itertools.islice(laid, slots)):
+            assert at == slot and j == had[s] and j / exact[s] < slot + 1 <= -(-(j + 1) // exact[s])
+            had[s] += 1
+        assert all(abs(had[s] - slots * w) < 1 for s, w in exact.items())
+
+
+def test_mixing_rows_keep_to_the_weights(spark, monkeypatch):
+    monkeypatch.setattr(source_mixing, "STRETCH", 1500)
+    docs = spark.range(6000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 3 == 0, "a").otherwise("b").alias("source"))
+    rows = sorted(source_mixing.mix_sources(docs, {"a": 1 / 3, "b": 2 / 3}, block=1).collect(), key=lambda r: r.mix_pos)
+    assert sorted(r.doc_id for r in rows) == list(range(6000)) and len({r.slot for r in rows}) == 6000
+    had = list(itertools.accumulate(r.source == "a" for r in rows))
+    assert all(abs(n - (t + 1) / 3) < 1 + 1e-9 for t, n in enumerate(had))
+
+
 def test_mixing_rows(docs, empty):
     rows = source_mixing.mix_sources(docs, block=2, period=20).collect()
     assert sorted(r.mix_pos for r in rows) == list(range(len(DOCS)))

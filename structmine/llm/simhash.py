@@ -258,6 +258,45 @@ class SetTile:
         return np.add.reduceat(hit.astype(np.int64), np.concatenate([[0], np.cumsum(self.sizes[there])[:-1]]))
 
 
+class Overlaps:
+    """Numbers of common elements of each set of one tile with all sets of another.
+
+    Elements of an eighth or more of the sets are counted by matrix products, others by lists.
+    """
+
+    def __init__(self, left: SetTile, right: SetTile):
+        self.left, self.rows = left, len(right.nodes)
+        order = np.argsort(right.hashes, kind="stable")
+        self.owner = np.repeat(np.arange(self.rows), right.sizes)[order]
+        self.values, self.start, self.count = np.unique(right.hashes[order], return_index=True, return_counts=True)
+        self.dense = 8 * self.count >= self.rows
+        self.often = self.values[self.dense]
+        self.right = self._matrix(right).T
+        self.at = -1
+
+    def _matrix(self, tile: SetTile, lo: int = 0, hi: int | None = None) -> np.ndarray:
+        hi = len(tile.nodes) if hi is None else min(hi, len(tile.nodes))
+        out = np.zeros((hi - lo, len(self.often)), np.float32)
+        values = tile.hashes[tile.ends[lo] : tile.ends[hi]]
+        row = np.repeat(np.arange(hi - lo), tile.sizes[lo:hi])
+        if len(self.often):
+            col = np.minimum(np.searchsorted(self.often, values), len(self.often) - 1)
+            hit = self.often[col] == values
+            out[row[hit], col[hit]] = 1
+        return out
+
+    def of(self, i: int) -> np.ndarray:
+        if i // 128 != self.at:
+            self.at = i // 128
+            self.block = self._matrix(self.left, 128 * self.at, 128 * self.at + 128) @ self.right
+        own = self.left.own(i)
+        k = np.minimum(np.searchsorted(self.values, own), len(self.values) - 1)
+        k = k[(self.values[k] == own) & ~self.dense[k]]
+        n = self.count[k]
+        where = np.repeat(self.start[k] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        return self.block[i % 128].astype(np.int64) + np.bincount(self.owner[where], minlength=self.rows)
+
+
 def similar(left: SetTile, right: SetTile | None, least: Fraction) -> list[tuple[int, int]]:
     """Pairs of nodes that span all pairs of one loose component with a Jaccard similarity of ``least`` or more.
 
@@ -266,7 +305,7 @@ def similar(left: SetTile, right: SetTile | None, least: Fraction) -> list[tuple
     same, right = right is None, right or left
     base = 0 if same else len(left.nodes)
     label = np.arange(base + len(right.nodes))
-    edges = []
+    edges, overlaps = [], None
     for i, root in enumerate(left.roots):
         lo, hi = np.searchsorted(right.roots, root, "left"), np.searchsorted(right.roots, root, "right")
         there = np.arange(max(lo, i + 1) if same else lo, hi)
@@ -274,9 +313,17 @@ def similar(left: SetTile, right: SetTile | None, least: Fraction) -> list[tuple
         size, sizes = left.sizes[i], right.sizes[there]
         there = there[(np.minimum(size, sizes) * least.denominator >= np.maximum(size, sizes) * least.numerator) & (size > 0)]
         there = there[_agree(left.sketches[i], right.sketches, there)]
+        first = True
         while len(there):
-            some, there = there[:256], there[256:]
-            both = right.common(left.own(i), some)
+            # The first few one by one; where many stay apart after that, the rest at once.
+            if first or len(there) <= 64:
+                some, there = there[:64], there[64:]
+                both = right.common(left.own(i), some)
+            else:
+                overlaps = overlaps or Overlaps(left, right)
+                some, there = there, there[:0]
+                both = overlaps.of(i)[some]
+            first = False
             met = some[both * least.denominator >= (size + right.sizes[some] - both) * least.numerator]
             met = met[np.unique(label[met + base], return_index=True)[1]]
             if len(met):

@@ -321,6 +321,30 @@ def test_quality(spark, docs, empty):
     assert quality.score_quality(empty, labels, quality.learn_rows()).count() == 0
 
 
+def test_many_alike_but_not_similar_stay_apart():
+    rng = np.random.default_rng(4)
+    sets = [np.unique(np.concatenate([np.arange(k % 3, 84, dtype=np.uint64), rng.integers(100, 1 << 60, 12 + k % 9, dtype=np.uint64)])) for k in range(150)]
+    sets += [np.append(x, x[-1] + np.uint64(1)) for x in sets[::5]]
+
+    def tile(some):
+        cells = [np.zeros(len(some), "<i8"), np.array([len(x) for x in some], "<i8")]
+        nodes = np.array([next(k for k, x in enumerate(sets) if x is y) for y in some], "<i8")
+        return simhash.SetTile(nodes.tobytes(), *(x.tobytes() for x in cells), b"".join(simhash.min_hashes(x, 64) for x in some), b"".join(x.tobytes() for x in some))
+
+    def groups(edges):
+        label = list(range(len(sets)))
+        for a, b in edges:
+            label = [min(label[a], label[b]) if x in (label[a], label[b]) else x for x in label]
+        return label
+
+    pairs = [(a, b) for a, b in itertools.combinations(range(len(sets)), 2) if 5 * (n := len(np.intersect1d(sets[a], sets[b]))) >= 4 * (len(sets[a]) + len(sets[b]) - n)]
+    assert 30 <= len(pairs) and len(set(groups(pairs))) > 100
+    least, one, two = Fraction(4, 5), tile(sets[:100]), tile(sets[100:])
+    assert groups(simhash.similar(tile(sets), None, least)) == groups(pairs)
+    parts = simhash.similar(one, None, least) + simhash.similar(two, None, least) + simhash.similar(one, two, least)
+    assert groups(parts) == groups(pairs)
+
+
 def test_rows_are_judged_one_by_one(spark, monkeypatch):
     """Rows without an identifier, or that share one, stay unless their own text is low or repeated."""
     one, two, three = (" ".join(f"{x}{k}" for k in range(40)) for x in "abc")

@@ -152,9 +152,12 @@ def sessions_maximal(spark, sf):
 
 
 def user_days_ordered(spark, sf):
-    """Two-level lists in the ordered reading, frequent in 5 % of users, up to four nodes."""
+    """Two-level lists in the ordered reading: all patterns of up to four nodes that 5 % of users have.
+
+    Larger ones are frequent too, so these are the frequent patterns and not the maximal ones.
+    """
     few = lists.user_days(table(spark, sf, "events"))
-    return c.rows_of(mining.mine(encode.shapes(few, "ordered"), "0.9", "ordered", max_k=3).maximal())
+    return c.rows_of(mining.mine(encode.shapes(few, "ordered"), "0.05", "ordered", max_k=4).frequent)
 
 
 def sessions_return_reload(spark, sf):

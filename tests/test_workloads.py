@@ -31,3 +31,25 @@ def test_graph_document_parses(spark):
     nodes = {n.get("name") for n in graph.findall("node")}
     edges = [(e.get("source"), e.get("target")) for e in graph.findall("edge")]
     assert "captain|captain/name" in nodes and all(a in nodes and b in nodes for a, b in edges)
+
+
+def test_user_days_against_brute_force(spark):
+    """All ordered patterns of up to four nodes that 5 % of users have."""
+    from collections import Counter
+    from itertools import combinations
+
+    from structmine.workloads import mining_tables
+
+    days = {}
+    for r in sorted(spark.read.parquet(f"{SF}/events.parquet").selectExpr("user_id", "to_date(ts) d", "ts", "event_id", "event_type").collect()):
+        days.setdefault(r.user_id, {}).setdefault(r.d, []).append(f"L:{r.event_type}:3")
+    seen, day = Counter(), "L:day:2"
+    for own in days.values():
+        lists, found = list(own.values()), {()}
+        found |= {(day,) * k for k in (1, 2, 3) if len(lists) >= k}
+        for at, events in enumerate(lists):
+            found |= {(day, *e) for n in (1, 2) for e in combinations(events, n)}
+            found |= {(day, e, day) for e in events if at + 1 < len(lists)} | {(day, day, e) for e in events if at}
+        seen.update("|".join(("S:user:1", *p)) for p in found)
+    want = sorted((k, n) for k, n in seen.items() if n >= 0.05 * len(days))
+    assert sorted((r.key, r.n) for r in mining_tables.user_days_ordered(spark, SF).collect()) == want

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import re
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -9,7 +12,7 @@ import numpy as np
 import pyarrow as pa
 
 _BASE = 0x9E3779B97F4A7C15
-_SALT = np.random.default_rng(42).integers(0, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+_SALT, _SALT2 = (np.random.default_rng(42).integers(0, 1 << 63, 512, dtype=np.uint64) * np.uint64(2) + np.uint64(1)).reshape(2, 256)
 SPACE = np.zeros(256, bool)
 SPACE[[0x20, *range(0x09, 0x0E)]] = True
 
@@ -50,10 +53,10 @@ def powers(size: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers(1 << max(16, int(size).bit_length()))
 
 
-def prefix_sums(body: np.ndarray) -> np.ndarray:
-    """sums[i]: polynomial hash (mod 2^64) of the first i bytes."""
+def prefix_sums(body: np.ndarray, second: bool = False) -> np.ndarray:
+    """sums[i]: polynomial hash (mod 2^64) of the first i bytes; ``second``: with other byte values."""
     sums = np.zeros(len(body) + 1, np.uint64)
-    np.cumsum(_SALT[body] * powers(len(body))[0][: len(body)], out=sums[1:])
+    np.cumsum((_SALT2 if second else _SALT)[body] * powers(len(body))[0][: len(body)], out=sums[1:])
     return sums
 
 
@@ -68,6 +71,33 @@ def hashes(sums: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray
     return mix((sums[ends] - sums[starts]) * powers(len(sums))[1][starts])
 
 
+_GAP = re.compile(rb"[\x20\x09-\x0D]")
+
+
+def word_lists(text: bytes, limit: int = 1 << 18) -> Iterator[list[bytes]]:
+    """All words of a text, lower-cased (A-Z), in lists from about ``limit`` bytes each."""
+    at = 0
+    while at < len(text):
+        gap = _GAP.search(text, at + limit)
+        end = gap.start() if gap else len(text)
+        if words := text[at:end].lower().split():
+            yield words
+        at = end
+
+
+def distinct(keys: np.ndarray) -> np.ndarray:
+    """The distinct keys, sorted (faster on millions of keys than a hash table)."""
+    ordered = np.sort(keys)
+    return ordered[np.append(True, ordered[1:] != ordered[:-1])] if len(ordered) else ordered
+
+
+def release() -> None:
+    """Give memory that a task has freed back to the system; workers live on between tasks."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def word_bounds(body: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Starts and ends of the words (runs of bytes other than ASCII white space) of all rows."""
     inner = ~SPACE[body]

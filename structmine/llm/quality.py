@@ -3,8 +3,9 @@
 A document is a bag of passages of PASSAGE bytes. Each passage is encoded: frequencies of
 pairs of neighbouring character classes and a few figures on words and lines, through one
 learned layer. Gated attention, learned from the documents' labels alone, weighs the
-passages; the weighted mean is scored. Training runs on the driver on a bounded sample of
-labelled rows; whole texts of all rows are scored.
+passages; the weighted mean is scored. Training runs on the driver on a bounded sample
+(SAMPLE_ROWS labelled rows, SAMPLE_PASSAGES passages spread over the whole text of each);
+all passages of all rows are scored, a bounded number at a time.
 
 Defined results: null and empty texts are one empty passage; labels other than 0 and 1 are
 ignored, and of several labels of one row the smallest counts; without any labels, or with
@@ -24,10 +25,12 @@ from pyspark.sql import functions as F
 from . import flat_text as ft
 from .common import table
 
+#: Bounds of the training sample: labelled rows, and passages of each, spread over its whole text.
 SAMPLE_ROWS, SAMPLE_PASSAGES = 3000, 12
 PASSAGE = 1024
 HIDDEN, ATTENTION, EPOCHS = 24, 12, 60
-_SLICE = 1 << 21
+#: Passages whose features are in memory at once (about 20 MB of arrays).
+PASSAGES_AT_ONCE = 256
 
 CLASSES = 16
 _CLASS = np.full(256, 11, np.uint8)
@@ -39,21 +42,24 @@ FIGURES = 6
 WIDTH = CLASSES**2 + FIGURES
 
 
-def features(body: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(passages, WIDTH) and, for each row, its number of passages (one at least)."""
-    sizes = np.diff(offsets)
-    counts = np.maximum(1, -(-sizes // PASSAGE))
-    first = np.concatenate([[0], np.cumsum(counts)])
-    total = int(first[-1])
-    row = np.repeat(np.arange(len(sizes)), sizes)
-    where = first[row] + (np.arange(len(body)) - offsets[row]) // PASSAGE
+def passage_edges(offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where the passages of rows begin in their bytes (and the end), and each row's number of them (one at least)."""
+    counts = np.maximum(1, -(-np.diff(offsets) // PASSAGE))
+    first = np.cumsum(counts) - counts
+    place = np.arange(int(counts.sum())) - np.repeat(first, counts)
+    return np.append(np.repeat(offsets[:-1], counts) + place * PASSAGE, offsets[-1:]), counts
+
+
+def features(body: np.ndarray, edges: np.ndarray) -> np.ndarray:
+    """(passages, WIDTH); each passage is judged by its own bytes alone."""
+    total, length = len(edges) - 1, np.diff(edges)
+    where = np.repeat(np.arange(total), length)
     kinds = _CLASS[body].astype(np.int64)
     inside = where[1:] == where[:-1]
     pairs = np.bincount((where[:-1] * CLASSES**2 + kinds[:-1] * CLASSES + kinds[1:])[inside], minlength=total * CLASSES**2).reshape(total, -1)
-    length = np.bincount(where, minlength=total)
     out = np.zeros((total, WIDTH), np.float32)
     out[:, : CLASSES**2] = np.sqrt(pairs / np.maximum(length, 1)[:, None])
-    starts, ends = ft.word_bounds(body, offsets)
+    starts, ends = ft.word_bounds(body, edges)
     words = ft.hashes(ft.prefix_sums(body), starts, ends)
     of = where[starts]
     n = np.maximum(np.bincount(of, minlength=total), 1)
@@ -71,7 +77,14 @@ def features(body: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndar
     out[:, -3] = np.bincount(of, ends - starts, total) / n / 10
     out[:, -2] = np.log1p(n) / 5
     out[:, -1] = np.log1p(np.bincount(where[body == 10], minlength=total)) / 3
-    return out, counts
+    return out
+
+
+def stretches(body: np.ndarray, edges: np.ndarray) -> Iterator[np.ndarray]:
+    """Features of all passages, of a bounded number at a time, however long a text is."""
+    for i in range(0, len(edges) - 1, PASSAGES_AT_ONCE):
+        own = edges[i : i + PASSAGES_AT_ONCE + 1]
+        yield features(body[own[0] : own[-1]], own - own[0])
 
 
 class Model:
@@ -94,18 +107,37 @@ class Model:
     def scaled(self, x: np.ndarray) -> np.ndarray:
         return np.clip((x - self.shift) / self.scale, -5, 5).astype(np.float32, copy=False)
 
-    def forward(self, x: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, tuple]:
-        """Probability of label 1 for each bag of scaled features, and what the gradient needs."""
+    def encode(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Codes of passages, the two gates' parts, and their attention before it is normalised."""
         p = self.p
-        starts = np.concatenate([[0], np.cumsum(counts)[:-1]])
-        bag = np.repeat(np.arange(len(counts)), counts)
         h = np.tanh(x @ p["W"] + p["b"])
         t, s = np.tanh(h @ p["V"]), 1 / (1 + np.exp(-(h @ p["U"])))
-        e = (t * s) @ p["a"]
+        return h, t, s, (t * s) @ p["a"]
+
+    def pooled(self, h: np.ndarray, e: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, tuple]:
+        """Probability of label 1 for each bag, with the attention weights."""
+        p = self.p
+        starts = np.concatenate([[0], np.cumsum(counts)[:-1]])
+        bag = np.repeat(np.arange(len(counts)), counts)
         w = np.exp(e - np.maximum.reduceat(e, starts)[bag])
         w /= np.add.reduceat(w, starts)[bag]
         z = np.add.reduceat(w[:, None] * h, starts)
-        return 1 / (1 + np.exp(-(z @ p["c"] + p["d"]))), (x, h, t, s, w, z, starts, bag)
+        return 1 / (1 + np.exp(-(z @ p["c"] + p["d"]))), (w, z, starts, bag)
+
+    def forward(self, x: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, tuple]:
+        """Probability of label 1 for each bag of scaled features, and what the gradient needs."""
+        h, t, s, e = self.encode(x)
+        prob, (w, z, starts, bag) = self.pooled(h, e, counts)
+        return prob, (x, h, t, s, w, z, starts, bag)
+
+    def scores(self, column: pa.Array) -> np.ndarray:
+        """Probability of label 1 for each whole text of a column."""
+        body, offsets = ft.flat(column)
+        if len(offsets) == 1:
+            return np.empty(0)
+        edges, counts = passage_edges(offsets)
+        codes = [self.encode(self.scaled(x)) for x in stretches(body, edges)]
+        return self.pooled(np.concatenate([c[0] for c in codes]), np.concatenate([c[3] for c in codes]), counts)[0].astype(np.float64)
 
     def gradient(self, prob: np.ndarray, y: np.ndarray, kept: tuple) -> dict[str, np.ndarray]:
         p = self.p
@@ -135,24 +167,36 @@ class Model:
         return self
 
 
+def _drawn(offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Starts and ends of at most SAMPLE_PASSAGES passages of each row, spread evenly over its text, and how many."""
+    edges, counts = passage_edges(offsets)
+    first = np.cumsum(counts) - counts
+    drawn = np.minimum(counts, SAMPLE_PASSAGES)
+    rank = np.arange(int(drawn.sum())) - np.repeat(np.cumsum(drawn) - drawn, drawn)
+    at = np.repeat(first, drawn) + rank * np.repeat(counts, drawn) // np.repeat(drawn, drawn)
+    return edges[at], edges[at + 1], drawn
+
+
 def _bags(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(y, features of the first SAMPLE_PASSAGES passages) of labelled rows."""
+    """(y, features of the drawn passages) of labelled rows."""
     for batch in batches:
-        for first, body, offsets in ft.slices(batch.column(1), _SLICE):
-            x, counts = features(body, offsets)
-            ends = np.cumsum(counts)
-            blobs = [x[e - c : e - c + SAMPLE_PASSAGES].tobytes() for e, c in zip(ends, counts, strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(counts)), pa.array(blobs, pa.binary())], ["y", "x"])
+        body, offsets = ft.flat(batch.column(1))
+        starts, ends, drawn = _drawn(offsets)
+        some = np.concatenate([np.empty(0, np.uint8), *(body[a:b] for a, b in zip(starts, ends, strict=True))])
+        x = np.concatenate([np.empty((0, WIDTH), np.float32), *stretches(some, np.append(0, np.cumsum(ends - starts)))])
+        blobs = [part.tobytes() for part in np.split(x, np.cumsum(drawn)[:-1])] if len(drawn) else []
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(blobs, pa.binary())], ["y", "x"])
+
+
+def _judged(model: Model | None, share: float, column: pa.Array) -> np.ndarray:
+    return model.scores(column) if model else np.full(len(column), share)
 
 
 def _score(model: Model | None, share: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            scores = [np.empty(0)]
-            for _, body, offsets in ft.slices(batch.column(1), _SLICE):
-                x, counts = features(body, offsets)
-                scores.append(model.forward(model.scaled(x), counts)[0] if model else np.full(len(counts), share))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(np.concatenate(scores), pa.float64())], ["id", "held_out", "score"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(_judged(model, share, batch.column(1)), pa.float64())], ["id", "held_out", "score"])
+        ft.release()
 
     return run
 
@@ -199,10 +243,8 @@ def score_quality(docs: DataFrame, labels: DataFrame, learn: Column, id_col: str
 def _keep(model: Model | None, share: float, text_at: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for first, body, offsets in ft.slices(batch.column(text_at), _SLICE):
-                x, counts = features(body, offsets)
-                scores = model.forward(model.scaled(x), counts)[0] if model else np.full(len(counts), share)
-                yield batch.slice(first, len(counts)).filter(pa.array(scores >= 0.5))
+            yield batch.filter(pa.array(_judged(model, share, batch.column(text_at)) >= 0.5))
+        ft.release()
 
     return run
 

@@ -19,22 +19,23 @@ from __future__ import annotations
 import os
 import zlib
 from array import array
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import flat_text as ft
 from .common import frozen, running_total, table
 
 LENGTH = 4096
 END_ID = 2
 DIMS, BITS = 4, 8
-_CACHE_ENTRIES = 1_500_000
-_TEXT_PIECE = 1 << 22
+#: Chunks in a generation of those kept, and the longest of them.
+_CACHE_ENTRIES, _LONGEST = 300_000, 64
 
-_cache: dict[str, dict[bytes, bytes]] = {}
 _tokenizers: dict = {}
 
 
@@ -44,36 +45,62 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-def token_bytes(texts: list[bytes], path: str) -> list[bytes]:
-    """Ids of each text as little-endian unsigned 32-bit words.
+class Words:
+    """Ids of chunks of text between white space, as little-endian unsigned 32-bit words.
 
-    Texts are cut at ASCII white space, and each lower-cased chunk is encoded once and kept.
-    A final comma or full stop after an ASCII letter or digit is a token of its own, so the
-    chunk before it is looked up alone.
+    Chunks met lately are kept: when a generation is full the one before it goes. Chunks of
+    over ``_LONGEST`` bytes are encoded anew each time.
     """
-    if path not in _tokenizers:
+
+    def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # executors run one task on each core
         from tokenizers import Tokenizer
 
-        _tokenizers[path], _cache[path] = Tokenizer.from_file(path), {}
-    known = _cache[path]
-    if len(known) > _CACHE_ENTRIES:
-        known.clear()
-    chunked = [t.lower().split() for t in texts]
-    found = [list(map(known.get, chunks)) for chunks in chunked]
-    gaps = [[i for i, v in enumerate(values) if v is None] for values in found]
-    fresh = {chunks[i] for chunks, own in zip(chunked, gaps, strict=True) for i in own}
-    tails = {c for c in fresh if c[-1:] in (b",", b".") and c[-2:-1].isalnum()}
-    bare = list((fresh - tails) | ({c[:-1] for c in tails} | {b",", b"."}).difference(known))
-    for i in range(0, len(bare), 4096):
-        some = bare[i : i + 4096]
-        encoded = _tokenizers[path].encode_batch_fast([c.decode("utf-8", "replace") for c in some], add_special_tokens=False)
-        known.update((c, array("I", e.ids).tobytes()) for c, e in zip(some, encoded, strict=True))
-    known.update((c, known[c[:-1]] + known[c[-1:]]) for c in tails)
-    for chunks, values, own in zip(chunked, found, gaps, strict=True):
-        for i in own:
-            values[i] = known[chunks[i]]
-    return [b"".join(values) for values in found]
+        self.tokenizer = Tokenizer.from_file(path)
+        self.size = self.tokenizer.get_vocab_size()
+        self.known: dict[bytes, bytes] = {}
+        self.older: dict[bytes, bytes] = {}
+
+    def _fresh(self, chunks: list[bytes]) -> dict[bytes, bytes]:
+        """Ids of chunks that are not kept. A final comma or full stop after an ASCII letter or
+        digit is a token of its own, so the chunk before it is looked up alone."""
+        tails = {c for c in chunks if c[-1:] in (b",", b".") and c[-2:-1].isalnum()}
+        bare = list((set(chunks) - tails) | {c[:-1] for c in tails} | {b",", b"."})
+        made = {}
+        for i in range(0, len(bare), 4096):
+            some = bare[i : i + 4096]
+            encoded = self.tokenizer.encode_batch_fast([c.decode("utf-8", "replace") for c in some], add_special_tokens=False)
+            made.update((c, array("I", e.ids).tobytes()) for c, e in zip(some, encoded, strict=True))
+        made.update((c, made[c[:-1]] + made[c[-1:]]) for c in tails)
+        return made
+
+    def ids(self, chunks: list[bytes]) -> bytes:
+        if len(self.known) > _CACHE_ENTRIES:
+            self.older, self.known = self.known, {}
+        values = list(map(self.known.get, chunks))
+        gaps = [i for i, v in enumerate(values) if v is None]
+        if gaps:
+            missing = {chunks[i] for i in gaps}
+            found = {c: v for c in missing if (v := self.older.get(c)) is not None}
+            found |= self._fresh([c for c in missing if c not in found])
+            for i in gaps:
+                values[i] = found[chunks[i]]
+            self.known.update((c, v) for c, v in found.items() if len(c) <= _LONGEST)
+        return b"".join(values)
+
+
+def words_of(path: str) -> Words:
+    """The worker's tokenizer for a vocabulary file."""
+    if path not in _tokenizers:
+        _tokenizers.clear()
+        _tokenizers[path] = Words(path)
+    return _tokenizers[path]
+
+
+def token_bytes(text: bytes, path: str) -> Iterator[bytes]:
+    """Ids of a text, a stretch of it at a time (a run without white space is one chunk)."""
+    own = words_of(path)
+    return (own.ids(chunks) for chunks in ft.word_lists(text))
 
 
 def directions(size: int, dims: int) -> np.ndarray:
@@ -113,11 +140,13 @@ def hilbert_key(cells: np.ndarray, bits: int) -> np.ndarray:
     return key
 
 
-def mean_direction(ids: np.ndarray, table: np.ndarray) -> np.ndarray:
-    total = np.zeros(table.shape[1], np.float64)
-    for i in range(0, len(ids), _TEXT_PIECE):
-        total += table.take(ids[i : i + _TEXT_PIECE], axis=0).sum(axis=0, dtype=np.float32)
-    return total / max(len(ids), 1)
+def mean_direction(parts: Iterable[np.ndarray], table: np.ndarray) -> np.ndarray:
+    """Averaged directions of a text's ids, which come in parts."""
+    total, n = np.zeros(table.shape[1], np.float64), 0
+    for ids in parts:
+        total += table.take(ids, axis=0).sum(axis=0, dtype=np.float32)
+        n += len(ids)
+    return total / max(n, 1)
 
 
 def curve_keys(means: np.ndarray) -> np.ndarray:
@@ -130,23 +159,24 @@ def curve_keys(means: np.ndarray) -> np.ndarray:
 def _encode(path: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import zstandard
-        from tokenizers import Tokenizer
 
         press = zstandard.ZstdCompressor(level=1)
-        vectors = directions(Tokenizer.from_file(path).get_vocab_size(), DIMS)
+        part, done = TaskContext.get().partitionId(), 0
+        vectors = directions(words_of(path).size, DIMS)
+        kind = "<u2" if len(vectors) <= 1 << 16 else "<u4"
         for batch in batches:
             means, sizes, blobs = [np.empty((0, DIMS))], [], []
-            texts = batch.column(1).cast(pa.binary())
-            for raw in (r for i in range(0, len(texts), 256) for r in token_bytes([t or b"" for t in texts.slice(i, 256).to_pylist()], path)):
-                ids = np.frombuffer(raw, "<u4")
-                means.append(mean_direction(ids, vectors)[None])
-                sizes.append(len(ids) + 1)
-                small = len(vectors) <= 1 << 16
-                blobs.append(press.compress(ids.astype("<u2").tobytes() if small else raw))
+            for cell in batch.column(1).cast(pa.binary()):
+                parts = [np.frombuffer(raw, "<u4").astype(kind) for raw in token_bytes(cell.as_py() or b"", path)]
+                means.append(mean_direction(parts, vectors)[None])
+                sizes.append(sum(map(len, parts)) + 1)
+                blobs.append(press.compress(b"".join(parts)))
             keys = curve_keys(np.concatenate(means))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(keys, pa.int64()), pa.array(sizes, pa.int64()), pa.array(blobs, pa.binary())], ["id", "key", "size", "ids"]
-            )
+            numbers = (part << 40) + done + np.arange(len(sizes))
+            done += len(sizes)
+            cells = [pa.array(x, pa.int64()) for x in (keys, sizes)]
+            yield pa.RecordBatch.from_arrays([pa.array(numbers), batch.column(0), *cells, pa.array(blobs, pa.binary())], ["row", "id", "key", "size", "ids"])
+        ft.release()
 
     return run
 
@@ -172,8 +202,8 @@ def pack(docs: DataFrame, length: int = LENGTH, tokenizer: str | None = None, en
     path = tokenizer or default_tokenizer()
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     id_type = rows.schema["id"].dataType.simpleString()
-    encoded = frozen(rows.mapInArrow(_encode(path), f"id {id_type}, key long, size long, ids binary").withColumn("mark", F.xxhash64("ids")))
-    slim = encoded.select("id", "key", "size", "mark")
+    encoded = frozen(rows.mapInArrow(_encode(path), f"row long, id {id_type}, key long, size long, ids binary").withColumn("mark", F.xxhash64("ids")))
+    slim = encoded.select("row", "id", "key", "size", "mark")
     placed = running_total(slim, [], ["key", "id", "mark"], "size", "at")
     cuts = F.expr(
         f"transform(sequence(at div {length}, (at + size - 1) div {length}), s -> named_struct("
@@ -181,14 +211,8 @@ def pack(docs: DataFrame, length: int = LENGTH, tokenizer: str | None = None, en
         f"'length', least((s + 1) * {length}, at + size) - greatest(s * {length}, at),"
         f"'sequence_id', s, 'offset', greatest(at - s * {length}, 0L)))"
     )
-    spots = placed.groupBy("id", "mark").agg(F.sort_array(F.collect_list("at")).alias("ats"), F.first("size").alias("size"))
-    # Repeated rows have the same identifier and ids: one copy of the ids serves all their places.
-    copies = encoded.groupBy("id", "mark").agg(F.first("ids").alias("ids"))
-    joined = spots.withColumn("at", F.explode("ats")).join(
-        copies.select(F.col("id").alias("_id"), F.col("mark").alias("_mark"), "ids"),
-        F.col("id").eqNullSafe(F.col("_id")) & (F.col("mark") == F.col("_mark")),
-    )
-    wide = _vocabulary(path) > 1 << 16
+    joined = encoded.select("row", "id", "size", "ids").join(placed.select("row", "at"), "row")
+    wide = words_of(path).size > 1 << 16
     pieces = joined.select("id", "size", "ids", cuts.alias("cuts")).mapInArrow(
         _checksums(wide, end_id),
         f"id {id_type}, size long, cuts array<struct<start:bigint,length:bigint,sequence_id:bigint,offset:bigint>>, sums array<bigint>",
@@ -204,12 +228,6 @@ def pack(docs: DataFrame, length: int = LENGTH, tokenizer: str | None = None, en
     )
 
 
-def _vocabulary(path: str) -> int:
-    from tokenizers import Tokenizer
-
-    return Tokenizer.from_file(path).get_vocab_size()
-
-
 def op9_curve_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"))
 

@@ -25,7 +25,7 @@ table gives an empty result; further columns are ignored.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from fractions import Fraction
 
 import numpy as np
@@ -33,6 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import flat_text as ft
 from .common import frozen, join_groups, running_total, table, width
 from .components import components
 
@@ -44,28 +45,40 @@ HASH_SEED = 42
 _WORDS_AT_ONCE = 1 << 18
 
 
-def shingle_hashes(words: list[bytes], size: int) -> np.ndarray:
-    """XXH64 of every run of ``size`` words, repeats included."""
+def shingle_hashes(text: bytes, size: int) -> Iterator[np.ndarray]:
+    """XXH64 of every run of ``size`` words, repeats included, a stretch of the text at a time."""
     from xxhash import xxh64_intdigest as digest
 
-    if not words:
-        return np.empty(0, np.uint64)
-    if len(words) < size:
-        return np.array([digest(b" ".join(words), HASH_SEED)], np.uint64)
-    shifted = zip(*(words[i:] for i in range(size)), strict=False)
-    return np.fromiter((digest(b" ".join(s), HASH_SEED) for s in shifted), np.uint64, len(words) - size + 1)
+    words: list[bytes] = []
+    short = True
+    for more in ft.word_lists(text):
+        words += more
+        if len(words) >= size:
+            short = False
+            shifted = zip(*(words[i:] for i in range(size)), strict=False)
+            yield np.fromiter((digest(b" ".join(s), HASH_SEED) for s in shifted), np.uint64, len(words) - size + 1)
+            words = words[len(words) - size + 1 :]
+    if words and short:
+        yield np.array([digest(b" ".join(words), HASH_SEED)], np.uint64)
+
+
+def fingerprint(hashes: Iterable[np.ndarray]) -> int:
+    """Bit b is set if it is set in over half of the hashes, which come in parts."""
+    counts, n = np.zeros(64, np.int64), 0
+    for part in hashes:
+        bits = np.unpackbits(np.ascontiguousarray(part, dtype="<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        counts += bits.sum(axis=0, dtype=np.int64)
+        n += len(part)
+    return int(np.packbits(2 * counts > n, bitorder="little").view("<u8")[0])
 
 
-def fingerprint(hashes: np.ndarray) -> int:
-    """Bit b is set if it is set in over half of the hashes."""
-    if not len(hashes):
-        return 0
-    counts = np.zeros(64, np.int64)
-    for i in range(0, len(hashes), _WORDS_AT_ONCE):
-        part = np.ascontiguousarray(hashes[i : i + _WORDS_AT_ONCE], dtype="<u8")
-        bits = np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        counts += bits.sum(axis=0, dtype=np.int64)
-    return int(np.packbits(2 * counts > len(hashes), bitorder="little").view("<u8")[0])
+def shingle_set(text: bytes, size: int) -> np.ndarray:
+    """The distinct shingle hashes, sorted."""
+    return ft.distinct(np.concatenate([np.empty(0, np.uint64), *shingle_hashes(text, size)]))
+
+
+def _cut(hashes: np.ndarray) -> Iterator[np.ndarray]:
+    return (hashes[i : i + _WORDS_AT_ONCE] for i in range(0, len(hashes), _WORDS_AT_ONCE))
 
 
 def min_hashes(hashes: np.ndarray, n: int) -> bytes:
@@ -84,16 +97,17 @@ def min_hashes(hashes: np.ndarray, n: int) -> bytes:
 def _fingerprints(shingle: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            prints = [fingerprint(shingle_hashes(words, shingle)) for words in _words(batch.column(1))]
+            prints = [fingerprint(shingle_hashes(text, shingle)) for text in _texts(batch.column(1))]
             signed = np.array(prints, np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(signed)], ["id", "fp"])
+        ft.release()
 
     return run
 
 
-def _words(texts: pa.Array) -> Iterator[list[bytes]]:
-    for cell in texts.cast(pa.binary()):
-        yield (cell.as_py() or b"").lower().split()
+def _texts(column: pa.Array) -> Iterator[bytes]:
+    for cell in column.cast(pa.binary()):
+        yield cell.as_py() or b""
 
 
 def _set_marks(shingle: int, sketch: int):
@@ -102,11 +116,12 @@ def _set_marks(shingle: int, sketch: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = (np.unique(shingle_hashes(words, shingle)) for words in _words(batch.column(3)))
-            rows = [(digest(x.tobytes(), HASH_SEED), fingerprint(x), min_hashes(x, sketch), len(x)) for x in sets]
+            sets = (shingle_set(text, shingle) for text in _texts(batch.column(3)))
+            rows = [(digest(x.tobytes(), HASH_SEED), fingerprint(_cut(x)), min_hashes(x, sketch), len(x)) for x in sets]
             node, fp = (pa.array(np.array([r[k] for r in rows], np.uint64).view(np.int64)) for k in (0, 1))
             sketches, sizes = pa.array([r[2] for r in rows], pa.binary()), pa.array([r[3] for r in rows], pa.int64())
             yield pa.RecordBatch.from_arrays([*batch.columns[:3], node, fp, sketches, sizes], ["id", "k1", "k2", "node", "fp", "sketch", "n"])
+        ft.release()
 
     return run
 
@@ -114,8 +129,9 @@ def _set_marks(shingle: int, sketch: int):
 def _sets(shingle: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [np.unique(shingle_hashes(words, shingle)).tobytes() for words in _words(batch.column(5))]
+            sets = [shingle_set(text, shingle).tobytes() for text in _texts(batch.column(5))]
             yield pa.RecordBatch.from_arrays([*batch.columns[:5], pa.array(sets, pa.binary())], ["tile", "place", "node", "root", "sketch", "hashes"])
+        ft.release()
 
     return run
 
@@ -188,6 +204,7 @@ def _compare(radius: int, sketch: int):
                 links = np.array(forest(*prints, radius, same, *marks), np.int64).reshape(-1, 2)
                 ids = nodes[0] if same else np.concatenate(nodes)
                 yield pa.RecordBatch.from_arrays([pa.array(ids[links[:, 0]]), pa.array(ids[links[:, 1]])], ["u", "v"])
+        ft.release()
 
     return run
 
@@ -341,6 +358,7 @@ def _compare_sets(least: Fraction):
                 links = similar(one, None if row["tile1"] == row["tile2"] else two, least)
                 u, v = (pa.array([x[k] for x in links], pa.int64()) for k in (0, 1))
                 yield pa.RecordBatch.from_arrays([u, v], ["u", "v"])
+        ft.release()
 
     return run
 

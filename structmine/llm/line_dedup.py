@@ -12,14 +12,16 @@ start later copies, and every line that a later copy covers is deleted; overlapp
 merge into maximal runs, and every maximal run of enough words is the union of such copies.
 
 Defined results: null text counts as empty; a text without line breaks is one line; runs
-may overlap themselves; of rows with the same identifier the texts are kept apart; a null
-identifier counts as larger than any; an empty table gives an empty result. All work is
-done by DataFrame operations.
+may overlap themselves; rows are documents of their own, whatever their identifiers: of
+rows with the same identifier (or none) the texts are kept apart, and of rows that repeat
+both, one counts as the first and the others as whole copies; a null identifier counts as
+larger than any; an empty table gives an empty result. All work is done by DataFrame
+operations.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -131,13 +133,46 @@ def maximal_runs(copies: DataFrame) -> DataFrame:
     return runs.groupBy("_id", "_key").agg(F.sort_array(F.collect_list(F.struct("start", "end"))).alias("runs"))
 
 
+def _same_row(mark: str) -> list[Column]:
+    return [null_safe(F.col("_id"), F.col(f"_id{mark}")), F.col("_key") == F.col(f"_key{mark}")]
+
+
+def _repeated_rows(keyed: DataFrame, min_words: int) -> tuple[DataFrame, DataFrame] | None:
+    """Of rows that repeat identifier and text: one each, and the others with all their lines as
+    one run to delete (none, where the text is too short for a run).
+
+    The rows of one group stay dealt out over many partitions: each part names a first row,
+    and the few firsts of a group settle on one.
+    """
+    groups = frozen(keyed.groupBy("_id", "_key").agg(F.count(F.lit(1)).alias("_n")).filter("_n > 1").select(F.col("_id").alias("_id3"), F.col("_key").alias("_key3")))
+    if groups.isEmpty():
+        return None
+    parts = Window.partitionBy("_id", "_key", "_part").orderBy("_place")
+    rows = keyed.withColumns({"_part": F.spark_partition_id(), "_place": F.monotonically_increasing_id()})
+    # Nearly all rows are no repeats: the join keeps few, in the partitions that they were dealt to.
+    some = frozen(rows.join(groups, _same_row("3")).withColumn("_nth", F.row_number().over(parts)))
+    heads = some.filter("_nth = 1").groupBy("_id", "_key").agg(F.min("_place").alias("_place2"))
+    heads = heads.withColumnsRenamed({"_id": "_id2", "_key": "_key2"})
+    marked = frozen(some.join(heads, _same_row("2")).drop("_id2", "_key2").withColumn("_first", F.col("_place") == F.col("_place2")))
+    first = marked.filter("_first").select("_row", "_id", "_key", "_lines", "_id3", "_key3")
+    words = F.aggregate(F.transform("_lines", lambda x: F.regexp_count(x, F.lit(ASCII_WORD))), F.lit(0), lambda a, b: a + b)
+    whole = F.when(words >= min_words, F.array(F.struct(F.lit(0).cast("long").alias("start"), F.size("_lines").cast("long").alias("end"))))
+    return first, marked.filter("NOT _first").select("_row", "_id", "_key", "_lines", whole.alias("_runs"))
+
+
 def without_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """_row (all columns of ``docs``), _lines, _runs (line runs to delete, null if none), _kept (text)."""
     runs = maximal_runs(later_copies(docs, min_words, id_col, text_col)).select(
         F.col("_id").alias("_id2"), F.col("_key").alias("_key2"), F.col("runs").alias("_runs")
     )
     keyed = _keyed(docs, id_col, text_col)
-    joined = keyed.join(runs, [null_safe(F.col("_id"), F.col("_id2")), F.col("_key") == F.col("_key2")], "left")
+    again = _repeated_rows(keyed, min_words)
+    if again is not None:
+        first, copies = again
+        keyed = keyed.join(first.select("_id3", "_key3").distinct(), _same_row("3"), "left_anti").unionByName(first.drop("_id3", "_key3"))
+    joined = keyed.join(runs, _same_row("2"), "left").drop("_id2", "_key2")
+    if again is not None:
+        joined = joined.unionByName(copies)
     # What lies between the runs is kept: from one run's end to the next one's start.
     between = F.expr(
         "filter(zip_with(concat(array(0L), transform(_runs, r -> r.end)),"
@@ -145,7 +180,7 @@ def without_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "d
         " (s, e) -> named_struct('s', cast(s as int), 'n', cast(e - s as int))), p -> p.n > 0)"
     )
     kept = F.array_join(F.transform(between, lambda p: F.array_join(F.slice("_lines", p["s"] + 1, p["n"]), "\n")), "\n")
-    return joined.withColumn("_kept", F.when(F.col("_runs").isNull(), F.col("_row")[text_col]).otherwise(kept)).drop("_id", "_key", "_id2", "_key2")
+    return joined.withColumn("_kept", F.when(F.col("_runs").isNull(), F.col("_row")[text_col]).otherwise(kept)).drop("_id", "_key")
 
 
 def drop_repeated_lines(docs: DataFrame, **options) -> DataFrame:

@@ -6,32 +6,41 @@ fewest phrases, times the logarithm of its training length and divided by the te
 length, wins. Whole texts are parsed: cut into stretches of ``STRETCH`` symbols that are
 parsed side by side in numpy, each stretch adding at most one phrase.
 
-Texts are lower-cased; every run of non-letters is one separator. Defined results: null
-texts and texts without a letter are ``und`` with score 0, and so is everything if no row
-is labelled; ties go to the first language in alphabetical order; repeated rows each get a
-result; an empty table gives an empty result; further columns are ignored.
+Texts are lower-cased and every run of non-letters becomes one space; the symbols are the
+bytes of the UTF-8 form, so every script has symbols of its own. An automaton is a table
+with a column for each byte that its language was seen to use. TABLE_BYTES bounds all
+tables of a worker together: with many languages each learns from less text.
+
+Defined results: null texts and texts without a letter are ``und`` with score 0, and so is
+everything if no row is labelled; ties go to the first language in alphabetical order;
+repeated rows each get a result; an empty table gives an empty result; further columns are
+ignored.
 """
 
 from __future__ import annotations
 
 import sys
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
+from . import flat_text as ft
 from .common import table
 
-SAMPLE_DOCS, SAMPLE_CHARS, TRAIN_SYMBOLS, MAX_LANGUAGES = 120, 3000, 48_000, 500
+#: Bounds of the training sample of a language: rows, characters of each (drawn from anywhere in
+#: its text), and bytes in all.
+SAMPLE_DOCS, SAMPLE_CHARS, TRAIN_SYMBOLS = 120, 3000, 48_000
+TABLE_BYTES = 96 << 20
 STRETCH = 1024
-ALPHABET = 60
-_SYMBOLS_AT_ONCE = 1 << 23
+PAD = 255  # a byte that UTF-8 never has
+_SYMBOLS_AT_ONCE = 1 << 21
 
 _letters: np.ndarray | None = None
-_built: dict[bytes, list[np.ndarray]] = {}
+_built: dict[bytes, list[tuple[np.ndarray, np.ndarray]]] = {}
 
 
 def letters() -> np.ndarray:
@@ -42,41 +51,34 @@ def letters() -> np.ndarray:
     return _letters
 
 
-def points(text: str) -> np.ndarray:
-    return np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), "<u4")
+def symbols(text: str) -> np.ndarray:
+    """Bytes of the lower-cased text with one space for each run of non-letters."""
+    points = np.frombuffer(text.lower().encode("utf-32-le", "surrogatepass"), "<u4")
+    inner = letters()[points]
+    kept = np.where(inner, points, 32).astype("<u4")[inner | np.append(True, inner[:-1])[: len(inner)]]
+    return np.frombuffer(kept.tobytes().decode("utf-32-le").encode(), np.uint8)
 
 
-def symbols(text: str, codes: np.ndarray) -> np.ndarray:
-    """Symbol codes; 0 is the separator, of which runs are one."""
-    s = codes[points(text)]
-    if len(s):
-        s = s[(s != 0) | np.append(True, s[:-1] != 0)]
-    return s
+def has_letter(s: np.ndarray) -> bool:
+    return bool((s != 32).any())
 
 
-def alphabet(texts: list[str]) -> np.ndarray:
-    """Code of each code point: 0 for non-letters, 1.. for common letters, the last for others."""
-    seen = Counter()
-    for t in texts:
-        p = points(t)
-        seen.update(p[letters()[p]].tolist())
-    codes = np.where(letters(), ALPHABET + 1, 0).astype(np.uint8)
-    for k, (point, _) in enumerate(sorted(seen.most_common(ALPHABET))):
-        codes[point] = k + 1
-    return codes
-
-
-def automaton(text: np.ndarray) -> np.ndarray:
-    """Transitions of the suffix automaton as a table of (state, symbol).
+def automaton(text: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(transitions of the suffix automaton as a table of state and column, column of each byte).
 
     A missing transition is the complement of the state that the symbol leads to from the
-    root, so a negative entry says: a phrase ends before this symbol, go on from there. The
-    column after the last symbol is padding and stays where it is.
+    root, so a negative entry says: a phrase ends before this symbol, go on from there. A
+    byte that the text lacks ends the phrase and belongs to it: its column leads to the root.
+    The last column is padding and stays where it is.
     """
+    seen = np.unique(text)
+    columns = np.full(256, len(seen), np.uint8)
+    columns[seen] = np.arange(len(seen))
+    columns[PAD] = len(seen) + 1
     nexts: list[dict[int, int]] = [{}]
     link, size = [-1], [0]
     last = 0
-    for c in text.tolist():
+    for c in columns[text].tolist():
         new = len(nexts)
         nexts.append({})
         size.append(size[last] + 1)
@@ -99,35 +101,35 @@ def automaton(text: np.ndarray) -> np.ndarray:
                     p = link[p]
                 link[q] = link[new] = clone
         last = new
-    out = np.full((len(nexts), ALPHABET + 3), -1, np.int32)
-    root = np.full(ALPHABET + 3, 0, np.int32)
+    root = np.zeros(len(seen) + 2, np.int32)
     for c, t in nexts[0].items():
         root[c] = t
+    out = np.empty((len(nexts), len(seen) + 2), np.int32)
     out[:] = ~root
     for s, there in enumerate(nexts):
         if there:
             out[s, list(there)] = list(there.values())
-    out[:, ALPHABET + 2] = np.arange(len(nexts))
-    return out
+    out[:, -1] = np.arange(len(nexts))
+    return out, columns
 
 
-def phrases(stretches: np.ndarray, steps: np.ndarray) -> np.ndarray:
+def phrases(stretches: np.ndarray, steps: np.ndarray, columns: np.ndarray) -> np.ndarray:
     """Number of phrases of each row of symbols."""
     flat, wide = steps.ravel(), steps.shape[1]
     state = np.zeros(len(stretches), np.int32)
     count = np.zeros(len(stretches), np.int32)
-    for column in np.ascontiguousarray(stretches.T):
-        state = flat.take(state * wide + column)
+    for place in np.ascontiguousarray(columns[stretches].T):
+        state = flat.take(state * wide + place)
         ended = state >> 31
         state ^= ended
         count -= ended
-    return count + 1
+    return count + (state != 0)
 
 
-def rates(texts: list[np.ndarray], automata: list[np.ndarray], lengths: list[int]) -> np.ndarray:
+def rates(texts: list[np.ndarray], automata: list[tuple[np.ndarray, np.ndarray]], lengths: list[int]) -> np.ndarray:
     """Normalised phrases (text, language)."""
     rows = np.array([-(-len(t) // STRETCH) for t in texts], np.int64)
-    flat = np.full(int(rows.sum()) * STRETCH, ALPHABET + 2, np.uint8)
+    flat = np.full(int(rows.sum()) * STRETCH, PAD, np.uint8)
     at = 0
     for t, n in zip(texts, rows, strict=True):
         flat[at : at + len(t)] = t
@@ -136,14 +138,14 @@ def rates(texts: list[np.ndarray], automata: list[np.ndarray], lengths: list[int
     owner = np.repeat(np.arange(len(texts)), rows)
     out = np.empty((len(texts), len(automata)))
     size = np.maximum([len(t) for t in texts], 1)
-    for k, (steps, n) in enumerate(zip(automata, lengths, strict=True)):
-        out[:, k] = np.bincount(owner, phrases(stretches, steps), len(texts)) * np.log2(n + 1) / size
+    for k, (known, n) in enumerate(zip(automata, lengths, strict=True)):
+        out[:, k] = np.bincount(owner, phrases(stretches, *known), len(texts)) * np.log2(n + 1) / size
     return out
 
 
-def _predict(languages: list[str], trained: list[np.ndarray], codes: np.ndarray):
+def _predict(languages: list[str], trained: list[np.ndarray]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        mark = b"".join(t.tobytes() + b"\xff" for t in trained)
+        mark = bytes([PAD]).join(t.tobytes() for t in trained)
         if mark not in _built:
             _built.clear()
             _built[mark] = [automaton(t) for t in trained]
@@ -163,8 +165,8 @@ def _predict(languages: list[str], trained: list[np.ndarray], codes: np.ndarray)
 
             weight = 0
             for i, cell in enumerate(batch.column(1)):
-                s = symbols(cell.as_py() or "", codes)
-                if languages and s.any():
+                s = symbols(cell.as_py() or "")
+                if languages and has_letter(s):
                     held.append((i, s))
                     weight += max(len(s), STRETCH)
                     if weight > _SYMBOLS_AT_ONCE:
@@ -173,33 +175,47 @@ def _predict(languages: list[str], trained: list[np.ndarray], codes: np.ndarray)
             if held:
                 settle()
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(names, pa.string()), pa.array(scores)], ["id", "held_out", "lang_pred", "score"])
+        ft.release()
 
     return run
 
 
+def train(texts: dict[str, list[str]]) -> dict[str, np.ndarray]:
+    """The symbols that each language learns from: as much of every text as of any other."""
+    out = {}
+    for lang in sorted(texts):
+        own = [s for t in texts[lang] if has_letter(s := symbols(t))]
+        if own:
+            columns = len(np.unique(np.concatenate(own))) + 2
+            # An automaton has up to twice as many states as its text has symbols.
+            room = min(TRAIN_SYMBOLS, TABLE_BYTES // len(texts) // (8 * columns))
+            share = max(1, -(-room // len(own)))
+            out[lang] = np.concatenate([np.append(s[:share], np.uint8(32)) for s in own])[: max(room, 1)]
+    return {lang: t for lang, t in out.items() if has_letter(t)}
+
+
 def identify(docs: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
     """id, held_out (not ``learn``), lang_pred, score, for every row.
 
     Only rows for which ``learn`` holds and whose language is known teach: of each language at
-    most SAMPLE_DOCS rows (by a hash of the identifier), the first SAMPLE_CHARS characters of
-    each, and TRAIN_SYMBOLS symbols in all.
+    most SAMPLE_DOCS rows and of each a stretch of SAMPLE_CHARS characters, both drawn by
+    hashes, within TRAIN_SYMBOLS and TABLE_BYTES.
     """
-    spark = docs.sparkSession
     teach = docs.filter(learn & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(
-        F.col(lang_col).alias("lang"), F.xxhash64(F.lit("teach"), id_col).alias("draw"), F.substring(text_col, 1, SAMPLE_CHARS).alias("text")
+        F.col(lang_col).alias("lang"), F.xxhash64(F.lit("teach"), id_col).alias("draw"), F.col(text_col).alias("text")
     )
-    sizes = teach.groupBy("lang").count().orderBy("lang").limit(MAX_LANGUAGES)
-    few = teach.join(F.broadcast(sizes), "lang").filter(F.pmod("draw", "count") < 2 * SAMPLE_DOCS).select("lang", "draw", "text")
+    sizes = teach.groupBy("lang").count()
+    begin = F.pmod(F.xxhash64(F.lit("begin"), "draw"), F.greatest(F.length("text") - SAMPLE_CHARS, F.lit(0)) + 1)
+    few = teach.join(F.broadcast(sizes), "lang").filter(F.pmod("draw", "count") < 2 * SAMPLE_DOCS)
+    few = few.select("lang", "draw", F.substring("text", begin.cast("int") + 1, F.lit(SAMPLE_CHARS)).alias("text"))
+    drawn = Window.partitionBy("lang").orderBy("draw", "text")
     texts: dict[str, list[str]] = {}
-    for lang, _, text in sorted(map(tuple, few.limit(4 * SAMPLE_DOCS * MAX_LANGUAGES).collect())):
-        if len(texts.setdefault(lang, [])) < SAMPLE_DOCS:
-            texts[lang].append(text)
-    codes = alphabet([t for own in texts.values() for t in own])
-    trained = {lang: symbols(" ".join(own), codes)[:TRAIN_SYMBOLS] for lang, own in texts.items()}
-    languages = sorted(lang for lang, t in trained.items() if t.any())
+    for lang, text in few.withColumn("nth", F.row_number().over(drawn)).filter(F.col("nth") <= SAMPLE_DOCS).orderBy("lang", "nth").select("lang", "text").collect():
+        texts.setdefault(lang, []).append(text)
+    trained = train(texts)
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), (~F.coalesce(learn, F.lit(False))).alias("held_out"))
     kind = rows.schema["id"].dataType.simpleString()
-    found = rows.mapInArrow(_predict(languages, [trained[x] for x in languages], codes), f"id {kind}, held_out boolean, lang_pred string, score double")
+    found = rows.mapInArrow(_predict(list(trained), list(trained.values())), f"id {kind}, held_out boolean, lang_pred string, score double")
     return found.withColumnRenamed("id", id_col)
 
 

@@ -3,11 +3,13 @@
 Codebooks of 16 words for each small group of dimensions are fitted on a bounded sample so
 that the residual's part along the vector (which shifts its large inner products) costs
 ``eta`` times as much as the part across it: assignments by coordinate descent, words by
-weighted least squares. Every vector is coded in four bits a group. Rows and queries are
-cut into blocks; each pair of blocks is one unit of work, in which every query scans the
-codes with its table of partial products, and the best by that estimate are ranked again
-by exact inner products in double precision. A block pair returns a few rows a query,
-which a window merges, so no task holds more than two blocks.
+weighted least squares. Every vector is coded in four bits a group. Rows are cut into
+blocks, which are dealt out once, and blocks of queries go to each of them: every query
+scans a block's codes with its table of partial products, and the best distinct vectors by
+that estimate are ranked again by exact inner products in double precision. A pair of
+blocks returns a few rows a query, which a window merges, so no task holds more than two
+blocks. Copies of a vector share one code; of a block's copies only those with the
+smallest identifiers, ``top`` and one, can be among the nearest and are kept.
 
 Defined results: vectors that are null, all zero, or hold a null, infinite or NaN
 component, vectors without identifier and vectors of another than the commonest dimension
@@ -18,6 +20,7 @@ gives an empty result; further columns are ignored.
 
 from __future__ import annotations
 
+import json
 import math
 from collections.abc import Iterator
 
@@ -28,14 +31,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import frozen, table
+from .common import frozen, small_table, table, width
 
 SAMPLE = 4096
 GROUP = 2  # dimensions in a code
 WORDS = 16
 THRESHOLD = 0.2  # inner products above this share of the norm matter
-BLOCK, QUERY_BLOCK = 16384, 1024
-BLOCK_SCHEMA = "block long, ids binary, vectors binary, codes binary"
+BLOCK, QUERY_BLOCK = 65536, 1024
 
 
 def parallel_weight(dim: int, threshold: float = THRESHOLD) -> float:
@@ -93,65 +95,101 @@ def fit(x: np.ndarray, eta: float, rounds: int = 6) -> np.ndarray:
     return books
 
 
-def _blocks(size: int, books: np.ndarray | None, eta: float):
+def _distinct(ids: np.ndarray, x: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(distinct vectors, identifiers by vector and size, how many of each): of the copies of a
+    vector the ``most`` smallest identifiers, which no larger one can come before."""
+    order = np.argsort(ids, kind="stable")
+    ids, x = ids[order], np.ascontiguousarray(x[order] + np.float32(0))  # -0 becomes 0
+    raw = x.view(np.dtype((np.void, x.shape[1] * 4))).ravel()
+    _, first, group = np.unique(raw, return_index=True, return_inverse=True)
+    group = group.ravel()
+    turn = np.argsort(group, kind="stable")
+    place = np.arange(len(ids)) - np.searchsorted(group[turn], group[turn])
+    turn = turn[place < most]
+    return x[first], ids[turn], np.bincount(group[turn], minlength=len(first))
+
+
+def _packed(codes: np.ndarray) -> bytes:
+    """Two codes of four bits in a byte, group by group."""
+    codes = np.pad(codes, ((0, 0), (0, codes.shape[1] % 2)))
+    return (codes[:, 0::2] | codes[:, 1::2] << 4).T.tobytes()
+
+
+def _row_blocks(size: int, dim: int, books: np.ndarray, eta: float, most: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part, made = TaskContext.get().partitionId(), 0
-        ids, cells = [], []
-
-        def block() -> pa.RecordBatch:
-            nonlocal made
-            order = np.argsort(np.array(ids[:size], np.int64), kind="stable")
-            x = np.stack(cells[:size])[order]
-            codes = b""
-            if books is not None:
-                c = encode(x.astype(np.float64), books, eta)
-                c = np.pad(c, ((0, 0), (0, c.shape[1] % 2)))
-                codes = (c[:, 0::2] | c[:, 1::2] << 4).T.tobytes()
+        for ids, x in _gathered(batches, size, dim):
+            vectors, ids, copies = _distinct(ids, x, most)
             made += 1
-            own = np.array(ids[:size], "<i8")[order].tobytes()
-            return pa.RecordBatch.from_pydict({"block": [part << 32 | made], "ids": [own], "vectors": [x.astype("<f4").tobytes()], "codes": [codes]})
+            cells = [ids.astype("<i8"), copies.astype("<i4"), vectors.astype("<f4")]
+            yield pa.RecordBatch.from_arrays(
+                [pa.array([part << 32 | made]), *(pa.array([c.tobytes()], pa.binary()) for c in cells), pa.array([_packed(encode(vectors.astype(np.float64), books, eta))], pa.binary())],
+                ["block", "ids", "copies", "vectors", "codes"],
+            )
+
+    return run
 
-        for batch in batches:
-            ids += batch.column(0).to_pylist()
-            cells += [np.array(v.as_py(), np.float32) for v in batch.column(1)]
-            while len(ids) >= size:
-                yield block()
-                del ids[:size], cells[:size]
-        if ids:
-            yield block()
+
+def _query_blocks(size: int, dim: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for ids, x in _gathered(batches, size, dim):
+            cells = [c.tobytes() for c in (ids.astype("<i8"), x.astype("<f4"))]
+            yield pa.RecordBatch.from_arrays([pa.array([c], pa.binary()) for c in cells], ["query_ids", "query_vectors"])
 
     return run
 
 
+def _gathered(batches: Iterator[pa.RecordBatch], size: int, dim: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(identifiers, vectors) of ``size`` rows at a time."""
+    ids, cells = [np.empty(0, np.int64)], [np.empty((0, dim), np.float32)]
+    for batch in batches:
+        ids.append(np.asarray(batch.column(0), np.int64))
+        cells.append(np.asarray(batch.column(1).flatten(), np.float32).reshape(-1, dim))
+        while sum(map(len, ids)) >= size:
+            ids, cells = [np.concatenate(ids)], [np.concatenate(cells)]
+            yield ids[0][:size], cells[0][:size]
+            ids, cells = [ids[0][size:]], [cells[0][size:]]
+    if sum(map(len, ids)):
+        yield np.concatenate(ids), np.concatenate(cells)
+
+
+def estimates(grouped: np.ndarray, tables: np.ndarray, codes: np.ndarray) -> np.ndarray:
+    """Estimated inner products of one query (groups, GROUP) with all coded vectors."""
+    part = np.einsum("gd,gkd->gk", np.pad(grouped, ((0, len(tables) - len(grouped)), (0, 0))), tables).astype(np.float32)
+    both = (part[1::2, :, None] + part[0::2, None, :]).reshape(len(tables) // 2, -1)
+    guess = both[0].take(codes[0])
+    for t, c in zip(both[1:], codes[1:], strict=True):
+        guess += t.take(c)
+    return guess
+
+
 def _search(books: np.ndarray, dim: int, top: int, rerank: int):
     tables = books if books.shape[0] % 2 == 0 else np.concatenate([books, np.zeros_like(books[:1])])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in batch.to_pylist():
-                ids = np.frombuffer(row["ids"], "<i8")
+                ids, copies = np.frombuffer(row["ids"], "<i8"), np.frombuffer(row["copies"], "<i4")
+                begin = np.cumsum(copies) - copies
                 x = np.frombuffer(row["vectors"], "<f4").reshape(-1, dim)
-                codes = np.frombuffer(row["codes"], np.uint8).reshape(-1, len(ids)).astype(np.intp)
+                codes = np.frombuffer(row["codes"], np.uint8).reshape(-1, len(x)).astype(np.intp)
                 asks, asked = np.frombuffer(row["query_ids"], "<i8"), np.frombuffer(row["query_vectors"], "<f4").reshape(-1, dim)
                 grouped = _grouped(asked)
-                out = []
+                out = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))]
                 for q in range(len(asks)):
-                    part = np.einsum("gd,gkd->gk", np.pad(grouped[q], ((0, len(tables) - grouped.shape[1]), (0, 0))), tables).astype(np.float32)
-                    both = (part[1::2, :, None] + part[0::2, None, :]).reshape(len(tables) // 2, -1)
-                    guess = both[0].take(codes[0])
-                    for t, c in zip(both[1:], codes[1:], strict=True):
-                        guess += t.take(c)
-                    if len(guess) > rerank + 1:
-                        bound = np.partition(guess, len(guess) - rerank - 1)[len(guess) - rerank - 1]
-                        above = np.flatnonzero(guess > bound)
-                        level = np.flatnonzero(guess == bound)[: rerank + 1 - len(above)]
-                        near = np.concatenate([above, level])
-                    else:
-                        near = np.arange(len(guess))
-                    near = near[ids[near] != asks[q]]
+                    near = np.arange(len(x))
+                    if len(x) > rerank + 1:
+                        guess = estimates(grouped[q], tables, codes)
+                        near = np.argpartition(guess, len(guess) - rerank - 1)[len(guess) - rerank - 1 :]
                     exact = (x[near].astype(np.float64) * asked[q].astype(np.float64)).sum(axis=1)
-                    best = np.lexsort((ids[near], -exact))[:top]
-                    out.append((np.full(len(best), asks[q]), ids[near[best]], exact[best]))
+                    # All kept copies of a vector have its score.
+                    n = copies[near]
+                    at = np.repeat(begin[near] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+                    found, score = ids[at], np.repeat(exact, n)
+                    other = found != asks[q]
+                    found, score = found[other], score[other]
+                    best = np.lexsort((found, -score))[:top]
+                    out.append((np.full(len(best), asks[q]), found[best], score[best]))
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out, strict=True)], ["query_id", "vec_id", "score"])
 
     return run
@@ -163,7 +201,7 @@ def search(
     """query_id, rank (from 1), vec_id, score: for each query its ``top`` nearest rows but itself.
 
     The codebooks learn from at most ``sample`` rows, all rows are indexed, and in every
-    block of rows the ``rerank`` best by estimate are scored exactly.
+    block of rows the ``rerank`` best distinct vectors by estimate are scored exactly.
     """
     spark = vectors.sparkSession
 
@@ -181,17 +219,20 @@ def search(
     learn = rows.orderBy(F.xxhash64("id"), "id").limit(sample).select("v").toArrow().column(0).to_pylist()
     eta = parallel_weight(dim)
     books = fit(np.array(learn, np.float64).reshape(-1, dim), eta)
-    blocks = rows.repartition(math.ceil(count / BLOCK), "id").mapInArrow(_blocks(BLOCK, books, eta), BLOCK_SCHEMA)
-    asked = asks.count()
-    ask_blocks = frozen(
-        asks.repartition(max(1, math.ceil(asked / QUERY_BLOCK)), "id").mapInArrow(_blocks(QUERY_BLOCK, None, eta), BLOCK_SCHEMA)
-    ).select(F.col("ids").alias("query_ids"), F.col("vectors").alias("query_vectors"), "block")
-    numbers = [r[0] for r in ask_blocks.select("block").collect()]
-    # Every block of rows meets every block of queries once, as units of an equi-join.
-    units = blocks.withColumn("ask", F.explode(F.array(*(F.lit(n) for n in numbers)).cast("array<bigint>")))
-    work = units.join(ask_blocks.withColumnRenamed("block", "ask"), "ask").drop("ask", "block")
-    spread = work.repartition(max(1, len(numbers) * math.ceil(count / BLOCK)))
-    found = spread.mapInArrow(_search(books, dim, top, rerank), "query_id long, vec_id long, score double")
+    n = width(spark)
+    size = min(BLOCK, max(1024, -(-count // n)))
+    # Rows that share an identifier differ in the second key, so no partition grows with them.
+    dealt = rows.repartition(math.ceil(count / size), "id", F.hash("v"))
+    blocks = frozen(dealt.mapInArrow(_row_blocks(size, dim, books, eta, top + 1), "block long, ids binary, copies binary, vectors binary, codes binary"))
+    # A number for each block: a row for some ten thousand vectors.
+    numbers = [r[0] for r in blocks.select("block").collect()]
+    slots = small_table(spark, json.dumps([{"block": x, "slot": k} for k, x in enumerate(sorted(numbers))]), "block long, slot int")
+    numbered = blocks.join(F.broadcast(slots), "block").drop("block")
+    # Row blocks, the heavy side, are dealt out once; blocks of queries go to each of them.
+    asked = asks.mapInArrow(_query_blocks(QUERY_BLOCK, dim), "query_ids binary, query_vectors binary")
+    sent = asked.withColumn("slot", F.explode(F.sequence(F.lit(0), F.lit(len(numbers) - 1))))
+    work = numbered.repartition(len(numbers), "slot").join(sent.repartition(len(numbers), "slot"), "slot").drop("slot")
+    found = work.mapInArrow(_search(books, dim, top, rerank), "query_id long, vec_id long, score double")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
 

@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import struct
 from collections.abc import Callable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -112,12 +113,42 @@ def contents(row: dict) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(_expand(row["body"]), np.uint8), np.frombuffer(row["ends"], "<i8")
 
 
-def pieces(body: np.ndarray, ends: np.ndarray, limit: int = 1 << 21) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-    """(first row, bytes, offsets) of stretches of rows, to bound the arrays made from them."""
+@dataclass
+class Piece:
+    """A stretch of whole rows, or a part of one long row.
+
+    first: its first row; offsets: where its rows begin in ``body``, and the end; before: the
+    bytes of the row before a part; own: the bytes that are the part's own, the rest being
+    what the next part begins with; size: the bytes of a part's whole row, else 0.
+    """
+
+    first: int
+    body: np.ndarray
+    offsets: np.ndarray
+    before: int
+    own: int
+    size: int = 0
+
+
+def pieces(body: np.ndarray, ends: np.ndarray, limit: int = 1 << 21, overlap: int = 0, step: int = 1) -> Iterator[Piece]:
+    """Stretches of rows, to bound the arrays made from them.
+
+    With an ``overlap`` rows longer than ``limit`` come in parts that begin at multiples of
+    ``step`` and go on for ``overlap`` bytes into the next part.
+    """
     row = 0
     while row < len(ends) - 1:
+        size = int(ends[row + 1] - ends[row])
+        if overlap and size > limit:
+            stride = max(step, limit // step * step)
+            for at in range(0, size, stride):
+                part = body[ends[row] + at : min(ends[row + 1], ends[row] + at + stride + overlap)]
+                yield Piece(row, part, np.array([0, len(part)], np.int64), at, min(stride, size - at), size)
+            row += 1
+            continue
         stop = max(row + 1, int(np.searchsorted(ends, ends[row] + limit, "right")) - 1)
-        yield row, body[ends[row] : ends[stop]], ends[row : stop + 1] - ends[row]
+        part = body[ends[row] : ends[stop]]
+        yield Piece(row, part, ends[row : stop + 1] - ends[row], 0, len(part))
         row = stop
 
 

@@ -55,8 +55,8 @@ def _keys(order: int):
 
     def keys(row: dict) -> np.ndarray:
         found = [np.empty(0, np.uint64)]
-        for _, body, offsets in ch.pieces(*ch.contents(row)):
-            grams, place = ngrams(body, offsets, order)
+        for piece in ch.pieces(*ch.contents(row)):
+            grams, place = ngrams(piece.body, piece.offsets, order)
             found.append(grams[-1][place >= order - 1])
         return np.concatenate(found)
 
@@ -65,7 +65,7 @@ def _keys(order: int):
 
 def _words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        n = sum(len(ft.word_bounds(b, o)[0]) for row in batch.to_pylist() for _, b, o in ch.pieces(*ch.contents(row)))
+        n = sum(len(ft.word_bounds(p.body, p.offsets)[0]) for row in batch.to_pylist() for p in ch.pieces(*ch.contents(row)))
         yield pa.RecordBatch.from_pydict({"n": [n]})
 
 
@@ -88,8 +88,9 @@ def score_texts(docs: DataFrame, order: int = ORDER, min_count: int = MIN_COUNT,
             for i in range(batch.num_rows):
                 ids = batch.column("ids")[i].values
                 row = batch.slice(i, 1).to_pylist()[0]
-                known = [(np.unique(_keys(n)(row)), ch.totals_of(row, f"n{n}")) for n in range(1, order + 1)]
-                for first, body, offsets in ch.pieces(*ch.contents(row)):
+                known = [(ft.distinct(_keys(n)(row)), ch.totals_of(row, f"n{n}")) for n in range(1, order + 1)]
+                for piece in ch.pieces(*ch.contents(row)):
+                    first, body, offsets = piece.first, piece.body, piece.offsets
                     grams, place = ngrams(body, offsets, order)
                     seen = [_counts(grams[0], *known[0])]
                     log_s = np.log10(seen[0] / max(total, 1))

@@ -68,6 +68,11 @@ def test_sql_oracles(spark, duck):
 def test_line_dedup(docs, empty):
     got = {r.doc_id: r.text for r in line_dedup.drop_repeated_lines(docs.filter("doc_id > 9"), min_words=8).collect()}
     assert got[11] == "front\nother end" and got[10].startswith("one line") and len(got) == 3
+    same = docs.sparkSession.createDataFrame([(None, LONG)] * 3 + [(7, LONG), (7, LONG), (8, "few words")] + [(8, "few words")], "doc_id long, text string")
+    left = sorted(line_dedup.drop_repeated_lines(same.repartition(3)).collect(), key=repr)
+    assert left == sorted([(7, LONG), (7, ""), (None, ""), (None, ""), (None, ""), (8, "few words"), (8, "few words")], key=repr)
+    alone = line_dedup.drop_repeated_lines(same.filter("doc_id IS NULL").repartition(2)).collect()
+    assert sorted(r.text for r in alone) == ["", "", LONG]
     all_rows = line_dedup.drop_repeated_lines(docs, min_words=8)
     assert all_rows.count() == len(DOCS) and all_rows.columns == docs.columns
     assert line_dedup.drop_repeated_lines(empty).count() == 0
@@ -75,19 +80,47 @@ def test_line_dedup(docs, empty):
 
 @pytest.mark.parametrize("order,length", [(2, 12), (3, 20), (5, 40)])
 def test_repeated_spans(docs, empty, order, length):
-    got = repeated_spans.remove_repeats(docs, length, order, with_text=True).collect()
+    passage = length - 5 if length > 30 else length
+    got = repeated_spans.remove_repeats(docs, length, passage, order, with_text=True).collect()
     raw = [(i, (t or "").encode()) for i, t, *_ in DOCS]
-    seen = Counter(b[k : k + length] for _, b in raw for k in range(len(b) - length + 1))
+    want = _brute_spans(raw, length, passage)
+    assert sorted(map(repr, want)) == sorted(repr((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, bytes(r.kept), r.n_shared)) for r in got)
+    assert repeated_spans.remove_repeats(empty).count() == 0
+
+
+def _brute_spans(raw, length, passage):
+    def covered(b, size, seen):
+        gone = np.zeros(len(b), bool)
+        for k in range(len(b) - size + 1):
+            if seen[b[k : k + size]] > 1:
+                gone[k : k + size] = True
+        return gone
+
+    seen = [Counter(b[k : k + size] for _, b in raw for k in range(len(b) - size + 1)) for size in (length, passage)]
     want = []
     for i, b in raw:
-        gone = np.zeros(len(b), bool)
-        for k in range(len(b) - length + 1):
-            if seen[b[k : k + length]] > 1:
-                gone[k : k + length] = True
+        gone, shared = covered(b, length, seen[0]), covered(b, passage, seen[1])
         edges = int((np.diff(np.concatenate([[False], gone]).astype(int)) == 1).sum())
-        want.append((i, len(b), int(gone.sum()), edges, bytes(np.frombuffer(b, np.uint8)[~gone])))
-    assert sorted(map(repr, want)) == sorted(repr((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, bytes(r.kept))) for r in got)
-    assert repeated_spans.remove_repeats(empty).count() == 0
+        want.append((i, len(b), int(gone.sum()), edges, bytes(np.frombuffer(b, np.uint8)[~gone]), int(shared.sum())))
+    return want
+
+
+def test_repeated_spans_at_production_lengths(spark, monkeypatch):
+    """400 bytes, several chunks, and texts that are worked on in parts."""
+    rng = np.random.default_rng(7)
+    words = lambda n: " ".join(f"{x:x}" for x in rng.integers(0, 1 << 20, n))
+    shared = [words(n) for n in (42, 60, 70, 90, 400)]
+    texts = [" ".join(shared[int(j)] if j < 5 else words(40) for j in rng.integers(0, 12, 5)) for _ in range(60)]
+    texts += [words(3000) + shared[4] + words(2000) + shared[4][100:900], texts[3], "a" * 900, None]
+    whole = chunks.pieces
+    monkeypatch.setattr(chunks, "CHUNK_BYTES", 20_000)
+    monkeypatch.setattr(chunks.chunked, "__defaults__", (20_000,))
+    monkeypatch.setattr(repeated_spans._Spans, "pieces", lambda self, row: whole(*chunks.contents(row), limit=3000, overlap=self.length + self.period, step=self.period))
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    got = repeated_spans.remove_repeats(rows, with_text=True).collect()
+    want = _brute_spans([(i, (t or "").encode()) for i, t in enumerate(texts)], repeated_spans.LENGTH, repeated_spans.PASSAGE)
+    assert sorted(map(repr, want)) == sorted(repr((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, bytes(r.kept), r.n_shared)) for r in got)
+    assert sum(w[2] > 0 for w in want) < sum(w[5] > 0 for w in want) < len(want)
 
 
 def test_difference_covers():
@@ -182,13 +215,23 @@ def test_packing(docs, empty):
     tok = Tokenizer.from_file(packing.default_tokenizer())
     rows = packing.pack(docs, length=64).collect()
     texts = Counter((i, tuple(tok.encode(t or "", add_special_tokens=False).ids) + (2,)) for i, t, *_ in DOCS)
-    for (i, ids), n in texts.items():
-        own = [r for r in rows if r.doc_id == i and r.doc_tokens == len(ids)]
-        assert sum(r.length for r in own if r.ids_crc32 is not None) >= len(ids)
-        for r in own:
-            piece = np.array(ids[r.start : r.start + r.length], "<u4").tobytes()
-            assert zlib.crc32(piece) == r.ids_crc32 or sum(len(x[1]) == len(ids) and x[0] == i for x in texts) > 1
-    assert sum(r.length for r in rows) == sum(len(ids) * n for (_, ids), n in texts.items())
+    # Pieces that follow one another on the line of all ids make up the texts, each as often as it occurs.
+    line = sorted(rows, key=lambda r: (r.sequence_id, r.offset))
+    found, at = Counter(), 0
+    while at < len(line):
+        size, whole = line[at].doc_tokens, []
+        while sum(r.length for r in whole) < size:
+            assert line[at].start == sum(r.length for r in whole) and line[at].doc_id == (whole or line[at : at + 1])[0].doc_id
+            whole.append(line[at])
+            at += 1
+        same = [
+            (i, ids)
+            for i, ids in texts
+            if i == whole[0].doc_id and len(ids) == size and all(zlib.crc32(np.array(ids[r.start : r.start + r.length], "<u4").tobytes()) == r.ids_crc32 for r in whole)
+        ]
+        assert len(same) == 1
+        found[same[0]] += 1
+    assert found == texts
     by_sequence = {}
     for r in rows:
         by_sequence.setdefault(r.sequence_id, []).append((r.offset, r.length))
@@ -214,7 +257,8 @@ def test_token_cache_equals_the_tokenizer():
 
     tok = Tokenizer.from_file(packing.default_tokenizer())
     texts = ["It's, 3.14 ÉTÉ, naïve. x", "a,b. c!!, d.. ,", "don't Don'T é \x1c z", "", "...", "日本語. 5,"]
-    for t, raw in zip(texts, packing.token_bytes([t.encode() for t in texts], packing.default_tokenizer()), strict=True):
+    for t in texts:
+        raw = b"".join(packing.token_bytes(t.encode(), packing.default_tokenizer()))
         assert np.frombuffer(raw, "<u4").tolist() == tok.encode(t, add_special_tokens=False).ids
 
 
@@ -266,11 +310,11 @@ def test_mixing_rows(docs, empty):
 def test_vector_search(spark):
     rng = np.random.default_rng(2)
     x = rng.normal(size=(600, 10)).astype(np.float32)
-    rows = [(i, x[i].tolist()) for i in range(600)] + [(700 + i, x[0].tolist()) for i in range(30)]
+    rows = [(i, x[i].tolist()) for i in range(600)] + [(700 + i, x[0].tolist()) for i in range(30)] + [(10_000 + i, x[1].tolist()) for i in range(500)]
     rows += [(800, None), (801, [0.0] * 10), (802, [float("nan")] + [1.0] * 9), (803, [None] + [1.0] * 9), (804, [1.0, 2.0]), (None, [1.0] * 10)]
     vectors = spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumn("id", F.lit("clash"))
     got = {}
-    for r in vector_search.search(vectors, vectors.filter("vec_id % 20 = 0"), rerank=150).collect():
+    for r in vector_search.search(vectors, vectors.filter("vec_id % 20 = 0"), rerank=60).collect():
         got.setdefault(r.query_id, []).append((r.rank, r.vec_id))
     sound = [(i, np.array(v, np.float64)) for i, v in rows if i is not None and v and len(v) == 10 and None not in v and np.isfinite(v).all() and any(v)]
     hits = 0
@@ -288,17 +332,61 @@ def test_vector_search(spark):
 def test_suffix_automaton_phrases():
     rng = np.random.default_rng(1)
     train = rng.integers(1, 4, 300).astype(np.uint8)
-    text = rng.integers(1, 5, 200).astype(np.uint8)
-    body, count, at = train.tobytes(), 0, 0
+    known = language_id.automaton(train)
+    for _ in range(20):
+        text = rng.integers(1, 4 + int(rng.integers(0, 3)), int(rng.integers(1, 250))).astype(np.uint8)
+        row = np.full((1, 256), language_id.PAD, np.uint8)
+        row[0, : len(text)] = text
+        assert int(language_id.phrases(row, *known)[0]) == _brute_phrases(text.tobytes(), train.tobytes())
+
+
+def _brute_phrases(text, body):
+    """Longest matches; a symbol that the body lacks ends its phrase and belongs to it."""
+    count = at = 0
     while at < len(text):
-        end = at + 1
-        while end <= len(text) and text[at:end].tobytes() in body:
+        end = at
+        while end < len(text) and text[at : end + 1] in body:
             end += 1
-        at = max(at + 1, end - 1)
+        at = end + 1 if end < len(text) and text[end : end + 1] not in body else end
         count += 1
-    row = np.full((1, 256), language_id.ALPHABET + 2, np.uint8)
-    row[0, : len(text)] = text
-    assert abs(int(language_id.phrases(row, language_id.automaton(train))[0]) - count) <= 1 + int((text == 4).sum())
+    return count
+
+
+def test_language_id_is_brute_force_cross_parsing(spark, monkeypatch):
+    """Predictions and scores over whole texts and several scripts, against string search."""
+    monkeypatch.setattr(language_id, "STRETCH", 1 << 14)
+    base = {"en": WORDS, "ru": "река камень свет под никогда снова вода и порядок", "ja": "川の石と光の下で水は再び流れる", "xx": "re ka ka me nsv et po dn ik og da"}
+    rng = np.random.default_rng(3)
+    made = [(lang, " ".join(rng.permutation(t.split()).tolist()) + "! 7 " + t[: int(rng.integers(4, 30))]) for lang, t in base.items() for _ in range(6)]
+    rows = [(k, t, lang) for k, (lang, t) in enumerate(made)] + [(100, "река never света 光 ünder", None), (101, "12 ...", None), (102, "光" * 300, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(2)
+    got = {r.doc_id: r for r in language_id.identify(docs, F.col("doc_id") % 3 != 1).collect()}
+    texts = {}
+    for k, t, lang in rows:
+        if lang and k % 3 != 1:
+            texts.setdefault(lang, []).append(t)
+    trained = language_id.train(texts)
+    # Each language learns from the same rows whatever their order; brute force needs the order itself.
+    monkeypatch.setattr(language_id, "train", lambda _: trained)
+    got = {r.doc_id: r for r in language_id.identify(docs, F.col("doc_id") % 3 != 1).collect()}
+    assert list(trained) == sorted(base)
+    for k, t, _ in rows:
+        s = language_id.symbols(t).tobytes()
+        if not re.search(r"[^\W\d_]", t):
+            assert got[k].lang_pred == "und" and got[k].score == 0
+            continue
+        rate = [_brute_phrases(s, x.tobytes()) * np.log2(len(x) + 1) / len(s) for x in trained.values()]
+        best, second = np.argsort(rate, kind="stable")[:2]
+        assert got[k].lang_pred == list(trained)[best] and abs(got[k].score - rate[second] / (rate[best] + rate[second])) < 1e-9
+    assert all(got[k].lang_pred == lang for k, _, lang in rows if lang)
+
+
+def test_language_tables_stay_within_their_bound(monkeypatch):
+    monkeypatch.setattr(language_id, "TABLE_BYTES", 1 << 20)
+    rng = np.random.default_rng(5)
+    texts = {f"l{k}": ["".join(chr(int(c)) for c in rng.integers(0x4E00 + 40 * k, 0x4E28 + 40 * k, 2000)) for _ in range(3)] for k in range(30)}
+    trained = language_id.train(texts)
+    assert len(trained) == 30 and sum(language_id.automaton(t)[0].nbytes for t in trained.values()) <= 1 << 20
 
 
 def test_language_id(spark, docs, empty):
@@ -314,13 +402,64 @@ def test_language_id(spark, docs, empty):
 def test_quality(spark, docs, empty):
     real, labels = spark.read.parquet(f"{SF}/documents.parquet"), spark.read.parquet(f"{SF}/labels.parquet")
     scored = quality.score_quality(real, labels, quality.learn_rows()).join(labels, "doc_id").collect()
-    assert np.mean([r.predicted == r.quality for r in scored]) > 0.85
+    held = [r for r in scored if r.held_out]
+    base = np.mean([r.quality for r in held])
+    assert np.mean([r.predicted == r.quality for r in held]) > max(base, 1 - base, 0.9) and len(held) > 15
     assert all(0 <= r.score <= 1 for r in scored)
     none = quality.score_quality(docs, labels.limit(0), quality.learn_rows()).collect()
     assert len(none) == len(DOCS) and {r.score for r in none} == {0.5}
     assert quality.score_quality(empty, labels, quality.learn_rows()).count() == 0
 
 
+def test_quality_features_against_brute_force():
+    """Each passage of a few awkward texts, counted in plain Python."""
+    texts = [b"The  the cat, 3 cats!\nof of\n", b"", b"a b a b a b " * 200, "é\x00Ü|".encode() * 400, b" "]
+    body = np.frombuffer(b"".join(texts), np.uint8)
+    edges, counts = quality.passage_edges(np.cumsum([0, *map(len, texts)]))
+    got = np.concatenate(list(quality.stretches(body, edges)))
+    parts = [t[i : i + quality.PASSAGE] for t in texts for i in range(0, max(len(t), 1), quality.PASSAGE)]
+    assert len(parts) == len(got) == counts.sum()
+    for p, row in zip(parts, got, strict=True):
+        words = p.split()
+        n = max(len(words), 1)
+        pairs = Counter((int(quality._CLASS[a]), int(quality._CLASS[b])) for a, b in zip(p, p[1:], strict=False))
+        want = [np.sqrt(pairs[a, b] / max(len(p), 1)) for a in range(quality.CLASSES) for b in range(quality.CLASSES)]
+        same = [sum(x == y for x, y in zip(words, words[g:], strict=False)) / n for g in (1, 2)]
+        want += [*same, len(set(words)) / n, sum(map(len, words)) / n / 10, np.log1p(n) / 5, np.log1p(p.count(b"\n")) / 3]
+        assert np.allclose(row, want, atol=1e-5)
+
+
+def test_quality_training_draws_from_whole_texts():
+    sizes = np.array([0, 10, quality.PASSAGE * 12, quality.PASSAGE * 100 + 7])
+    starts, ends, drawn = quality._drawn(np.append(0, np.cumsum(sizes)))
+    assert drawn.tolist() == [1, 1, 12, 12] and ends[-1] - starts[-1] <= quality.PASSAGE
+    last = (starts[-12:] - sizes[:-1].sum()) // quality.PASSAGE
+    assert last.tolist() == [k * 101 // 12 for k in range(12)]
+
+
+@pytest.mark.parametrize("word", ["word ", "x"])
+def test_long_texts_take_bounded_memory(word):
+    """Arrays of a few times the text at most, for a text of 20 MB."""
+    import tracemalloc
+
+    import pyarrow as pa
+
+    text = (word * (20_000_000 // len(word)))[:20_000_000]
+    model = quality.Model(np.zeros(quality.WIDTH, np.float32), np.ones(quality.WIDTH, np.float32))
+    steps = [
+        lambda: model.scores(pa.array([text, None])),
+        lambda: list(quality._bags(iter([pa.RecordBatch.from_arrays([pa.array([1]), pa.array([text])], ["y", "x"])]))),
+        lambda: simhash.fingerprint(simhash.shingle_hashes(text.encode(), 3)),
+    ]
+    if word != "x":  # one chunk without white space goes to the tokenizer whole
+        steps.append(lambda: sum(len(x) for x in packing.token_bytes(text.encode(), packing.default_tokenizer())))
+    for step in steps:
+        tracemalloc.start()
+        step()
+        assert tracemalloc.get_traced_memory()[1] < 150e6
+        tracemalloc.stop()
+
+
 def test_many_alike_but_not_similar_stay_apart():
     rng = np.random.default_rng(4)
     sets = [np.unique(np.concatenate([np.arange(k % 3, 84, dtype=np.uint64), rng.integers(100, 1 << 60, 12 + k % 9, dtype=np.uint64)])) for k in range(150)]
@@ -354,8 +493,7 @@ def test_rows_are_judged_one_by_one(spark, monkeypatch):
     assert kept == sorted([(None, two), (5, three), (5, "low"), (5, one)], key=repr)
 
     class Short:
-        scaled = staticmethod(lambda x: x)
-        forward = staticmethod(lambda x, counts: (np.exp(x[:, -2] * 5) > 10, None))
+        scores = staticmethod(lambda column: np.array([len(t.as_py().split()) > 10 for t in column], float))
 
     monkeypatch.setattr(quality, "train", lambda *_: (Short, 0.5))
     good = quality.keep_good(docs, docs.limit(0), quality.learn_rows()).collect()

@@ -130,7 +130,7 @@ class Piece:
     size: int = 0
 
 
-def pieces(body: np.ndarray, ends: np.ndarray, limit: int = 1 << 21, overlap: int = 0, step: int = 1) -> Iterator[Piece]:
+def pieces(body: np.ndarray, ends: np.ndarray, limit: int = 1 << 18, overlap: int = 0, step: int = 1) -> Iterator[Piece]:
     """Stretches of rows, to bound the arrays made from them.
 
     With an ``overlap`` rows longer than ``limit`` come in parts that begin at multiples of

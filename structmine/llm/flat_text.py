@@ -91,6 +91,21 @@ def distinct(keys: np.ndarray) -> np.ndarray:
     return ordered[np.append(True, ordered[1:] != ordered[:-1])] if len(ordered) else ordered
 
 
+def spread(keys: np.ndarray, values: np.ndarray) -> np.ndarray:
+    """For each key its value, from the values of the distinct keys in their order.
+
+    One sort and no search: looking random keys up in a long array misses the cache each time.
+    """
+    if not len(keys):
+        return values[:0]
+    order = np.argsort(keys)
+    ordered = keys[order]
+    group = np.cumsum(np.append(False, ordered[1:] != ordered[:-1]))
+    out = np.empty(len(keys), values.dtype)
+    out[order] = values[group]
+    return out
+
+
 def release() -> None:
     """Give memory that a task has freed back to the system; workers live on between tasks."""
     pa.default_memory_pool().release_unused()

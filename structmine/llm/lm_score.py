@@ -69,10 +69,6 @@ def _words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_pydict({"n": [n]})
 
 
-def _counts(keys: np.ndarray, distinct: np.ndarray, totals: np.ndarray) -> np.ndarray:
-    return totals[np.searchsorted(distinct, keys)] if len(keys) else np.empty(0, np.int64)
-
-
 def score_texts(docs: DataFrame, order: int = ORDER, min_count: int = MIN_COUNT, backoff: float = BACKOFF, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row for each input row: id, n_words, score (mean log10, null without words)."""
     stored = ch.chunked(docs, id_col, text_col)
@@ -88,19 +84,24 @@ def score_texts(docs: DataFrame, order: int = ORDER, min_count: int = MIN_COUNT,
             for i in range(batch.num_rows):
                 ids = batch.column("ids")[i].values
                 row = batch.slice(i, 1).to_pylist()[0]
-                known = [(ft.distinct(_keys(n)(row)), ch.totals_of(row, f"n{n}")) for n in range(1, order + 1)]
+                known = [ft.spread(_keys(n)(row), ch.totals_of(row, f"n{n}")) for n in range(1, order + 1)]
+                at = [0] * order
                 for piece in ch.pieces(*ch.contents(row)):
                     first, body, offsets = piece.first, piece.body, piece.offsets
-                    grams, place = ngrams(body, offsets, order)
-                    seen = [_counts(grams[0], *known[0])]
+                    _, place = ngrams(body, offsets, 1)
+                    there = [place >= n for n in range(order)]
+                    own = []
+                    for n, mask in enumerate(there):
+                        own.append(np.zeros(len(place), np.int64))
+                        own[n][mask] = known[n][at[n] : at[n] + np.count_nonzero(mask)]
+                        at[n] += np.count_nonzero(mask)
+                    seen = own[:1]
                     log_s = np.log10(seen[0] / max(total, 1))
                     for n in range(2, order + 1):
-                        there = place >= n - 1
-                        count = np.zeros(len(place), np.int64)
-                        count[there] = _counts(grams[n - 1][there], *known[n - 1])
+                        count = own[n - 1]
                         context = np.append(1, seen[-1][:-1])
                         direct = np.log10(np.maximum(count, 1) / np.maximum(context, 1))
-                        log_s = np.where(there, np.where(count >= min_count, direct, np.log10(backoff) + log_s), log_s)
+                        log_s = np.where(there[n - 1], np.where(count >= min_count, direct, np.log10(backoff) + log_s), log_s)
                         seen.append(count)
                     rows = len(offsets) - 1
                     text = np.cumsum(place == 0) - 1

@@ -117,10 +117,10 @@ class _Spans:
     def suffixes(self, row: dict) -> Iterator[tuple[ch.Piece, np.ndarray, np.ndarray]]:
         """Of each piece the suffixes that may tie and the hashes of their passages."""
         kept = [(p, *self.samples(p)) for p in self.pieces(row)]
-        shared = ft.distinct(_joined([keys[at < p.own] for p, at, keys in kept]))
-        shared = shared[ch.totals_of(row, "ranks") > 1] if len(shared) else shared
-        for piece, at, keys in kept:
-            at = at[_among(keys, shared)]
+        # A part's samples that are not its own are those of the next part: no key is new.
+        shared = _shared([keys for *_, keys in kept], ch.totals_of(row, "ranks"))
+        for (piece, at, _), some in zip(kept, shared, strict=True):
+            at = at[some]
             starts = self._starts(piece, at)
             yield piece, starts, ft.hashes(ft.prefix_sums(piece.body), starts, starts + self.passage)
 
@@ -140,11 +140,10 @@ class _Spans:
         """Of each piece: starts of repeated passages; those of them where a whole span fits and
         every passage inside it is repeated, and the second hashes of these spans."""
         found = list(self.suffixes(row))
-        ties = ft.distinct(_joined([keys for _, _, keys in found]))
-        ties = ties[ch.totals_of(row, "passages") > 1] if len(ties) else ties
+        ties = _shared([keys for *_, keys in found], ch.totals_of(row, "passages"))
         more = self.length - self.passage
-        for piece, starts, keys in found:
-            starts = starts[_among(keys, ties)]
+        for (piece, starts, _), some in zip(found, ties, strict=True):
+            starts = starts[some]
             end = piece.offsets[np.searchsorted(piece.offsets, starts, "right")]
             fits = starts + self.length <= end
             # Starts are sorted, so a run of more + 1 neighbours lies more places on.
@@ -164,11 +163,10 @@ class _Spans:
         of stretches of whole rows."""
         body, ends = ch.contents(row)
         found = list(self.repeated(row))
-        ties = ft.distinct(_joined([keys for *_, keys in found]))
-        ties = ties[ch.totals_of(row, "spans") > 1] if len(ties) else ties
+        ties = _shared([keys for *_, keys in found], ch.totals_of(row, "spans"))
         gone = shared = np.empty(0, bool)
-        for piece, starts, spans, keys in found:
-            spans = spans[_among(keys, ties)]
+        for (piece, starts, spans, _), some in zip(found, ties, strict=True):
+            spans = spans[some]
             marks = [_covered(len(piece.body), at, at + size) for at, size in ((spans, self.length), (starts, self.passage))]
             if not piece.size:
                 yield piece.first, piece.body, piece.offsets, *marks
@@ -186,11 +184,9 @@ def _joined(keys: list[np.ndarray]) -> np.ndarray:
     return np.concatenate(keys) if keys else np.empty(0, np.uint64)
 
 
-def _among(keys: np.ndarray, known: np.ndarray) -> np.ndarray:
-    """Which keys are in the sorted array ``known``."""
-    if not len(known) or not len(keys):
-        return np.zeros(len(keys), bool)
-    return known[np.minimum(np.searchsorted(known, keys), len(known) - 1)] == keys
+def _shared(keys: list[np.ndarray], totals: np.ndarray) -> list[np.ndarray]:
+    """Of each piece's keys which occur more than once in the corpus."""
+    return np.split(ft.spread(_joined(keys), totals > 1), np.cumsum([len(k) for k in keys])[:-1])
 
 
 def remove_repeats(

@@ -28,20 +28,38 @@ def diff(old: DataFrame, new: DataFrame) -> DataFrame:
 
 
 def record(delta: DataFrame, path: str, tick: int) -> None:
-    """Append a delta to the history, partitioned by source and tick; a tick may be written again."""
-    delta.withColumn("tick", F.lit(int(tick)).cast("long")).write.mode("append").partitionBy("source", "tick").parquet(path)
+    """Write a delta into the history, by tick and source; a tick that is written again replaces itself."""
+    delta.write.mode("overwrite").partitionBy("source").parquet(f"{path}/tick={int(tick)}")
 
 
 def net(history: DataFrame) -> DataFrame:
     """The net effect of a history (diff columns and tick): first old against last new state.
 
+    Where a tree changes several times within a tick, a column ``seq`` tells the order; without
+    one, changes of a tick are chained by their texts: the first is the one whose old state no
+    other of them made, and the last the one whose new state no other began with.
+
     Insert then delete is nothing; insert then modify is an insert; delete then insert is a
     modify, or nothing if the same came back.
     """
     keys = ["collection", "source", "tree_id"]
-    first = F.min_by(F.struct((F.col("op") != "insert").alias("there"), F.col("old_text").alias("text")), "tick")
-    last = F.max_by(F.struct((F.col("op") != "delete").alias("there"), F.col("new_text").alias("text")), "tick")
-    sums = history.groupBy(*keys).agg(first.alias("a"), last.alias("z"))
+    old = F.struct((F.col("op") != "insert").alias("there"), F.col("old_text").alias("text"))
+    new = F.struct((F.col("op") != "delete").alias("there"), F.col("new_text").alias("text"))
+    if "seq" in history.columns:
+        begins = ends = F.struct("tick", "seq")
+    else:
+        history = history.withColumn("step", F.struct(old.alias("old"), new.alias("new")))
+        steps = history.groupBy(*keys, "tick").agg(F.collect_list("step").alias("steps"))
+        # A state that is begun with more often than it is made opens the chain, the reverse closes it.
+        surplus = lambda x, side, other: F.size(F.filter("steps", lambda s: s[side] == x[side])) - F.size(F.filter("steps", lambda s: s[other] == x[side]))
+        opens = F.filter("steps", lambda x: surplus(x, "old", "new") > 0)
+        closes = F.filter("steps", lambda x: surplus(x, "new", "old") > 0)
+        # A chain that comes back to its start has no effect: any state does for both ends.
+        ends_of = F.struct(F.coalesce(F.get(opens, 0)["old"], F.array_min("steps")["old"]).alias("old"), F.coalesce(F.get(closes, 0)["new"], F.array_min("steps")["old"]).alias("new"))
+        history = steps.select(*keys, "tick", ends_of.alias("e"))
+        old, new = F.col("e.old"), F.col("e.new")
+        begins = ends = F.col("tick")
+    sums = history.groupBy(*keys).agg(F.min_by(old, begins).alias("a"), F.max_by(new, ends).alias("z"))
     op = F.when(~F.col("a.there") & F.col("z.there"), "insert").when(F.col("a.there") & ~F.col("z.there"), "delete").when(F.col("a.there") & F.col("z.there"), "modify")
     told = sums.withColumn("op", op).select(
         *keys, "op", F.when(F.col("a.there"), F.col("a.text")).alias("old_text"), F.when(F.col("z.there"), F.col("z.text")).alias("new_text")
@@ -57,12 +75,22 @@ def union(deltas: list[DataFrame]) -> DataFrame:
     return out
 
 
+def weights(snapshot: DataFrame) -> DataFrame:
+    """(collection, text, weight) of the distinct structures of a snapshot."""
+    return snapshot.withColumn("text", F.coalesce("text", F.lit(""))).groupBy("collection", "text").agg(F.count(F.lit(1)).alias("weight"))
+
+
 def signed_shapes(net_delta: DataFrame, reading: str = "tree") -> DataFrame:
     """(collection, shape_id, weight, items, seq) with signed weights: gained minus lost trees."""
+    return with_seq(signed_weights(net_delta), reading)
+
+
+def signed_weights(net_delta: DataFrame) -> DataFrame:
+    """(collection, text, weight) of structures that gain or lose trees."""
     gains = net_delta.filter("op != 'delete'").select("collection", F.col("new_text").alias("text"), F.lit(1).cast("long").alias("w"))
     losses = net_delta.filter("op != 'insert'").select("collection", F.col("old_text").alias("text"), F.lit(-1).cast("long").alias("w"))
-    sums = gains.unionByName(losses).withColumn("text", F.coalesce("text", F.lit(""))).groupBy("collection", "text").agg(F.sum("w").alias("weight")).filter("weight != 0")
-    return with_seq(sums, reading)
+    both = gains.unionByName(losses).withColumn("text", F.coalesce("text", F.lit("")))
+    return both.groupBy("collection", "text").agg(F.sum("w").alias("weight")).filter("weight != 0")
 
 
 def with_seq(rows: DataFrame, reading: str) -> DataFrame:
@@ -76,8 +104,7 @@ def with_seq(rows: DataFrame, reading: str) -> DataFrame:
 
 
 def snapshot_shapes(snapshot: DataFrame, reading: str = "tree") -> DataFrame:
-    counts = snapshot.withColumn("text", F.coalesce("text", F.lit(""))).groupBy("collection", "text").agg(F.count(F.lit(1)).alias("weight"))
-    return with_seq(counts, reading)
+    return with_seq(weights(snapshot), reading)
 
 
 def changes(net_delta: DataFrame) -> DataFrame:

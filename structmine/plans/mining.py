@@ -11,7 +11,9 @@ A reading fixes what a pattern is, how it grows by one item, and when a structur
 Two engines count a level: ``bitmap`` extends the occurrences of the level before (bit
 vectors of positions in the sequence reading, plain occurrence lists in the tree reading,
 where one item cannot occur twice), ``scan`` matches each candidate against the structures
-that have its last item. Both are equi-joins; no level needs more than one pass.
+that have its last item; the ordered reading is always scanned. Both are equi-joins, of
+which the candidates' side is sent to all tasks while it is small and salted beyond that,
+since one prefix or item may be in every structure; no level needs more than one pass.
 """
 
 from __future__ import annotations
@@ -20,10 +22,8 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
-
 from ..functions import bitmap
-from ..session import frozen
+from ..session import SALTS, frozen, join_few
 from . import contain, encode
 
 PATTERN = ["collection", "key", "k", "items"]
@@ -31,11 +31,18 @@ PATTERN = ["collection", "key", "k", "items"]
 
 @dataclass
 class MiningResult:
-    """lattice: collection, key, k, items, n, status (F or B), trees; maximal: the same columns."""
+    """lattice: collection, key, k, items, n, status (F or B), trees; maximal: the same columns.
+
+    counts: collection, item, n of all items, the collection's number of trees under a null
+    item: with them a change is folded in without reading the trees again.
+    """
 
     lattice: DataFrame
     reading: str
     min_support: str
+    counts: DataFrame | None = None
+    max_k: int | None = None
+    max_depth: int | None = None
 
     @property
     def frequent(self) -> DataFrame:
@@ -97,6 +104,28 @@ def item_counts(shapes: DataFrame) -> DataFrame:
     return shapes.select("collection", "weight", F.explode("items").alias("item")).groupBy("collection", "item").agg(F.sum("weight").alias("n"))
 
 
+def all_counts(shapes: DataFrame) -> DataFrame:
+    """(collection, item, n): item counts, and the number of trees under a null item."""
+    items = F.concat(F.array(F.lit(None).cast("string")), "items")
+    return shapes.select("collection", "weight", F.explode(items).alias("item")).groupBy("collection", "item").agg(F.sum("weight").alias("n"))
+
+
+def judged_items(counts: DataFrame, min_support) -> tuple[DataFrame, DataFrame]:
+    """((collection, item, n, frequent), (collection, trees, least)) from ``all_counts``."""
+    trees = counts.filter("item IS NULL").select("collection", F.col("n").alias("trees"))
+    needs = frozen(trees.withColumn("least", contain.min_count(F.col("trees"), min_support)))
+    own = counts.filter("item IS NOT NULL").join(needs, "collection")
+    return own.select("collection", "item", "n", (F.col("n") >= F.col("least")).alias("frequent")), needs
+
+
+def shallow(shapes: DataFrame, reading: str, max_depth: int | None) -> DataFrame:
+    """``shapes`` without items deeper than ``max_depth``."""
+    if not max_depth:
+        return shapes
+    high = lambda x: (F.size(F.split(x, "/")) if reading == "tree" else F.substring_index(x, ":", -1).cast("int")) <= max_depth
+    return shapes.withColumns({"items": F.filter("items", high), "seq": F.filter(F.transform("seq", lambda s: F.filter(s, high)), lambda s: F.size(s) > 0)})
+
+
 def first_level(items: DataFrame, reading: str) -> DataFrame:
     """Patterns of one item: any item of a sequence, roots only of a tree."""
     if reading == "tree":
@@ -106,6 +135,18 @@ def first_level(items: DataFrame, reading: str) -> DataFrame:
     return items.select("collection", F.col("item").alias("key"), F.lit(1).alias("k"), F.array("item").alias("items"), "n")
 
 
+def grow_all(frequent: DataFrame, items: DataFrame, reading: str, max_k: int | None = None) -> DataFrame:
+    """Candidates of every size from two on (PATTERN) above a closed set of frequent patterns."""
+    if reading == "sequence":
+        pairs = grow(frequent.filter("k = 1"), items, reading, 2)
+        more = grow(frequent.filter("k > 1"), items, reading, 3).withColumn("k", F.size("items"))
+        found = pairs.unionByName(more)
+    else:
+        found = grow(frequent, items, reading, 2).withColumn("k", F.size("items"))
+    found = found.select(*PATTERN)
+    return found if max_k is None else found.filter(F.col("k") <= max_k)
+
+
 def grow(level: DataFrame, items: DataFrame, reading: str, k: int) -> DataFrame:
     """Candidates of size k from the frequent patterns of size k - 1.
 
@@ -129,10 +170,9 @@ def grow(level: DataFrame, items: DataFrame, reading: str, k: int) -> DataFrame:
         depth = F.substring_index("item", ":", -1).cast("int")
         last = F.substring_index(F.element_at("items", -1), ":", -1).cast("int")
         new = (
-            level.select("collection", F.col("key").alias("prefix"), "items")
-            .join(items, "collection")
-            .filter((depth >= 2) & (depth <= last + 1))
-            .filter(F.col("frequent") | (F.size("items") == depth - 1))
+            _salted(level.select("collection", F.col("key").alias("prefix"), "items", F.explode(F.sequence(F.lit(2), last + 1)).alias("depth")))
+            .join(_for_each_salt(items.withColumn("depth", depth)), ["collection", "depth", "_salt"])
+            .filter(F.col("frequent") | (F.size("items") == F.col("depth") - 1))
             .withColumn("joint", F.lit(False))
             .withColumn("items", F.concat("items", F.array("item")))
             .withColumn("key", key_of(F.col("items")))
@@ -140,7 +180,7 @@ def grow(level: DataFrame, items: DataFrame, reading: str, k: int) -> DataFrame:
     elif k == 2:
         left = level.select("collection", F.col("key").alias("prefix"), F.col("items")[0].alias("first"))
         right = level.select("collection", F.col("items")[0].alias("item"))
-        pairs = left.join(right, "collection")
+        pairs = _salted(left).join(_for_each_salt(right), ["collection", "_salt"]).drop("_salt")
         level_of = lambda c: F.substring_index(c, ":", -1)
         together = pairs.filter((F.col("first") < F.col("item")) & F.col("first").startswith("S:") & F.col("item").startswith("S:") & (level_of("first") == level_of("item")))
         new = pairs.withColumn("joint", F.lit(False)).unionByName(together.withColumn("joint", F.lit(True)))
@@ -169,11 +209,20 @@ def grow(level: DataFrame, items: DataFrame, reading: str, k: int) -> DataFrame:
     return new.join(kept, ["collection", "key"], "left_semi")
 
 
+def _salted(left: DataFrame) -> DataFrame:
+    """A collection's patterns dealt out, to meet all its items in several tasks."""
+    return left.withColumn("_salt", F.pmod(F.xxhash64("prefix"), F.lit(SALTS)).cast("int"))
+
+
+def _for_each_salt(right: DataFrame) -> DataFrame:
+    return right.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+
+
 def matches(patterns: DataFrame, shapes: DataFrame, reading: str) -> DataFrame:
-    """(collection, key, shape_id, weight): which structures hold which patterns, by scanning."""
+    """(collection, key, shape_id, weight): which structures hold which patterns (frozen, best), by scanning."""
     wanted = patterns.select("collection", "key", "items", F.element_at("items", -1).alias("item"))
     held = shapes.select("collection", "shape_id", "weight", F.col("items").alias("have"), "seq", F.explode("items").alias("item"))
-    met = wanted.join(held, ["collection", "item"])
+    met = join_few(held, wanted, ["collection", "item"], F.col("shape_id"))
     if reading == "tree":
         fits = contain.tree(F.col("items"), F.col("have"))
     elif reading == "sequence":
@@ -210,14 +259,9 @@ def mine(
     """
     if reading not in encode.READINGS or engine not in ("bitmap", "scan"):
         raise ValueError(f"unknown reading {reading!r} or engine {engine!r}")
-    shapes = frozen(shapes)
-    needs = frozen(thresholds(shapes, min_support))
-    if max_depth:
-        shallow = lambda x: (F.size(F.split(x, "/")) if reading == "tree" else F.substring_index(x, ":", -1).cast("int")) <= max_depth
-        shapes = shapes.withColumns({"items": F.filter("items", shallow), "seq": F.filter(F.transform("seq", lambda s: F.filter(s, shallow)), lambda s: F.size(s) > 0)})
-    items = frozen(
-        item_counts(shapes).join(needs, "collection").withColumn("frequent", F.col("n") >= F.col("least")).select("collection", "item", "n", "frequent")
-    )
+    shapes = frozen(shallow(shapes, reading, max_depth))
+    counts = frozen(all_counts(shapes))
+    items, needs = judged_items(counts, min_support)
     bits = bitmap.position_bits("seq", "item") if reading == "sequence" else F.lit(None).cast("array<bigint>")
     index = shapes.select("collection", "shape_id", "weight", "seq", F.explode("items").alias("item")).withColumn("own", bits).drop("seq")
     # Only items that are frequent, or that end a border chain, take part from here on.
@@ -230,16 +274,12 @@ def mine(
         k += 1
         base = level.filter("status = 'F'")
         new = frozen(grow(base, items, reading, k))
-        if new.isEmpty():
-            break
         if engine == "scan" or reading == "ordered":
             found = counted(new.select(*PATTERN), shapes, reading)
         else:
-            ext = (
-                new.select("collection", "key", "prefix", "item", "joint")
-                .join(held.select("collection", F.col("key").alias("prefix"), "shape_id", "at"), ["collection", "prefix"])
-                .join(index, ["collection", "shape_id", "item"])
-            )
+            before = held.select("collection", F.col("key").alias("prefix"), "shape_id", "at")
+            ext = join_few(before, new.select("collection", "key", "prefix", "item", "joint"), ["collection", "prefix"], F.col("shape_id"))
+            ext = ext.join(index, ["collection", "shape_id", "item"])
             if reading == "sequence":
                 at = F.when(F.col("joint"), bitmap.extend_set("at", "own")).otherwise(bitmap.extend_sequence("at", "own"))
                 ext = ext.withColumn("at", at).filter(bitmap.any_bit("at"))
@@ -252,7 +292,7 @@ def mine(
     lattice = levels[0]
     for more in levels[1:]:
         lattice = lattice.unionByName(more)
-    return MiningResult(lattice, reading, str(min_support))
+    return MiningResult(lattice, reading, str(min_support), counts, max_k, max_depth)
 
 
 def _judged(level: DataFrame, needs: DataFrame) -> DataFrame:
@@ -267,8 +307,8 @@ def maximal(frequent: DataFrame, reading: str, mode: str = "inclusion") -> DataF
     frequent one, so one anti-join is enough.
     """
     if mode == "largest":
-        best = Window.partitionBy("collection").orderBy(F.desc("k"))
-        return frequent.withColumn("r", F.rank().over(best)).filter("r = 1").drop("r")
+        most = frequent.groupBy("collection").agg(F.max("k").alias("k"))
+        return frequent.join(F.broadcast(most), ["collection", "k"]).select(*frequent.columns)
     inner = sub_keys(frequent, reading).select("collection", F.explode("subs").alias("key")).distinct()
     return frequent.join(inner, ["collection", "key"], "left_anti")
 
@@ -287,7 +327,8 @@ def rethreshold(result: MiningResult, min_support) -> MiningResult:
         .select("collection", "key")
         .distinct()
     )
-    return MiningResult(judged.join(lost, ["collection", "key"], "left_anti"), result.reading, str(min_support))
+    kept = judged.join(lost, ["collection", "key"], "left_anti")
+    return MiningResult(kept, result.reading, str(min_support), result.counts, result.max_k, result.max_depth)
 
 
 def sweep(shapes: DataFrame, supports: list, reading: str = "tree", **options) -> DataFrame:

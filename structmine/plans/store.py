@@ -8,11 +8,14 @@ from pyspark.sql import functions as F
 from ..session import literal_rows
 from .mining import MiningResult
 
-HEAD = "version bigint, batch_id string, reading string, min_support string, max_k bigint"
+HEAD = "version bigint, batch_id string, reading string, min_support string, max_k bigint, max_depth bigint"
 
 
 class LatticeStore:
-    """``<path>/lattice`` and ``<path>/head``, both partitioned by version; all access is Spark's.
+    """``<path>/lattice``, ``<path>/counts`` and ``<path>/head``, by version; all access is Spark's.
+
+    The lattice holds frequent patterns and border, the counts all items' numbers of trees and
+    the collections' sizes: what a change is folded into without reading the trees.
 
     A version counts once its head row is written, so a commit that dies half-way leaves the
     last version in force. A batch identifier is committed at most once: repeating it is a
@@ -35,28 +38,38 @@ class LatticeStore:
         head = self.latest() if version is None else self.heads().filter(F.col("version") == version).first()
         if head is None:
             raise LookupError(f"no such version in {self.path}")
-        rows = self.spark.read.parquet(f"{self.path}/lattice/version={head.version}")
-        return MiningResult(rows, head.reading, head.min_support)
+        rows, counts = (self.spark.read.parquet(f"{self.path}/{part}/version={head.version}") for part in ("lattice", "counts"))
+        return MiningResult(rows, head.reading, head.min_support, counts, head.max_k, head.max_depth)
 
-    def commit(self, result: MiningResult, batch_id: str, max_k: int | None = None) -> int:
+    def commit(self, result: MiningResult, batch_id: str) -> int:
         """Write a new version and return its number, or the number that this batch already has.
 
-        Reading, threshold and largest size must stay those of the first version: stored
-        counts say nothing about patterns that were never counted.
+        Reading, threshold, largest size and depth must stay those of the first version:
+        stored counts say nothing about patterns that were never counted.
         """
+        own = (result.reading, result.min_support, result.max_k, result.max_depth)
         heads, last = self.heads(), self.latest()
         if heads is not None and (known := heads.filter(F.col("batch_id") == batch_id).first()):
             return known.version
-        if last and (last.reading, last.min_support, last.max_k) != (result.reading, result.min_support, max_k):
-            raise ValueError("reading, threshold and largest size must not change between versions")
+        if last and (last.reading, last.min_support, last.max_k, last.max_depth) != own:
+            raise ValueError("reading, threshold, largest size and depth must not change between versions")
         version = (last.version if last else 0) + 1
         result.lattice.write.mode("overwrite").parquet(f"{self.path}/lattice/version={version}")
-        head = {"version": version, "batch_id": batch_id, "reading": result.reading, "min_support": result.min_support, "max_k": max_k}
+        result.counts.write.mode("overwrite").parquet(f"{self.path}/counts/version={version}")
+        head = {"version": version, "batch_id": batch_id} | dict(zip(("reading", "min_support", "max_k", "max_depth"), own, strict=True))
         kinds = HEAD.replace(" bigint", ":bigint").replace(" string", ":string")
         literal_rows(self.spark, [head], kinds).coalesce(1).write.mode("append").parquet(f"{self.path}/head")
         return version
 
 
-def save_forest(forest: DataFrame, path: str, mode: str = "overwrite") -> None:
-    """The prepared forest as Parquet, partitioned by collection."""
-    forest.write.mode(mode).partitionBy("collection").parquet(path)
+def save_forest(forest: DataFrame, name: str, mode: str = "overwrite", buckets: int | None = None) -> None:
+    """The prepared forest as Parquet, partitioned by collection.
+
+    With ``buckets``, ``name`` is a table, bucketed and sorted by tree, so that joins of two such
+    tables on the tree need no shuffle; else it is a path.
+    """
+    writer = forest.write.mode(mode).partitionBy("collection")
+    if buckets:
+        writer.format("parquet").bucketBy(buckets, "tree_id").sortBy("tree_id").saveAsTable(name)
+    else:
+        writer.parquet(name)

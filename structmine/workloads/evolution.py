@@ -135,7 +135,7 @@ def gate_silent(spark, sf):
     one = rows.withColumn("paths", F.when(F.col("tree_id") == 7, F.array(F.lit("document"))).otherwise(F.col("paths")))
     change = Change(rows, one, "0.5")
     told = evolve.gate(change.old.lattice, change.delta, change.signed, "tree", change.needs()).select("fires")
-    shifted = maintain.shift_only(change.old, change.signed, change.needs().select("collection", "trees"))
+    shifted = maintain.Update(change.old, change.signed).quiet()
     again = maintain.rerun(change.shapes_after, change.old)
     wrong = maintain.difference(shifted, again).agg(F.count(F.lit(1)).alias("differing"))
     return told.join(F.broadcast(wrong))

@@ -150,3 +150,88 @@ def test_collapse_and_normalise(spark):
     assert [n.label for n in sorted_] == ["r", "a", "b"]
     rooted = model.with_root(model.from_notation(spark, {1: "{a, b}"}), "top").first().nodes
     assert rooted[0].label == "top" and rooted[1].depth == 1
+
+
+@pytest.mark.parametrize("reading", ["tree", "sequence", "ordered"])
+def test_quiet_updates_are_exact(spark, reading):
+    """Changes that flip nothing: counts shift and the border gains what only new trees hold."""
+    from structmine.session import literal_rows
+
+    kinds = "collection:string,source:string,tree_id:bigint,text:string"
+    code = {"tree": "r|r/a|r/b", "sequence": "S:r:1|S:a:2,S:b:2", "ordered": "S:r:1|L:a:2|L:b:2"}[reading]
+    odd = {"tree": "r|r/a|r/c|r/c/d", "sequence": "S:r:1|S:a:2,S:c:2|S:d:3", "ordered": "S:r:1|L:a:2|L:c:2|L:d:3"}[reading]
+    rows = lambda texts: literal_rows(spark, [{"collection": "x", "source": "s", "tree_id": i, "text": t} for i, t in texts.items()], kinds)
+    texts = {i: code for i in range(10)}
+    before = rows(texts)
+    result = mining.mine(evolve.snapshot_shapes(before, reading), "0.6", reading)
+    after = rows(texts | {0: odd, 77: odd})
+    signed = evolve.signed_shapes(evolve.diff(before, after), reading)
+    quiet = maintain.Update(result, signed).quiet()
+    assert quiet is not None
+    again = maintain.rerun(evolve.snapshot_shapes(after, reading), result)
+    assert lattice_of(quiet) == lattice_of(again) and any("c" in k for k in lattice_of(again))
+    loud = maintain.apply(quiet, evolve.signed_shapes(evolve.diff(after, rows({i: odd for i in range(9)})), reading), evolve.snapshot_shapes(rows({i: odd for i in range(9)}), reading))
+    assert lattice_of(loud) == lattice_of(maintain.rerun(evolve.snapshot_shapes(rows({i: odd for i in range(9)}), reading), result))
+
+
+def test_depth_and_size_bounds_are_kept_by_updates_and_refused_if_changed(spark, tmp_path):
+    from structmine.plans.store import LatticeStore
+
+    texts = {i: "r: {a: {b: {c}}, d}" for i in range(4)}
+    before = snapshot(spark, texts)
+    result = mining.mine(evolve.snapshot_shapes(before), "0.5", max_depth=2)
+    after = snapshot(spark, texts | {9: "r: {a: {b: {c}}, e}"})
+    signed = evolve.signed_shapes(evolve.diff(before, after))
+    updated = maintain.apply(result, signed, evolve.snapshot_shapes(after))
+    assert lattice_of(updated) == lattice_of(mining.mine(evolve.snapshot_shapes(after), "0.5", max_depth=2))
+    store = LatticeStore(spark, str(tmp_path))
+    assert store.commit(result, "a") == 1 and store.load().max_depth == 2
+    assert lattice_of(maintain.apply(store.load(), signed, evolve.snapshot_shapes(after))) == lattice_of(updated)
+    with pytest.raises(ValueError):
+        store.commit(mining.mine(evolve.snapshot_shapes(after), "0.5"), "b")
+
+
+def test_net_within_one_tick(spark):
+    """Several changes of a tree within a tick, in any order of rows."""
+    from structmine.session import literal_rows
+
+    steps = [(1, "modify", "b", "c"), (1, "insert", None, "a"), (1, "modify", "a", "b"), (2, "delete", "y", None), (2, "modify", "x", "y"), (3, "delete", "a", None), (3, "insert", None, "a")]
+    rows = [{"collection": "x", "source": "s", "tree_id": t, "op": op, "old_text": o, "new_text": n, "tick": 5, "seq": i} for i, (t, op, o, n) in enumerate(steps)]
+    history = literal_rows(spark, rows, "collection:string,source:string,tree_id:bigint,op:string,old_text:string,new_text:string,tick:bigint,seq:bigint")
+    got = {r.tree_id: (r.op, r.old_text, r.new_text) for r in evolve.net(history.drop("seq")).collect()}
+    assert got == {1: ("insert", None, "c"), 2: ("delete", "x", None)}
+
+
+def test_joins_beyond_the_size_of_what_is_sent(spark, monkeypatch):
+    from structmine import session
+
+    shapes = encode.shapes(model.from_notation(spark, forest_texts(3, 7)), "sequence")
+    small = {e: lattice_of(mining.mine(shapes, "0.4", "sequence", e)) for e in ("bitmap", "scan")}
+    monkeypatch.setattr(session, "SENT_ROWS", 0)
+    assert small == {e: lattice_of(mining.mine(shapes, "0.4", "sequence", e)) for e in ("bitmap", "scan")}
+
+
+def test_agent_replays_and_reads_touched_buckets_only(spark, tmp_path):
+    """A batch that fails before its head is written leaves nothing behind that a replay would double."""
+    from pyspark.sql import functions as F
+
+    from structmine.streaming.agent import Agent
+
+    texts = forest_texts(31, 10)
+    first, after = snapshot(spark, texts), snapshot(spark, texts | {3: "r: {a, b}", 50: "r: {a}"})
+    agent = Agent(spark, str(tmp_path), "0.4")
+    agent.start(first)
+    rows = after.filter("tree_id IN (3, 50)").withColumns({"tick": F.lit(1).cast("bigint"), "gone": F.lit(False)})
+    rows = rows.unionByName(first.filter("tree_id = 4").withColumns({"tick": F.lit(1).cast("bigint"), "gone": F.lit(True)}))
+    commit = type(agent.store).commit
+    try:
+        type(agent.store).commit = lambda *_: (_ for _ in ()).throw(OSError("lost"))
+        with pytest.raises(OSError):
+            agent.refresh(rows, "b1")
+    finally:
+        type(agent.store).commit = commit
+    assert agent.refresh(rows, "b1") == 2 == agent.refresh(rows, "b1")
+    now = after.filter("tree_id <> 4")
+    assert sorted(map(tuple, agent.trees().collect())) == sorted(map(tuple, now.collect()))
+    assert lattice_of(agent.store.load()) == lattice_of(mining.mine(evolve.snapshot_shapes(now), "0.4"))
+    assert spark.read.parquet(f"{tmp_path}/history").count() == 3

@@ -74,17 +74,34 @@ def leaf_flags(nodes: Column) -> Column:
     )
 
 
+def escaped(label: Column) -> Column:
+    """A label as it stands in paths and items (see ``notation.escape``)."""
+    out = F.replace(label, F.lit("%"), F.lit("%25"))
+    for sign in notation.SIGNS:
+        out = F.replace(out, F.lit(sign), F.lit(notation.escape(sign)))
+    return F.when(label.rlike("[%|,:/<>]"), out).otherwise(label)
+
+
+def unescaped(text: Column) -> Column:
+    out = text
+    for sign in notation.SIGNS + "%":
+        out = F.replace(out, F.lit(notation.escape(sign)), F.lit(sign))
+    return F.when(text.contains("%"), out).otherwise(text)
+
+
 def paths(nodes: Column) -> Column:
-    """The distinct label paths of a tree, sorted; a list member's step is written <label>."""
-    step = lambda n: F.when(n["kind"] == "L", F.concat(F.lit("<"), n["label"], F.lit(">"))).otherwise(F.coalesce(n["label"], F.lit("*")))
+    """The distinct label paths of a tree, sorted; a list member's step is written <label>.
+
+    Labels may hold any signs: those that paths and keys are joined with are escaped.
+    """
+    return F.coalesce(F.array_sort(F.array_distinct(node_paths(nodes))), F.array().cast("array<string>"))
+
+
+def node_paths(nodes: Column) -> Column:
+    """The label path of every node, in depth-first order."""
+    step = lambda n: F.when(n["kind"] == "L", F.concat(F.lit("<"), escaped(n["label"]), F.lit(">"))).otherwise(F.coalesce(escaped(n["label"]), F.lit("*")))
     empty = F.array().cast("array<string>")
-    walked = F.aggregate(
-        nodes,
-        F.struct(empty.alias("stack"), empty.alias("out")),
-        lambda acc, n: _walk(acc, n, step(n)),
-        lambda acc: F.array_sort(F.array_distinct(acc["out"])),
-    )
-    return F.coalesce(walked, empty)
+    return F.aggregate(nodes, F.struct(empty.alias("stack"), empty.alias("out")), lambda acc, n: _walk(acc, n, step(n)), lambda acc: acc["out"])
 
 
 def _walk(acc: Column, node: Column, step: Column) -> Column:

@@ -7,6 +7,19 @@ import re
 _TOKEN = re.compile(r"\s*([{}<>\[\],:]|[^{}<>\[\],:]+)")
 
 
+# The signs that keys of patterns are put together with.
+SIGNS = "|,:/<>"
+
+
+def escape(label: str) -> str:
+    """A label as it stands in paths and items: signs that join them are written %xx."""
+    return "".join(f"%{ord(x):02X}" if x in SIGNS + "%" else x for x in label)
+
+
+def unescape(text: str) -> str:
+    return re.sub("%([0-9A-F]{2})", lambda m: chr(int(m[1], 16)), text)
+
+
 class Node:
     """A tree node: kind S (member of a set) or L (of a list), label None if anonymous."""
 
@@ -86,7 +99,7 @@ def from_paths(paths: list[str]) -> Node:
     for path in sorted(paths):
         above, _, last = path.rpartition("/")
         kind = "L" if last.startswith("<") else "S"
-        node = Node(last.strip("<>"), kind)
+        node = Node(unescape(last.strip("<>")), kind)
         parent = made[above]
         parent.inner = kind
         parent.children.append(node)
@@ -104,7 +117,7 @@ def from_sequence(key: str) -> Node:
     stack = [(0, top)]
     base = None
     for item in re.split(r"[|,]", key):
-        kind, label, depth = item[0], item[2:].rpartition(":")[0], int(item.rpartition(":")[2])
+        kind, label, depth = item[0], unescape(item[2:].rpartition(":")[0]), int(item.rpartition(":")[2])
         base = depth if base is None else base
         depth = max(1, depth - base + 1)
         while stack[-1][0] >= depth:

@@ -13,7 +13,7 @@ READINGS = ("tree", "sequence", "ordered")
 def items(nodes: Column) -> Column:
     """Items ``kind:label:depth`` in depth-first order; anonymous nodes only add depth."""
     named = F.filter(nodes, lambda n: n["label"].isNotNull())
-    return F.transform(named, lambda n: F.concat_ws(":", n["kind"], n["label"], n["depth"]))
+    return F.transform(named, lambda n: F.concat_ws(":", n["kind"], model.escaped(n["label"]), n["depth"]))
 
 
 def sequence_text(forest: DataFrame, merge: str = "sibling") -> DataFrame:
@@ -29,10 +29,11 @@ def sequence_text(forest: DataFrame, merge: str = "sibling") -> DataFrame:
         f"""array_join(transform(named, (n, i) -> concat(
               CASE WHEN i = 0 THEN ''
                    WHEN n.kind = 'S' AND named[i - 1].kind = 'S' AND named[i - 1].depth = n.depth {same_parent} THEN ','
-                   ELSE '|' END, n.kind, ':', n.label, ':', n.depth)), '')"""
+                   ELSE '|' END, own[i])), '')"""
     )
     named = F.filter(F.coalesce("nodes", F.array().cast(f"array<{model.NODE}>")), lambda n: n["label"].isNotNull())
-    return forest.withColumn("named", named).withColumn("seq_text", text).drop("named")
+    coded = forest.withColumn("named", named).withColumn("own", items(F.col("named")))
+    return coded.withColumn("seq_text", text).drop("named", "own")
 
 
 def as_sets(text: Column) -> Column:

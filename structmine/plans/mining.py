@@ -22,6 +22,8 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
 from ..functions import bitmap
 from ..session import SALTS, frozen, join_few
 from . import contain, encode
@@ -347,6 +349,74 @@ def always(shapes: DataFrame) -> DataFrame:
     return item_counts(shapes).join(trees, "collection").filter("n = trees").select("collection", "item")
 
 
+def mine_maximal(shapes: DataFrame, min_support) -> DataFrame:
+    """(collection, key, k, n): maximal patterns of the tree reading, with look-ahead.
+
+    A node of the search is a frequent set of paths (head) and the paths that may still join it
+    (tail). If all of head and tail occur together often enough, they are one long pattern and
+    the subsets between, which a level-wise search would all count, are never made. Rarer
+    paths join first, so the common ones stay in the tails, and a node whose head and tail lie
+    within a long pattern already found is dropped. Path sets of trees are closed under
+    parents, and so are their maximal frequent sets. There is no border: the result cannot be
+    kept up to date.
+    """
+    needs = frozen(thresholds(shapes, min_support))
+    best = Window.partitionBy("collection").orderBy("n", "item")
+    ranks = item_counts(shapes).join(needs, "collection").filter("n >= least").withColumn("rank", F.row_number().over(best))
+    ranks = frozen(ranks.select("collection", "item", "rank"))
+    coded = shapes.select("collection", "shape_id", "weight", F.explode("items").alias("item")).join(ranks, ["collection", "item"])
+    sets = coded.groupBy("collection", "shape_id", "weight").agg(F.array_sort(F.collect_list("rank")).alias("rest"))
+    # Structures that differ in rare paths only are one from here on.
+    sets = sets.groupBy("collection", "rest").agg(F.sum("weight").alias("weight"))
+    held = frozen(sets.select("collection", F.lit("").alias("node"), "rest", "weight", F.xxhash64("rest").alias("shape")))
+    tails = ranks.groupBy("collection").agg(F.array_sort(F.collect_list("rank")).alias("tail"))
+    nodes = frozen(tails.select("collection", F.lit("").alias("node"), F.array().cast("array<int>").alias("head"), "tail"))
+    long = None
+    while True:
+        tried = held.join(nodes.select("collection", "node", F.size("tail").alias("all")), ["collection", "node"])
+        whole = tried.groupBy("collection", "node").agg(F.sum(F.when(F.size("rest") == F.col("all"), F.col("weight")).otherwise(0)).alias("n"))
+        whole = frozen(nodes.join(whole, ["collection", "node"]).join(needs, "collection").withColumn("found", F.col("n") >= F.col("least")))
+        met = whole.filter("found").select("collection", F.array_sort(F.concat("head", "tail")).alias("set"), "n")
+        open_ = whole.filter("NOT found").select("collection", "node", "head", "least")
+        counts = held.select("collection", "node", "weight", F.explode("rest").alias("rank")).groupBy("collection", "node", "rank").agg(F.sum("weight").alias("n"))
+        kept = counts.join(open_.select("collection", "node", "least"), ["collection", "node"]).filter("n >= least")
+        orders = kept.groupBy("collection", "node").agg(F.array_sort(F.collect_list(F.struct("n", "rank"))).alias("t"))
+        children = (
+            open_.join(orders, ["collection", "node"])
+            .select("collection", F.col("node").alias("above"), "head", "t", F.posexplode("t").alias("i", "x"))
+            .select(
+                "collection",
+                "above",
+                F.concat("above", F.lit(","), F.col("x.rank").cast("string")).alias("node"),
+                F.concat("head", F.array("x.rank")).alias("head"),
+                F.transform(F.slice("t", F.col("i") + 2, F.size("t")), lambda y: y["rank"]).alias("tail"),
+                F.col("x.rank").alias("rank"),
+                F.col("x.n").alias("n"),
+            )
+        )
+        children = frozen(children)
+        # A child without a tail is done: its head is a candidate.
+        met = met.unionByName(children.filter("size(tail) = 0").select("collection", F.array_sort("head").alias("set"), "n"))
+        long = frozen(met if long is None else long.unionByName(met))
+        children = children.filter("size(tail) > 0")
+        inside = children.join(long.select("collection", "set", F.explode("set").alias("rank")), ["collection", "rank"])
+        inside = inside.filter(F.size(F.array_except(F.concat("head", "tail"), "set")) == 0).select("collection", "node").distinct()
+        children = frozen(children.join(inside, ["collection", "node"], "left_anti"))
+        if children.isEmpty():
+            break
+        nodes = children.select("collection", "node", "head", "tail")
+        down = join_few(held.withColumnRenamed("node", "above"), children.select("collection", "above", "node", "tail", "rank"), ["collection", "above"], F.col("shape"))
+        down = down.filter(F.array_contains("rest", F.col("rank")))
+        held = frozen(down.select("collection", "node", F.array_intersect("rest", "tail").alias("rest"), "weight", "shape"))
+    one = long.dropDuplicates(["collection", "set"])
+    other = one.select("collection", F.col("set").alias("more"), F.explode("set").alias("first"))
+    inner = one.withColumn("first", F.col("set")[0]).join(other, ["collection", "first"])
+    inner = inner.filter((F.size("more") > F.size("set")) & (F.size(F.array_except("set", "more")) == 0)).select("collection", "set").distinct()
+    named = one.join(inner, ["collection", "set"], "left_anti").withColumn("rank", F.explode("set")).join(ranks, ["collection", "rank"])
+    rows = named.groupBy("collection", "set", "n").agg(F.array_sort(F.collect_list("item")).alias("items"))
+    return rows.select("collection", key_of(F.col("items")).alias("key"), F.size("items").alias("k"), "n")
+
+
 def mine_maximal_factored(shapes: DataFrame, min_support, **options) -> DataFrame:
     """Maximal patterns of the tree reading with the items that all trees share set aside.
 

@@ -56,14 +56,17 @@ def user_days(df: DataFrame, user: str = "user_id", ts: str = "ts", kind: str =
     days = df.groupBy(user, F.to_date(ts).alias("day")).agg(F.array_sort(F.collect_list(F.struct(ts, ident, kind))).alias("t"))
     users = days.groupBy(F.col(user).cast("bigint").alias("tree_id")).agg(F.array_sort(F.collect_list(F.struct("day", F.transform("t", lambda x: x[kind]).alias("kinds")))).alias("days"))
     top = F.struct(F.lit(0), F.lit(None).cast("int"), F.lit(1), F.lit(0), F.lit("S"), F.lit("user"), F.lit(False)).cast(NODE)
-    # Identifiers leave room: day d has the number 1,000,000 (d + 1), its events follow.
-    base = lambda d: (d + 1) * 1_000_000
-    day = lambda x, d: F.concat(
-        F.array(F.struct(base(d), F.lit(0), F.lit(2), d, F.lit("L"), F.lit("day"), F.lit(False)).cast(NODE)),
-        F.transform(x["kinds"], lambda k, i: F.struct(base(d) + i + 1, base(d), F.lit(3), i, F.lit("L"), k, F.lit(True)).cast(NODE)),
+    # A day's number is the number of nodes before it: the root, earlier days and their events.
+    day = lambda x: F.concat(
+        F.array(F.struct(x["base"], F.lit(0), F.lit(2), x["place"], F.lit("L"), F.lit("day"), F.lit(False)).cast(NODE)),
+        F.transform(x["kinds"], lambda k, i: F.struct(x["base"] + i + 1, x["base"], F.lit(3), i, F.lit("L"), k, F.lit(True)).cast(NODE)),
+    )
+    sizes = F.expr("transform(days, x -> size(x.kinds) + 1)")
+    numbered = users.withColumn("sizes", sizes).withColumn(
+        "days", F.expr("transform(days, (x, i) -> struct(aggregate(slice(sizes, 1, i), 1, (a, b) -> a + b) AS base, i AS place, x.kinds AS kinds))")
     )
     nodes = F.concat(F.array(top), F.flatten(F.transform("days", day)))
-    return users.select(F.lit("user_days").alias("collection"), F.lit("events").alias("source"), "tree_id", nodes.alias("nodes"))
+    return numbered.select(F.lit("user_days").alias("collection"), F.lit("events").alias("source"), "tree_id", nodes.alias("nodes"))
 
 
 def text_paths(df: DataFrame, labels: DataFrame | None = None, key: str = "doc_id") -> DataFrame:

@@ -56,7 +56,7 @@ def html_paths(df: DataFrame, key: str = "page_id", html: str = "html", policy:
         opened = F.concat(base, F.lit("/"), name)
         return F.struct(
             F.when(is_end, closed).when(F.array_contains(leaf, name), base).otherwise(opened).alias("stack"),
-            F.when(is_end, out).otherwise(F.concat(out, F.array(F.substring(opened, 2, 100000)))).alias("out"),
+            F.when(is_end, out).otherwise(F.concat(out, F.array(opened.substr(F.lit(2), F.length(opened))))).alias("out"),
         )
 
     start = F.struct(F.lit("").alias("stack"), F.array().cast("array<string>").alias("out"))
@@ -146,6 +146,26 @@ def drop_media(forest: DataFrame, tags: list[str] | None = None) -> DataFrame:
     return drop_labels(forest, tags or MEDIA)
 
 
+def drop_paths(forest: DataFrame, paths: list[str]) -> DataFrame:
+    """Without the substructures at these label paths (as ``model.paths`` writes them)."""
+    return _by_path(forest, lambda p: ~F.exists(F.lit(paths), lambda x: (p == x) | p.startswith(F.concat(x, F.lit("/")))))
+
+
+def keep_paths(forest: DataFrame, paths: list[str]) -> DataFrame:
+    """Only the substructures at these label paths, and what leads there."""
+    near = lambda p: F.exists(F.lit(paths), lambda x: (p == x) | p.startswith(F.concat(x, F.lit("/"))) | F.concat(x, F.lit("/")).startswith(F.concat(p, F.lit("/"))))
+    return _by_path(forest, near)
+
+
+def _by_path(forest: DataFrame, wanted) -> DataFrame:
+    """Nodes whose path is wanted; a condition that holds for a path must hold for what leads there."""
+    from ..model import leaf_flags, node_paths
+
+    some = F.coalesce("nodes", F.array().cast(f"array<{NODE}>"))
+    kept = F.transform(F.filter(F.arrays_zip(some.alias("n"), node_paths(some).alias("p")), lambda x: wanted(x["p"])), lambda x: x["n"])
+    return forest.withColumn("nodes", kept).withColumn("nodes", leaf_flags(F.col("nodes")))
+
+
 def drop_labels(forest: DataFrame, labels: list[str], max_depth: int | None = None) -> DataFrame:
     """Without nodes of these labels, nodes below them, and nodes deeper than ``max_depth``.
 

@@ -90,11 +90,27 @@ def pages_dropped(spark, sf):
     return pages_paths(spark, sf).select(F.explode(kept).alias("path")).groupBy("path").agg(F.count(F.lit(1)).alias("n"))
 
 
-def pages_maximal(spark, sf):
-    """Maximal path sets of pages at 40 %, all depths; what all pages share is set aside while growing."""
-    rows = pages_paths(spark, sf).withColumn("paths", F.array_sort(F.array_distinct("steps")))
-    common = rows.withColumn("paths", F.filter("paths", lambda p: F.size(F.split(p, "/")) <= 8))
-    return c.rows_of(mining.mine_maximal_factored(encode.path_shapes(common), "0.4"))
+def page_shapes(spark, sf, policy="stack"):
+    return encode.path_shapes(pages_paths(spark, sf, policy).withColumn("paths", F.array_distinct("steps")))
+
+
+def _pages_maximal(support):
+    """Maximal path sets of pages, all depths, by the search with look-ahead."""
+    return lambda spark, sf: c.rows_of(mining.mine_maximal(page_shapes(spark, sf), support))
+
+
+def pages_sweep(spark, sf):
+    """Numbers of maximal path sets of pages at falling thresholds."""
+    own, out = frozen(page_shapes(spark, sf)), None
+    for s in ("1", "0.85", "0.6", "0.25"):
+        part = mining.mine_maximal(own, s).agg(F.count(F.lit(1)).alias("maximal")).select(F.lit(s).alias("support"), "maximal")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def pages_maximal_depth4(spark, sf):
+    """Level-wise mining of pages at 40 % down to depth four: lattice sizes by level."""
+    return c.tidy(mining.mine(page_shapes(spark, sf), "0.4", max_depth=4).stats.select("k", "frequent"))
 
 
 def conversations(spark, sf):
@@ -134,23 +150,22 @@ def _gapped(forest, root, patterns):
 
 def conv_maximal(spark, sf):
     """Maximal gapped role sequences at 50 %, repeats kept."""
-    found = mining.mine(encode.shapes(conversations(spark, sf), "sequence"), "0.5", "sequence", max_k=7)
-    return c.rows_of(found.maximal())
+    return _lists_maximal(conversations, "0.5", "sequence")(spark, sf)
+
+
+def _lists_maximal(forest, support, reading):
+    """Maximal patterns of ordered lists, repeats kept, mined to the last level."""
+    return lambda spark, sf: c.rows_of(mining.mine(encode.shapes(forest(spark, sf), reading), support, reading).maximal())
 
 
 def conv_levels(spark, sf):
     """Both engines on the role sequences: levels must agree."""
     own = encode.shapes(conversations(spark, sf), "sequence")
-    a, b = (mining.mine(own, "0.5", "sequence", engine, max_k=5).stats for engine in ("bitmap", "scan"))
+    a, b = (mining.mine(own, "0.5", "sequence", engine).stats for engine in ("bitmap", "scan"))
     joined = a.join(b.withColumnsRenamed({"frequent": "frequent2", "border": "border2", "counted": "counted2"}), ["collection", "k"], "full_outer")
     return joined.agg(F.count_if(~(F.col("frequent").eqNullSafe(F.col("frequent2")) & F.col("border").eqNullSafe(F.col("border2")))).alias("differing"))
 
 
-def sessions_maximal(spark, sf):
-    found = mining.mine(encode.shapes(sessions(spark, sf), "sequence"), "0.2", "sequence", max_k=4)
-    return c.rows_of(found.maximal())
-
-
 def user_days_ordered(spark, sf):
     """Two-level lists in the ordered reading: all patterns of up to four nodes that 5 % of users have.
 
@@ -237,7 +252,13 @@ QUERIES = {
     "pages_path_support": pages_path_support,
     "pages_implied_support": pages_implied_support,
     "pages_dropped": pages_dropped,
-    "pages_maximal": pages_maximal,
+    "pages_maximal": _pages_maximal("0.4"),
+    "pages_maximal_100": _pages_maximal("1"),
+    "pages_maximal_90": _pages_maximal("0.9"),
+    "pages_maximal_10": _pages_maximal("0.1"),
+    "pages_maximal_depth4": pages_maximal_depth4,
+    "pages_sweep": pages_sweep,
+    "item_support_pages": lambda spark, sf: mining.item_counts(page_shapes(spark, sf)).select("collection", "item", "n"),
     "url_maximal": _maximal(c.url_rows, "0.1"),
     "url_maximal_50": _maximal(c.url_rows, "0.5"),
     "item_support_customer": _items(c.captains),
@@ -248,12 +269,16 @@ QUERIES = {
     "item_support_events": _label_support(sessions),
     "conv_gapped_support": _gapped(conversations, "conversation", ROLE_PATTERNS),
     "conv_maximal": conv_maximal,
+    "conv_maximal_20": _lists_maximal(conversations, "0.2", "sequence"),
+    "conv_ordered_50": _lists_maximal(conversations, "0.5", "ordered"),
+    "conv_ordered_20": _lists_maximal(conversations, "0.2", "ordered"),
     "conv_levels": conv_levels,
     "docs_by_source_support": docs_by_source_support,
     "docs_maximal_labels": _maximal(c.document_paths, "0.05"),
     "docs_maximal_50": _maximal(c.document_paths, "0.5"),
     "sessions_gapped_support": _gapped(sessions, "session", EVENT_PATTERNS),
-    "sessions_maximal": sessions_maximal,
+    "sessions_maximal": _lists_maximal(sessions, "0.2", "sequence"),
+    "sessions_maximal_5": _lists_maximal(sessions, "0.05", "sequence"),
     "sessions_return_reload": sessions_return_reload,
     "user_days_ordered": user_days_ordered,
     "bitmap_item_support": bitmap_item_support,
@@ -283,6 +308,7 @@ _PATHS = rf"""tok AS (
   SELECT DISTINCT page_id, unnest(list_filter(string_split(split_part(acc, chr(1), 2), chr(2)), lambda p: p <> ''))[2:] AS path FROM walked
 )"""
 _CONV = "conv AS (SELECT conv_id, string_agg(CASE role WHEN 'user' THEN 'u' WHEN 'assistant' THEN 'a' ELSE 's' END, '' ORDER BY turn, role) AS s FROM conversations GROUP BY 1)"
+_CODES = {"click": "c", "error": "e", "purchase": "p", "signup": "s", "view": "v"}
 _SESS = """g AS (SELECT *, CASE WHEN ts - lag(ts) OVER u > INTERVAL 8 HOUR OR lag(ts) OVER u IS NULL THEN 1 ELSE 0 END AS fresh FROM events WINDOW u AS (PARTITION BY user_id ORDER BY ts, event_id)),
 e AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM g),
 sess AS (SELECT user_id, session, '|' || string_agg(event_type, '|' ORDER BY ts, event_id) || '|' AS s FROM e GROUP BY 1, 2)"""
@@ -296,6 +322,33 @@ def _gap_sql(with_, table_, col, patterns, code):
     return f"WITH {with_} " + " UNION ALL ".join(parts)
 
 
+def closed_sets_sql(pct):
+    """m: maximal frequent path sets of pages as masks with counts. They are among the sets that
+    are intersections of pages' sets, which a recursion lists."""
+    return f"""{_PATHS}, often AS (SELECT path, row_number() OVER (ORDER BY path) - 1 AS i FROM paths GROUP BY path HAVING count(*) * 100 >= {pct} * (SELECT count(*) FROM pages)),
+w AS (SELECT mask, count(*) AS weight FROM (SELECT page_id, sum(1::HUGEINT << i::INT)::HUGEINT AS mask FROM paths JOIN often USING (path) GROUP BY page_id) GROUP BY mask),
+closed(mask) AS (SELECT mask FROM w UNION SELECT closed.mask & w.mask FROM closed, w WHERE closed.mask & w.mask <> 0),
+f AS (SELECT closed.mask AS c, sum(weight)::BIGINT AS n FROM closed JOIN w ON w.mask & closed.mask = closed.mask GROUP BY 1 HAVING sum(weight) * 100 >= {pct} * (SELECT count(*) FROM pages)),
+m AS (SELECT c, n FROM f WHERE NOT EXISTS (SELECT 1 FROM f g WHERE g.c <> f.c AND g.c & f.c = f.c))"""
+
+
+def pages_maximal_sql(pct):
+    return f"""WITH RECURSIVE {closed_sets_sql(pct)} SELECT 'pages' AS collection, string_agg(path, '|' ORDER BY path) AS key, count(*) AS k, any_value(n) AS n
+      FROM m JOIN often ON (c >> i::INT) & 1 = 1 GROUP BY c"""
+
+
+def gapped_maximal_sql(with_, rel, col, codes, collection, root, pct):
+    """Maximal label sequences with gaps below a root that every tree has, by growing texts of codes."""
+    label = " ".join(f"WHEN '{x}' THEN 'L:{name}:2'" for name, x in codes.items())
+    return f"""WITH RECURSIVE {with_}, a(x) AS (VALUES {", ".join(f"('{x}')" for x in codes.values())}), w AS (SELECT {col} AS s, count(*) AS weight FROM {rel} GROUP BY 1),
+grown(p, n) AS (SELECT '', (SELECT sum(weight) FROM w)::BIGINT UNION ALL
+  SELECT p2, total FROM (SELECT g.p || a.x AS p2, sum(w.weight)::BIGINT AS total FROM grown g, a, w
+    WHERE regexp_matches(w.s, array_to_string(string_split(g.p || a.x, ''), '.*')) GROUP BY 1) WHERE total * 100 >= {pct} * (SELECT sum(weight) FROM w)),
+top AS (SELECT p, n FROM grown o WHERE NOT EXISTS (SELECT 1 FROM grown b WHERE length(b.p) = length(o.p) + 1 AND regexp_matches(b.p, array_to_string(string_split(o.p, ''), '.*'))))
+SELECT '{collection}' AS collection, 'S:{root}:1' || coalesce((SELECT string_agg('|' || CASE x {label} END, '' ORDER BY i) FROM (SELECT unnest(string_split(p, '')) AS x, generate_subscripts(string_split(p, ''), 1) AS i) WHERE x <> ''), '') AS key,
+       length(p) + 1 AS k, n FROM top"""
+
+
 def _sweep_sql(collection, masks, spec):
     return [
         f"SELECT '{s}' AS support, '{collection}' AS collection, count(*)::BIGINT AS m FROM ({c.maximal_sql(collection, masks, spec, pct)})" for s, pct in (("1", "100"), ("0.85", "85"), ("0.6", "60"), ("0.25", "25"))
@@ -305,7 +358,22 @@ def _sweep_sql(collection, masks, spec):
 _FIVE_MASKS = {n: (spec, c.mask_sql(frm, spec)) for n, (spec, frm, _) in FIVE.items()}
 _ROLE = {"user": "u", "assistant": "a", "system": "s"}
 
+_SESS_CODED = f"{_SESS}, coded AS (SELECT string_agg(CASE event_type " + " ".join(f"WHEN '{k}' THEN '{v}'" for k, v in _CODES.items()) + " END, '' ORDER BY ts, event_id) AS s FROM e GROUP BY user_id, session)"
+_CONV_MAX = {pct: gapped_maximal_sql(_CONV, "conv", "s", _ROLE, "conversations", "conversation", pct) for pct in (50, 20)}
+
 ORACLES = {
+    "pages_maximal": pages_maximal_sql(40),
+    "pages_maximal_100": pages_maximal_sql(100),
+    "pages_maximal_90": pages_maximal_sql(90),
+    "pages_maximal_10": pages_maximal_sql(10),
+    "pages_sweep": " UNION ALL ".join(f"SELECT '{s}' AS support, (WITH RECURSIVE {closed_sets_sql(pct)} SELECT count(*) FROM m) AS maximal" for s, pct in (("1", 100), ("0.85", 85), ("0.6", 60), ("0.25", 25))),
+    "item_support_pages": f"WITH {_PATHS} SELECT 'pages' AS collection, path AS item, count(*) AS n FROM paths GROUP BY path",
+    "conv_maximal": _CONV_MAX[50],
+    "conv_maximal_20": _CONV_MAX[20],
+    "conv_ordered_50": _CONV_MAX[50],
+    "conv_ordered_20": _CONV_MAX[20],
+    "sessions_maximal": gapped_maximal_sql(_SESS_CODED, "coded", "s", _CODES, "sessions", "session", 20),
+    "sessions_maximal_5": gapped_maximal_sql(_SESS_CODED, "coded", "s", _CODES, "sessions", "session", 5),
     "captains_100": c.maximal_sql("captains", MASKS["captains"], CAPTAIN, "100"),
     "captains_60": c.maximal_sql("captains", MASKS["captains"], CAPTAIN, "60"),
     "captains_25": c.maximal_sql("captains", c.mask_sql("SELECT * FROM customer", CAPTAIN_25), CAPTAIN_25, "25"),
@@ -340,7 +408,7 @@ ORACLES = {
     + ") WHERE n > 0",
     "docs_maximal_labels": c.maximal_sql("documents", MASKS["documents"], DOCUMENT, "5"),
     "docs_maximal_50": c.maximal_sql("documents", MASKS["documents"], DOCUMENT, "50"),
-    "sessions_gapped_support": _gap_sql(_SESS, "sess", "s", EVENT_PATTERNS, lambda x: f"[|]{x}(?:[|]|$)" if False else f"[|]{x}"),
+    "sessions_gapped_support": _gap_sql(_SESS, "sess", "s", EVENT_PATTERNS, lambda x: f"[|]{x}"),
     "sessions_return_reload": f"""WITH {_SESS}, m AS (SELECT event_type, lag(event_type) OVER w AS one, lag(event_type, 2) OVER w AS two FROM e WINDOW w AS (PARTITION BY user_id, session ORDER BY ts, event_id))
       SELECT CASE WHEN one = event_type THEN 'reload' WHEN two = event_type THEN 'return' ELSE event_type END AS label, count(*) AS n FROM m GROUP BY 1""",
     "bitmap_item_support": f"SELECT item, n FROM ({c.items_sql('orders', MASKS['orders'], ORDER)})",

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.maintain import Update
 from ..plans.mining import MiningResult, item_counts
 
 
@@ -41,6 +42,18 @@ def storage(shapes: DataFrame) -> DataFrame:
     return shapes.groupBy("collection").agg(F.sum(text).cast("long").alias("text_bytes"), F.sum(bits).cast("long").alias("bit_bytes"))
 
 
+def maintenance(result: MiningResult, signed: DataFrame, shapes_after: DataFrame) -> DataFrame:
+    """One row on the work of folding in a change: signed_shapes (structures that gain or lose
+    trees), all_shapes, stored (patterns), moved (stored patterns with a new count), flips
+    (patterns that change sides), scanned (structures that a repair must read besides the
+    changed ones) and rerun (structures that mining anew reads, once for each level)."""
+    update = Update(result, signed)
+    stored = update.shifted.agg(F.count(F.lit(1)).alias("stored"), F.count_if("moved").alias("moved"), F.count_if(F.col("status") != F.col("was")).alias("flips"), F.max("k").alias("levels"))
+    sizes = [df.agg(F.count(F.lit(1)).alias(name)) for df, name in ((signed, "signed_shapes"), (shapes_after, "all_shapes"))]
+    row = stored.join(F.broadcast(sizes[0])).join(F.broadcast(sizes[1]))
+    return row.select("signed_shapes", "all_shapes", "stored", "moved", "flips", F.when(F.col("flips") > 0, F.col("all_shapes")).otherwise(0).alias("scanned"), (F.col("all_shapes") * F.col("levels")).alias("rerun"))
+
+
 def gate_quality(ticks: DataFrame) -> DataFrame:
     """ticks: (fired, changed) booleans for each tick -> one row: fired, changed, hits, missed."""
     return ticks.agg(

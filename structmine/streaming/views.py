@@ -5,8 +5,9 @@ In batch mode the watermark has no effect, so a stream read to its end gives the
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 LATENESS = "1 hour"
 
@@ -36,6 +37,26 @@ def first_seen(events: DataFrame, keys: list[str]) -> DataFrame:
     return timed.dropDuplicatesWithinWatermark(keys) if events.isStreaming else timed.dropDuplicates(keys)
 
 
+def aside_late(spark: SparkSession, folders: list[str], schema: StructType, out: str) -> DataFrame:
+    """Folders that arrive one after the other: in each micro-batch, rows older than the watermark
+    that all earlier batches have set go to a table of their own, under ``out``, for the next
+    refresh; the others go to ``out``/rows. Returns the late rows."""
+    known: dict[str, str | None] = {"newest": None}
+
+    def fold(batch: DataFrame, number: int, at: int) -> None:
+        on_time, late = split_late(batch, known["newest"]) if known["newest"] else (batch, batch.limit(0))
+        late.write.mode("overwrite").parquet(f"{out}/late/folder={at}/batch={number}")
+        on_time.write.mode("overwrite").parquet(f"{out}/rows/folder={at}/batch={number}")
+        seen = batch.agg(F.max("ts").cast("string")).first()[0]
+        known["newest"] = max(x for x in (known["newest"], seen) if x) if seen or known["newest"] else None
+
+    for k, folder in enumerate(folders):
+        stream = spark.readStream.schema(schema).parquet(folder)
+        writer = stream.writeStream.option("checkpointLocation", f"{out}/progress/{k}").foreachBatch(lambda df, i, k=k: fold(df, i, k))
+        writer.trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(schema).parquet(f"{out}/late")
+
+
 def split_late(events: DataFrame, newest: str) -> tuple[DataFrame, DataFrame]:
     """(in time, late): rows older than the watermark under the newest time seen go aside,
     to be folded in by the next refresh."""

@@ -8,13 +8,14 @@ import uuid
 from pyspark.sql import functions as F
 
 from ..operators import measures
-from ..plans import evolve, maintain, mining
+from ..plans import encode, evolve, maintain, mining
 from ..plans.store import LatticeStore
-from ..session import frozen, literal_rows
+from ..session import frozen, literal_rows, table
+from ..sources import lists
 from ..streaming.agent import Agent
 from . import common as c
 from .common import CAPTAIN, CAPTAIN_AFTER, DOCUMENT
-from .mining_tables import MASKS
+from .mining_tables import MASKS, ORACLES as _TABLES, URL
 
 
 def scratch(spark, name):
@@ -179,6 +180,105 @@ def agent_stream(spark, sf):
     return c.rows_of(agent.store.load().maximal())
 
 
+def urls(spark, sf):
+    """Pages by host: ids that end in 0 go, those in 8 and 9 come, those in 1 toggle their fragment."""
+    rows, path = c.url_rows(spark, sf), F.lit("url/fragment")
+    toggled = F.when(F.array_contains("paths", path), F.array_remove("paths", "url/fragment")).otherwise(F.array_sort(F.array_append("paths", path)))
+    after = rows.filter("tree_id % 10 <> 0").withColumn("paths", F.when(F.col("tree_id") % 10 == 1, toggled).otherwise(F.col("paths")))
+    return Change(_base(rows), after, "0.1")
+
+
+def urls_maintained(spark, sf):
+    return c.rows_of(urls(spark, sf).maintained().maximal())
+
+
+def urls_delta(spark, sf):
+    return urls(spark, sf).delta.groupBy("source", "op").agg(F.count(F.lit(1)).alias("n"))
+
+
+def baseline_no_gate(spark, sf):
+    """Levels judged anew whether or not anything can flip."""
+    change = documents(spark, sf, _base, _modified)
+    return c.rows_of(maintain.always_levels(change.old, change.signed, change.shapes_after).maximal())
+
+
+def baseline_no_border(spark, sf):
+    """Without a stored border the updated forest has to be mined from zero."""
+    change = documents(spark, sf, _base, _modified)
+    return c.rows_of(mining.mine(change.shapes_after, change.support).maximal())
+
+
+def one_document(spark, sf):
+    rows = c.document_paths(spark, sf)
+    return Change(rows, rows.withColumn("paths", F.when(F.col("tree_id") == 7, F.array(F.lit("document"))).otherwise(F.col("paths"))), "0.5")
+
+
+def maintenance_work(spark, sf):
+    """What a change far from the threshold and one across it cost, against mining anew."""
+    out = None
+    for name, change in (("captains", captains(spark, sf)), ("one document", one_document(spark, sf))):
+        told = measures.maintenance(change.old, change.signed, change.shapes_after).select(F.lit(name).alias("change"), "signed_shapes", "all_shapes", "flips", "scanned")
+        out = told if out is None else out.unionByName(told)
+    return out
+
+
+def gate_quality(spark, sf):
+    """Four changes of captains, of which three move a structure across 60 %: the gate against the truth."""
+    at = F.col("tree_id")
+    lose = lambda rows, who, path: rows.withColumn("paths", F.when(at == who, F.array_remove("paths", path)).otherwise(F.col("paths")))
+    gain = lambda rows, who, path: rows.withColumn("paths", F.when(at == who, F.array_sort(F.array_union("paths", F.array(F.lit(path))))).otherwise(F.col("paths")))
+    rows = c.captains(spark, sf)
+    ticks = [c.captains(spark, sf, CAPTAIN_AFTER), lose(rows, 2, "captain/certificate"), gain(rows, 3, "captain/country"), lose(rows, 2, "captain/country")]
+    base, out = captains(spark, sf).old, None
+    for k, after in enumerate(ticks):
+        change = Change(rows, after, "0.6")
+        fired = evolve.gate(base.lattice, change.delta, change.signed, "tree", change.needs()).select("fires").first()[0]
+        changed = not measures.maximal_diff(base, maintain.rerun(change.shapes_after, base)).isEmpty()
+        row = literal_rows(spark, [{"tick": k, "fired": fired, "changed": changed}], "tick:bigint,fired:boolean,changed:boolean")
+        out = row if out is None else out.unionByName(row)
+    return measures.gate_quality(out)
+
+
+def new_labels(spark, sf):
+    """A field that no tree had comes with some: it enters the border, and one that goes leaves it."""
+    rows = c.captains(spark, sf)
+    some = F.col("tree_id") % 10 == 0
+    after = rows.withColumn("paths", F.when(some, F.array_append(F.array_remove("paths", "captain/country"), F.lit("captain/ship"))).otherwise(F.array_remove("paths", "captain/country")))
+    lattice = Change(rows, after, "0.6").maintained().lattice
+    return lattice.filter("key LIKE '%ship%' OR key LIKE '%country%'").select("key", "n", "status")
+
+
+def delta_union(spark, sf):
+    """The deltas of two sources, compared each by itself, as one relation."""
+    rows = c.document_paths(spark, sf)
+    parts = []
+    for name in ("src1", "src2"):
+        own = rows.filter(F.col("source") == name)
+        parts.append(evolve.diff(c.snapshot(_base(own)), c.snapshot(_modified(own))))
+    return evolve.union(parts).groupBy("source", "op").agg(F.count(F.lit(1)).alias("n"))
+
+
+def sessions_agent(spark, sf):
+    """The agent over a file stream of event sessions, a tick a day for the last three days.
+
+    A day's file holds the sessions that the day begins or goes on with; the result is that
+    of mining the sessions of all days.
+    """
+    events = table(spark, sf, "events").withColumn("day", F.to_date("ts"))
+    days = [r.day for r in events.select("day").distinct().orderBy(F.desc("day")).limit(4).collect()][::-1]
+    upto = lambda d: encode.sequence_text(lists.sessions(events.filter(F.col("day") <= F.lit(d)))).select("collection", "source", "tree_id", F.col("seq_text").alias("text"))
+    agent, inbox = Agent(spark, scratch(spark, "agent"), "0.2", "sequence"), scratch(spark, "inbox")
+    before = frozen(upto(days[0]))
+    agent.start(before)
+    for k, day in enumerate(days[1:], 1):
+        now = frozen(upto(day))
+        new = now.exceptAll(before).withColumns({"tick": F.lit(k).cast("bigint"), "gone": F.lit(False)})
+        new.select("collection", "source", "tree_id", "tick", "text", "gone").coalesce(1).write.mode("append").parquet(inbox)
+        before = now
+    agent.watch(inbox).awaitTermination()
+    return c.rows_of(agent.store.load().maximal())
+
+
 def asof_snapshot(spark, sf):
     """Documents as of tick 1 of a history of three."""
     rows = c.snapshot(c.document_paths(spark, sf))
@@ -214,12 +314,31 @@ QUERIES = {
     "stream_delta": agent_stream,
     "asof_snapshot": asof_snapshot,
     "dedup_snapshots": dedup_snapshots,
+    "urls_maintained": urls_maintained,
+    "urls_delta": urls_delta,
+    "baseline_no_gate": baseline_no_gate,
+    "baseline_no_border": baseline_no_border,
+    "maintenance_work": maintenance_work,
+    "gate_quality": gate_quality,
+    "new_labels": new_labels,
+    "delta_union": delta_union,
+    "sessions_agent": sessions_agent,
 }
 
 _AFTER = c.mask_sql("SELECT * FROM customer", CAPTAIN_AFTER)
 _TABLE = 1 << sorted(DOCUMENT).index("document/table")
 _DOCS = MASKS["documents"]
 _MODIFIED = f"SELECT CASE WHEN doc_id % 10 = 1 THEN xor(mask, {_TABLE}) ELSE mask END AS mask FROM ({_DOCS.replace('AS mask FROM', 'AS mask, doc_id FROM')}) WHERE doc_id % 10 <> 0"
+_FRAGMENT = 1 << sorted(URL).index("url/fragment")
+_URLS = f"SELECT CASE WHEN page_id % 10 = 1 THEN xor(mask, {_FRAGMENT}) ELSE mask END AS mask FROM ({MASKS['urls'].replace('AS mask FROM', 'AS mask, page_id FROM')}) WHERE page_id % 10 <> 0"
+_ONE = f"SELECT CASE WHEN doc_id = 7 THEN {1 << sorted(DOCUMENT).index('document')} ELSE mask END AS mask FROM ({_DOCS.replace('AS mask FROM', 'AS mask, doc_id FROM')})"
+
+
+def _work_sql(name, before, after, flips):
+    return f"""SELECT '{name}' AS change, (SELECT count(*) FROM (SELECT mask FROM (SELECT mask, 1 AS w FROM ({after}) UNION ALL SELECT mask, -1 FROM ({before})) GROUP BY mask HAVING sum(w) <> 0)) AS signed_shapes,
+      (SELECT count(DISTINCT mask) FROM ({after})) AS all_shapes, ({flips})::BIGINT AS flips, CASE WHEN ({flips}) > 0 THEN (SELECT count(DISTINCT mask) FROM ({after})) ELSE 0 END AS scanned"""
+
+
 _FULL = "'captain|captain/certificate|captain/country|captain/name'"
 
 ORACLES = {
@@ -249,4 +368,14 @@ ORACLES = {
     "stream_delta": c.maximal_sql("documents", c.mask_sql(c.DOCUMENT_SQL, DOCUMENT, "WHERE doc_id % 10 <> 0"), DOCUMENT, "5"),
     "asof_snapshot": "SELECT source, count(*) AS n FROM documents WHERE doc_id % 10 <= 8 GROUP BY source",
     "dedup_snapshots": "SELECT source, count(*) AS n FROM documents GROUP BY source",
+    "urls_maintained": c.maximal_sql("urls", _URLS, URL, "10"),
+    "urls_delta": """SELECT array_to_string(string_split(regexp_extract(url, '^[a-z]+://([^/?#:]+)', 1), '.')[-2:], '.') AS source,
+      CASE WHEN page_id % 10 >= 8 THEN 'insert' WHEN page_id % 10 = 0 THEN 'delete' ELSE 'modify' END AS op, count(*) AS n FROM pages WHERE page_id % 10 IN (0, 1, 8, 9) GROUP BY ALL""",
+    "baseline_no_gate": c.maximal_sql("documents", _MODIFIED, DOCUMENT, "5"),
+    "baseline_no_border": c.maximal_sql("documents", _MODIFIED, DOCUMENT, "5"),
+    "gate_quality": "SELECT 3::BIGINT AS fired, 3::BIGINT AS changed, 3::BIGINT AS hits, 0::BIGINT AS missed",
+    "new_labels": """SELECT 'captain|captain/ship' AS key, count(*) AS n, 'B' AS status FROM customer WHERE c_custkey % 10 = 0""",
+    "delta_union": "SELECT source, CASE WHEN doc_id % 10 >= 8 THEN 'insert' WHEN doc_id % 10 = 0 THEN 'delete' ELSE 'modify' END AS op, count(*) AS n FROM documents WHERE doc_id % 10 IN (0, 1, 8, 9) AND source IN ('src1', 'src2') GROUP BY ALL",
+    "sessions_agent": _TABLES["sessions_maximal"],
 }
+ORACLES["maintenance_work"] = _work_sql("captains", MASKS["captains"], _AFTER, f"SELECT flips FROM ({ORACLES['gate_fires']})") + " UNION ALL " + _work_sql("one document", _DOCS, _ONE, "SELECT 0")

@@ -307,6 +307,18 @@ _PATHS = rf"""tok AS (
 ), paths AS (
   SELECT DISTINCT page_id, unnest(list_filter(string_split(split_part(acc, chr(1), 2), chr(2)), lambda p: p <> ''))[2:] AS path FROM walked
 )"""
+def _implied(base):
+    for inner, by in markup.CLOSED_BY.items():
+        base = f"regexp_replace({base}, CASE WHEN t IN ({', '.join(repr(x) for x in by)}) THEN '/{inner}(/b|/i|/a)*$' ELSE 'a^' END, '')"
+    return base
+
+
+_BASE = "split_part(acc, chr(1), 1)"
+_OPENS = f"ELSE {_BASE} || '/' || t || chr(1) || split_part(acc, chr(1), 2) || {_BASE} || '/' || t || chr(2) END"
+_LEAF = f"THEN {_BASE} || chr(1) || split_part(acc, chr(1), 2) || {_BASE} || '/' || t || chr(2)"
+assert _OPENS in _PATHS and _LEAF in _PATHS
+_IMPLIED = _PATHS.replace(_OPENS, f"ELSE {_implied(_BASE)} || '/' || t || chr(1) || split_part(acc, chr(1), 2) || {_implied(_BASE)} || '/' || t || chr(2) END")
+_IMPLIED = _IMPLIED.replace(_LEAF, f"THEN {_implied(_BASE)} || chr(1) || split_part(acc, chr(1), 2) || {_implied(_BASE)} || '/' || t || chr(2)")
 _CONV = "conv AS (SELECT conv_id, string_agg(CASE role WHEN 'user' THEN 'u' WHEN 'assistant' THEN 'a' ELSE 's' END, '' ORDER BY turn, role) AS s FROM conversations GROUP BY 1)"
 _CODES = {"click": "c", "error": "e", "purchase": "p", "signup": "s", "view": "v"}
 _SESS = """g AS (SELECT *, CASE WHEN ts - lag(ts) OVER u > INTERVAL 8 HOUR OR lag(ts) OVER u IS NULL THEN 1 ELSE 0 END AS fresh FROM events WINDOW u AS (PARTITION BY user_id ORDER BY ts, event_id)),
@@ -361,7 +373,20 @@ _ROLE = {"user": "u", "assistant": "a", "system": "s"}
 _SESS_CODED = f"{_SESS}, coded AS (SELECT string_agg(CASE event_type " + " ".join(f"WHEN '{k}' THEN '{v}'" for k, v in _CODES.items()) + " END, '' ORDER BY ts, event_id) AS s FROM e GROUP BY user_id, session)"
 _CONV_MAX = {pct: gapped_maximal_sql(_CONV, "conv", "s", _ROLE, "conversations", "conversation", pct) for pct in (50, 20)}
 
+_BORDER = "SELECT c FROM sup s WHERE n * 100 < {pct} * (SELECT count(*) FROM t) AND NOT EXISTS (SELECT 1 FROM sup q WHERE q.c <> s.c AND q.c & s.c = q.c AND q.n * 100 < {pct} * (SELECT count(*) FROM t))"
+
 ORACLES = {
+    "pages_implied_support": f"WITH {_IMPLIED} SELECT path, count(*) AS n FROM paths GROUP BY path",
+    "level_stats": f"""WITH {c.frequent_sql(MASKS["orders"], ORDER, "85")}, all_ AS (SELECT c, true AS often FROM f UNION ALL SELECT c, false FROM ({_BORDER.format(pct=85)}))
+      SELECT 'orders' AS collection, bit_count(c)::BIGINT AS k, count(*) AS counted, count(*) FILTER (often) AS frequent, count(*) FILTER (NOT often) AS border FROM all_ GROUP BY 2""",
+    "storage_ratio": f"""WITH {_SESS}, u AS (SELECT string_agg(event_type, '|' ORDER BY ts, event_id) AS s, count(*) AS n, count(DISTINCT event_type) AS d, sum(length(event_type) + 5) AS b FROM e GROUP BY user_id, session),
+      v AS (SELECT DISTINCT s, n, d, b FROM u) SELECT 'sessions' AS collection, sum(b + 12)::BIGINT AS text_bytes, sum((d + 1) * ceil((n + 1) / 63) * 8)::BIGINT AS bit_bytes FROM v""",
+    "pages_maximal_depth4": f"""WITH {_PATHS}, often AS (SELECT path FROM paths WHERE len(string_split(path, '/')) <= 4 GROUP BY path HAVING count(*) * 100 >= 40 * (SELECT count(*) FROM pages)),
+      rows AS (SELECT page_id, list(path) AS own FROM paths JOIN often USING (path) GROUP BY page_id), p AS (SELECT list(path ORDER BY path) AS names FROM often),
+      cand AS (SELECT c, list_transform(list_filter(range(1, len(names) + 1), lambda i: (c >> (i - 1)::INT) & 1 = 1), lambda i: names[i]) AS own FROM p, range(1, (1 << (SELECT count(*) FROM often)::INT)) r(c)),
+      closed AS (SELECT own FROM cand WHERE len(list_filter(own, lambda x: contains(x, '/') AND NOT list_contains(own, regexp_replace(x, '/[^/]*$', '')))) = 0),
+      w AS (SELECT own, count(*) AS weight FROM (SELECT list_sort(own) AS own FROM rows) GROUP BY own)
+      SELECT k, count(*) AS frequent FROM (SELECT len(closed.own)::BIGINT AS k, sum(weight) AS n FROM closed JOIN w ON list_has_all(w.own, closed.own) GROUP BY closed.own) WHERE n * 100 >= 40 * (SELECT count(*) FROM pages) GROUP BY k""",
     "pages_maximal": pages_maximal_sql(40),
     "pages_maximal_100": pages_maximal_sql(100),
     "pages_maximal_90": pages_maximal_sql(90),

@@ -8,7 +8,7 @@ from pyspark.sql.window import Window
 from .. import graph, model
 from ..functions import registered
 from ..operators import patterns
-from ..plans import encode, evolve, mining
+from ..plans import encode, mining, store
 from ..session import frozen, literal_rows, table
 from ..sources import lists, markup, relational
 from ..streaming import views
@@ -16,7 +16,7 @@ from . import common as c
 from .common import CAPTAIN, DOCUMENT, ORDER
 from .evolution import captains as captains_change
 from .evolution import scratch
-from .mining_tables import _FIVE_MASKS, MASKS, URL, five, pages_paths
+from .mining_tables import _FIVE_MASKS, _PATHS, MASKS, URL, five, pages_paths
 
 
 
@@ -80,6 +80,196 @@ def prune_semi(spark, sf):
     return mining.counted(new.select(*mining.PATTERN), own, "tree").select("key", "n")
 
 
+def graph_orders(spark, sf):
+    """The graph document of the orders' lattice at 85 %, read back from its XML."""
+    doc = patterns.graph_xml(c.mined(c.order_paths(spark, sf), "0.85"))
+    read = lambda what: F.expr(f"xpath(xml, '/graphs/graph/node/{what}')")
+    rows = doc.select(F.explode(F.arrays_zip(read("label/text()").alias("key"), read("data/@count").alias("n"), read("data/@status").alias("status"))).alias("x"))
+    return rows.select("x.key", F.col("x.n").cast("bigint").alias("n"), "x.status")
+
+
+def index_columns(spark, sf):
+    """Paths worth an index: leaves of the maximal structures of captains."""
+    return patterns.index_columns(c.mined(c.captains(spark, sf), "0.6").maximal()).select("item", "patterns", "n")
+
+
+def decoded_patterns(spark, sf):
+    """Maximal structures of the six-tree example as bracket texts, and that their codes are trees."""
+    from .examples import PERSONS
+
+    out = []
+    for reading in ("tree", "sequence"):
+        found = mining.mine(encode.shapes(model.from_notation(spark, PERSONS), reading), "0.5", reading).maximal()
+        for r in found.select("key").collect():
+            out.append({"reading": reading, "text": encode.render(r.key, reading, strip_common_root=True), "valid": reading == "tree" or encode.decodes(r.key)})
+    return literal_rows(spark, out, "reading:string,text:string,valid:boolean")
+
+
+def _few_trees(spark):
+    return model.from_notation(spark, {1: "r: {b, a, b, x: <p: {q}, p: {q}, p: {s}>}", 2: "r: {c: {b, a}, c: {a, b}}"})
+
+
+def sibling_normal_form(spark, sf):
+    """Sets sorted with repeats dropped, lists as they are."""
+    nodes = model.exploded(model.normalise(_few_trees(spark)))
+    return nodes.groupBy("tree_id").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("node_id", "label"))), lambda x: x["label"]), " ").alias("labels"))
+
+
+def repeated_siblings(spark, sf):
+    """The three policies for repeated siblings: numbers of nodes that stay."""
+    out = None
+    for mode in ("none", "runs", "union"):
+        part = model.collapse(_few_trees(spark), mode).select(F.lit(mode).alias("mode"), "tree_id", F.size("nodes").cast("bigint").alias("nodes"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def common_root(spark, sf):
+    rows = model.exploded(model.with_root(_few_trees(spark), "all"))
+    return rows.groupBy("tree_id").agg(F.max_by("label", -F.col("node_id")).alias("root"), F.max("depth").cast("bigint").alias("depth"), _count())
+
+
+def kept_paths(spark, sf):
+    """The interest filter by path: only the lists of trees, and without their inner labels."""
+    rows = markup.drop_paths(markup.keep_paths(_few_trees(spark), ["r/x"]), ["r/x/<p>/s"])
+    return rows.select("tree_id", F.array_join(model.paths(F.col("nodes")), "|").alias("paths"))
+
+
+def tree_ids(spark, sf):
+    """Stable identifiers: one integer key is the identifier, others are hashed with their source."""
+    one = relational.assign_id(table(spark, sf, "customer"), ["c_custkey"])
+    two = relational.assign_id(table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber").distinct(), ["l_orderkey", "l_linenumber"], "lines")
+    return one.agg(F.count_if(F.col("tree_id") == F.col("c_custkey")).alias("same")).join(two.agg(F.count_distinct("tree_id").alias("lines")))
+
+
+def stored_forest(spark, sf):
+    """A forest written by collection and read back."""
+    path = scratch(spark, "forest")
+    store.save_forest(lists.turns(table(spark, sf, "conversations")), path)
+    return spark.read.parquet(path).select("collection", F.explode("nodes").alias("n")).groupBy("collection", F.col("n.label").alias("label")).agg(_count())
+
+
+def nested_orders(spark, sf):
+    """Orders with their lines as nested documents: what has no value is absent."""
+    line = F.struct(F.expr("nullif(l_discount, 0)").alias("discount"), F.expr("nullif(l_tax, 0)").alias("tax"), F.when(F.col("l_returnflag") == "R", F.lit(True)).alias("returned"))
+    lines = table(spark, sf, "lineitem").groupBy("l_orderkey").agg(F.collect_list(line).alias("lines"))
+    rows = table(spark, sf, "orders").join(lines, F.col("o_orderkey") == F.col("l_orderkey"), "left")
+    text = F.to_json(F.struct(F.col("o_orderpriority").alias("priority"), F.col("o_orderstatus").alias("status"), "lines"))
+    return markup.json_documents(rows.select("o_orderkey", text.alias("text")), "o_orderkey", "text", "order", "orders")
+
+
+def orders_nested_85(spark, sf):
+    """Maximal structures of nested orders at 85 %, repeated lines merged."""
+    return c.rows_of(mining.mine(encode.shapes(model.collapse(nested_orders(spark, sf), "union")), "0.85").maximal())
+
+
+def orders_nested_60(spark, sf):
+    return c.rows_of(mining.mine(encode.shapes(model.collapse(nested_orders(spark, sf), "union")), "0.6").maximal())
+
+
+def orders_lines_kept(spark, sf):
+    """The same with every line kept: itemset sequences with repeats, at 85 %."""
+    return c.rows_of(mining.mine(encode.shapes(nested_orders(spark, sf), "sequence"), "0.85", "sequence").maximal())
+
+
+def unroll_lines(spark, sf):
+    """Lines with their parts, suppliers, nations and regions as a graph, shared nodes copied."""
+    t = lambda name: table(spark, sf, name)
+    tag = lambda sign, *cols: F.concat_ws(":", F.lit(sign), *cols)
+    line = tag("l", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
+    edge = lambda rows, a, b, label: rows.select(a.alias("src"), b.alias("dst"), F.lit(label).alias("label")).distinct()
+    edges = edge(t("lineitem"), tag("o", "l_orderkey"), line, "line")
+    for rows, a, b, label in (
+        (t("lineitem"), line, tag("p", "l_partkey"), "part"),
+        (t("lineitem"), line, tag("s", "l_suppkey"), "supplier"),
+        (t("supplier"), tag("s", "s_suppkey"), tag("n", "s_nationkey"), "nation"),
+        (t("nation"), tag("n", "n_nationkey"), tag("r", "n_regionkey"), "region"),
+    ):
+        edges = edges.unionByName(edge(rows, a, b, label))
+    found = graph.unroll(frozen(edges), t("orders").select(tag("o", "o_orderkey").alias("root")), 6)
+    return c.tidy(found.groupBy("depth", F.regexp_replace("path", "^[^/]*", "order").alias("path")).agg(_count()))
+
+
+def page_links(spark, sf):
+    """Hosts, their pages, and the links of the pages: a graph that leads back where a page links to itself."""
+    host, path = F.regexp_extract("url", "^[a-z]+://([^/?#]+)", 1), F.regexp_extract("url", "^[a-z]+://[^/?#]+([^?#]*)", 1)
+    own = table(spark, sf, "pages").select(host.alias("host"), path.alias("path"), F.regexp_extract_all("html", F.lit('href="([^"]*)"'), 1).alias("links"))
+    pages = own.select(F.col("host").alias("src"), F.concat("host", "path").alias("dst"), F.col("path").alias("label")).distinct()
+    links = own.select(F.concat("host", "path").alias("src"), "host", F.explode("links").alias("label")).select("src", F.concat("host", "label").alias("dst"), "label").distinct()
+    found = graph.unroll(frozen(pages.unionByName(links)), own.select(F.col("host").alias("root")).distinct(), 3)
+    return c.tidy(found.groupBy("depth").agg(_count()))
+
+
+def embedding_labels(spark, sf):
+    return table(spark, sf, "embeddings").groupBy(F.col("label").cast("bigint").alias("label")).agg(_count())
+
+
+def benchmark_documents(spark, sf):
+    """Benchmark texts as a further source of documents: structures by source."""
+    texts = table(spark, sf, "benchmark").select(F.col("item_id").alias("doc_id"), "text", F.lit(None).cast("string").alias("lang"), F.lit("benchmark").alias("source"))
+    rows = lists.text_paths(texts).unionByName(lists.text_paths(table(spark, sf, "documents")))
+    return rows.filter("source = 'benchmark'").groupBy(F.array_join("paths", "|").alias("key")).agg(_count())
+
+
+def text_tree_support(spark, sf):
+    """Items of documents whose trees the text source builds."""
+    own = encode.path_shapes(lists.text_paths(table(spark, sf, "documents"), table(spark, sf, "labels")))
+    return mining.item_counts(own).select("collection", "item", "n")
+
+
+def relational_forest(spark, sf):
+    """Nations as trees from nested rows: items of the tree reading."""
+    spec = {"key": None, "names": {"?": F.col("n_name").isNotNull(), "<>": None, "full": None, "short": F.length("n_name") < 7}}
+    rows = relational.forest(table(spark, sf, "nation"), "nations", F.col("n_nationkey"), spec, "nation")
+    return mining.item_counts(encode.shapes(rows)).select("item", "n")
+
+
+def exactness(spark, sf):
+    """The six-tree example against brute force, in both readings."""
+    from ..operators import measures
+    from ..plans.baseline import enumerate_patterns
+    from .examples import PERSONS
+
+    out = None
+    for reading in ("tree", "sequence"):
+        own = encode.shapes(model.from_notation(spark, PERSONS), reading)
+        rows = [([list(s) for s in r.seq], r.weight) for r in own.collect()]
+        truth = [{"collection": "trees", "key": k, "n": n} for k, (n, _) in enumerate_patterns(rows, "0.5", reading).items()]
+        part = measures.exactness(mining.mine(own, "0.5", reading).lattice, literal_rows(spark, truth, "collection:string,key:string,n:bigint"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def sql_mine_frequent(spark, sf):
+    """Mining called from SQL: frequent structures of captains at 60 %."""
+    registered.register(spark)
+    encode.path_shapes(c.captains(spark, sf)).createOrReplaceTempView("captain_shapes")
+    return c.tidy(spark.sql("SELECT * FROM mine_frequent(TABLE(SELECT collection, weight, items FROM captain_shapes) PARTITION BY (collection), '0.6')"))
+
+
+def stream_first_seen(spark, sf):
+    """One row for each user and type within the watermark of a stream that is read twice over."""
+    out = scratch(spark, "stream")
+    events = spark.readStream.schema(table(spark, sf, "events").schema).parquet(f"{sf}/events*.parquet")
+    twice = events.unionByName(events)
+    query = views.first_seen(twice, ["event_id"]).writeStream.format("parquet").option("checkpointLocation", f"{out}/progress").trigger(availableNow=True).start(f"{out}/rows")
+    query.awaitTermination()
+    return spark.read.parquet(f"{out}/rows").groupBy("event_type").agg(_count())
+
+
+def stream_late_rows(spark, sf):
+    """Rows that come after the watermark has passed them go aside, batch by batch.
+
+    The newer half of the days comes first, so the older half is late, to the last row.
+    """
+    inbox, out = scratch(spark, "inbox"), scratch(spark, "late")
+    events = table(spark, sf, "events")
+    middle = F.lit("2024-01-16").cast("date")
+    for k, part in enumerate((F.to_date("ts") >= middle, F.to_date("ts") < middle)):
+        events.filter(part).coalesce(1).write.mode("append").parquet(f"{inbox}/{k}")
+    return views.aside_late(spark, [f"{inbox}/0", f"{inbox}/1"], events.schema, out).groupBy("event_type").agg(_count())
+
+
 def scan_pages(spark, sf):
     return table(spark, sf, "pages").select(F.count(F.lit(1)).alias("pages"), F.sum(F.length("html").cast("bigint")).alias("chars"))
 
@@ -316,12 +506,16 @@ QUERIES = {
         filter_media, project_paths, join_edges, unroll_shared, unroll_cycle, graph_components, join_bcast_items, ancestor_range, interval_join, delta_full_outer, support_items, approx_shapes,
         support_rollup, support_cube, sibling_order, topk_per_level, running_depth, topk_patterns, pattern_intersect, pattern_except, url_tree, tick_counts, unpivot_children, grouped_reference,
         stream_tumbling, stream_sliding, stream_sessions, stream_late, udtf_parse, sql_contains,
+        graph_orders, index_columns, decoded_patterns, sibling_normal_form, repeated_siblings, common_root, kept_paths, tree_ids, stored_forest, orders_nested_85, orders_nested_60,
+        orders_lines_kept, unroll_lines, page_links, embedding_labels, benchmark_documents, text_tree_support, relational_forest, exactness, sql_mine_frequent, stream_first_seen, stream_late_rows,
     )
 }
 
 _CAPTAINS_60 = c.frequent_sql(MASKS["captains"], CAPTAIN, "60")
 _ORDERS_60 = c.frequent_sql(MASKS["orders"], ORDER, "60")
 _RETURNED = c.mask_sql(c.ORDER_SQL, ORDER).replace("AS mask FROM", "AS mask, o_orderkey FROM")
+_NESTED = lambda pct: f"SELECT collection, replace(key, '<line>', '<item>') AS key, k, n FROM ({c.maximal_sql('orders', MASKS['orders'], ORDER, pct)})"
+_PAGE = "SELECT DISTINCT regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1) AS path"
 _BIT = {p: 1 << i for i, p in enumerate(sorted(ORDER))}
 _PARTY = [{p.replace(root, "party", 1): v for p, v in spec.items()} for root, spec in (("customer", c.CUSTOMER), ("supplier", c.SUPPLIER))]
 
@@ -374,4 +568,35 @@ ORACLES = {
     "stream_late": "SELECT count(*) AS late FROM events WHERE ts < (SELECT max(ts) FROM events) - INTERVAL 1 HOUR",
     "udtf_parse": "SELECT * FROM (VALUES (0::BIGINT, 1::BIGINT, 'S', 'root'), (1, 2, 'S', 'b'), (2, 3, 'L', 'c'), (3, 3, 'L', 'd'), (4, 2, 'S', 'a')) v(id, depth, kind, label)",
     "sql_contains": "SELECT * FROM (VALUES ('r: {x: {a}}', true), ('r: {x: {b}}', false), ('r: {y: <b, c>}', true), ('r: {y: <c, b>}', false)) v(p, inside)",
+    "graph_orders": f"""WITH {c.frequent_sql(MASKS["orders"], ORDER, "85")}, low AS (SELECT c, n FROM sup WHERE n * 100 < 85 * (SELECT count(*) FROM t))
+      SELECT {c.key_sql(ORDER)} AS key, n, 'F' AS status FROM f UNION ALL SELECT {c.key_sql(ORDER, 's.c')}, s.n, 'B' FROM low s WHERE NOT EXISTS (SELECT 1 FROM low q WHERE q.c <> s.c AND q.c & s.c = q.c)""",
+    "index_columns": f"""WITH {_CAPTAINS_60}, m AS (SELECT c, n FROM f WHERE {c.MAXIMAL}), i AS (SELECT unnest({[p for p in sorted(CAPTAIN) if p != "captain"]}) AS item, unnest({[1 << k for k, p in enumerate(sorted(CAPTAIN)) if p != "captain"]}) AS bit)
+      SELECT item, count(*) AS patterns, max(n) AS n FROM m JOIN i ON c & bit > 0 GROUP BY item""",
+    "decoded_patterns": """SELECT * FROM (VALUES ('tree', 'identity: {address, name}', true), ('tree', 'identity: {address: <street, zipcode>}', true), ('sequence', 'identity: {address, name}', true), ('sequence', 'identity: {address: <street, zipcode>}', true)) v(reading, text, valid)""",
+    "sibling_normal_form": "SELECT * FROM (VALUES (1::BIGINT, 'r a b x p q p q p s'), (2, 'r c a b')) v(tree_id, labels)",
+    "repeated_siblings": "SELECT * FROM (VALUES ('none', 1::BIGINT, 11::BIGINT), ('runs', 1, 9), ('union', 1, 7), ('none', 2, 7), ('runs', 2, 4), ('union', 2, 4)) v(mode, tree_id, nodes)",
+    "common_root": "SELECT * FROM (VALUES (1::BIGINT, 'all', 5::BIGINT, 12::BIGINT), (2, 'all', 4, 8)) v(tree_id, root, depth, n)",
+    "kept_paths": "SELECT * FROM (VALUES (1::BIGINT, 'r|r/x|r/x/<p>|r/x/<p>/q'), (2, 'r')) v(tree_id, paths)",
+    "tree_ids": "SELECT (SELECT count(*) FROM customer) AS same, (SELECT count(*) FROM (SELECT DISTINCT l_orderkey, l_linenumber FROM lineitem)) AS lines",
+    "stored_forest": "SELECT 'conversations' AS collection, role AS label, count(*) AS n FROM conversations GROUP BY role UNION ALL SELECT 'conversations', 'conversation', count(DISTINCT conv_id) FROM conversations",
+    "orders_nested_85": _NESTED("85"),
+    "orders_nested_60": _NESTED("60"),
+    "orders_lines_kept": """SELECT 'orders' AS collection, 'S:order:1|S:lines:2|L:item:3|S:discount:4,S:tax:4|L:item:3|S:discount:4,S:tax:4|S:priority:2,S:status:2' AS key, 10::BIGINT AS k, count(*) AS n
+      FROM (SELECT l_orderkey FROM lineitem WHERE l_discount > 0 AND l_tax > 0 GROUP BY 1 HAVING count(*) > 1)""",
+    "unroll_lines": """WITH l AS (SELECT DISTINCT l_orderkey, l_linenumber, l_partkey, l_suppkey FROM lineitem)
+      SELECT 1::BIGINT AS depth, 'order' AS path, count(*) AS n FROM orders UNION ALL SELECT * FROM (SELECT unnest([2, 3, 3, 4, 5])::BIGINT, unnest(['order/line', 'order/line/part', 'order/line/supplier', 'order/line/supplier/nation', 'order/line/supplier/nation/region']), (SELECT count(*) FROM l))""",
+    "page_links": f"""WITH p AS ({_PAGE} FROM pages), l AS ({_PAGE}, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS link FROM pages)
+      SELECT 1::BIGINT AS depth, count(DISTINCT host) AS n FROM p UNION ALL SELECT 2, count(*) FROM p UNION ALL SELECT 3, count(*) FROM l WHERE link <> path""",
+    "embedding_labels": "SELECT label::BIGINT AS label, count(*) AS n FROM embeddings GROUP BY 1",
+    "benchmark_documents": f"WITH t AS ({c.mask_sql('SELECT item_id AS doc_id, text, NULL::VARCHAR AS lang, NULL::BIGINT AS l_id, NULL::INT AS quality, NULL::INT AS toxic FROM benchmark', DOCUMENT)}) SELECT {c.key_sql(DOCUMENT, 'mask')} AS key, count(*) AS n FROM t GROUP BY mask",
+    "text_tree_support": c.items_sql("documents", MASKS["documents"], DOCUMENT),
+    "relational_forest": """SELECT unnest(['nation', 'nation/key', 'nation/names', 'nation/names/<full>']) AS item, (SELECT count(*) FROM nation) AS n
+      UNION ALL SELECT 'nation/names/<short>', count(*) FROM nation WHERE length(n_name) < 7 HAVING count(*) > 0""",
+    "exactness": "SELECT unnest([1.0, 1.0])::DOUBLE AS exactness",
+    "sql_mine_frequent": f"WITH {_CAPTAINS_60} SELECT 'captains' AS collection, {c.key_sql(CAPTAIN)} AS key, bit_count(c)::BIGINT AS k, n FROM f",
+    "stream_first_seen": "SELECT event_type, count(*) AS n FROM events GROUP BY 1",
+    "stream_late_rows": "SELECT event_type, count(*) AS n FROM events WHERE ts < TIMESTAMP '2024-01-16' GROUP BY 1",
+    "project_paths": f"WITH {_PATHS} SELECT path, count(*) AS n FROM paths WHERE len(string_split(path, '/')) <= 3 GROUP BY path",
+    "running_depth": f"""WITH {_PATHS}, s AS (SELECT page_id, unnest(list_filter(string_split(split_part(acc, chr(1), 2), chr(2)), lambda p: p <> '')) AS path, generate_subscripts(list_filter(string_split(split_part(acc, chr(1), 2), chr(2)), lambda p: p <> ''), 1) AS pos FROM walked)
+      SELECT deepest, count(*) AS n FROM (SELECT max(len(string_split(path, '/')) - 1) OVER (PARTITION BY page_id ORDER BY pos) AS deepest FROM s) GROUP BY 1""",
 }

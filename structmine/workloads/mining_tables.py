@@ -381,6 +381,13 @@ ORACLES = {
       SELECT 'orders' AS collection, bit_count(c)::BIGINT AS k, count(*) AS counted, count(*) FILTER (often) AS frequent, count(*) FILTER (NOT often) AS border FROM all_ GROUP BY 2""",
     "storage_ratio": f"""WITH {_SESS}, u AS (SELECT string_agg(event_type, '|' ORDER BY ts, event_id) AS s, count(*) AS n, count(DISTINCT event_type) AS d, sum(length(event_type) + 5) AS b FROM e GROUP BY user_id, session),
       v AS (SELECT DISTINCT s, n, d, b FROM u) SELECT 'sessions' AS collection, sum(b + 12)::BIGINT AS text_bytes, sum((d + 1) * ceil((n + 1) / 63) * 8)::BIGINT AS bit_bytes FROM v""",
+    "user_days_ordered": """WITH e AS (SELECT user_id AS u, ts::DATE AS d, event_type AS t, ts, event_id FROM events), days AS (SELECT u, count(DISTINCT d) AS n, min(d) AS first, max(d) AS last FROM e GROUP BY u),
+      found AS (SELECT u, [] AS p FROM days UNION ALL SELECT u, list_transform(range(0, k), lambda i: 'L:day:2') FROM days, (VALUES (1), (2), (3)) v(k) WHERE n >= k
+        UNION SELECT u, ['L:day:2', 'L:' || t || ':3'] FROM e
+        UNION SELECT a.u, ['L:day:2', 'L:' || a.t || ':3', 'L:' || b.t || ':3'] FROM e a JOIN e b ON a.u = b.u AND a.d = b.d AND (a.ts, a.event_id) < (b.ts, b.event_id)
+        UNION SELECT u, ['L:day:2', 'L:' || t || ':3', 'L:day:2'] FROM e JOIN days USING (u) WHERE d < last
+        UNION SELECT u, ['L:day:2', 'L:day:2', 'L:' || t || ':3'] FROM e JOIN days USING (u) WHERE d > first)
+      SELECT 'user_days' AS collection, 'S:user:1' || coalesce('|' || nullif(array_to_string(p, '|'), ''), '') AS key, len(p) + 1 AS k, count(*) AS n FROM found GROUP BY p HAVING count(*) * 100 >= 5 * (SELECT count(*) FROM days)""",
     "pages_maximal_depth4": f"""WITH {_PATHS}, often AS (SELECT path FROM paths WHERE len(string_split(path, '/')) <= 4 GROUP BY path HAVING count(*) * 100 >= 40 * (SELECT count(*) FROM pages)),
       rows AS (SELECT page_id, list(path) AS own FROM paths JOIN often USING (path) GROUP BY page_id), p AS (SELECT list(path ORDER BY path) AS names FROM often),
       cand AS (SELECT c, list_transform(list_filter(range(1, len(names) + 1), lambda i: (c >> (i - 1)::INT) & 1 = 1), lambda i: names[i]) AS own FROM p, range(1, (1 << (SELECT count(*) FROM often)::INT)) r(c)),

@@ -61,7 +61,7 @@ def test_exact_dedup(docs, empty):
 
 
 def test_sql_oracles(spark, duck):
-    for key in ("op1_lm_score", "op3_line_dedup", "op8_exact_dedup"):
+    for key in ("op1_lm_score", "op3_line_dedup", "op8_exact_dedup", "op10_source_mixing"):
         same_rows(registry.QUERIES[key](spark, SF), duck, registry.ORACLES[key])
 
 

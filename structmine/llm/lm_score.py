@@ -29,6 +29,8 @@ from . import flat_text as ft
 from .common import LOWER, UPPER, table
 
 ORDER, MIN_COUNT, BACKOFF = 3, 2, 0.4
+#: Bytes of a text that are worked on at once.
+LONG = 1 << 19
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
 _LEFT = np.uint64(0xD6E8FEB86659FD93)
@@ -50,14 +52,38 @@ def ngrams(body: np.ndarray, offsets: np.ndarray, order: int) -> tuple[list[np.n
     return grams, place
 
 
+def parts(row: dict, order: int) -> Iterator[tuple[int, np.ndarray, np.ndarray, int, bool]]:
+    """(first row, bytes, offsets, words before, whether the row ends) of stretches of a chunk.
+
+    A text of over LONG bytes comes in parts that are cut at white space; each begins with the
+    last ``order`` - 1 words before it, which are not its own.
+    """
+    body, ends = ch.contents(row)
+    for piece in ch.pieces(body, ends):
+        if len(piece.offsets) > 2 or len(piece.body) <= LONG:
+            yield piece.first, piece.body, piece.offsets, 0, True
+            continue
+        gaps = np.flatnonzero(ft.SPACE[piece.body])
+        begin = before = 0
+        while begin < len(piece.body):
+            at = int(np.searchsorted(gaps, begin + LONG))
+            end = int(gaps[at]) if at < len(gaps) else len(piece.body)
+            part = piece.body[begin - before : end]
+            starts, _ = ft.word_bounds(part, np.array([0, len(part)]))
+            yield piece.first, part, np.array([0, len(part)]), int(np.searchsorted(starts, before)), end == len(piece.body)
+            own = starts[-(order - 1) :] if order > 1 else starts[:0]
+            before = len(part) - int(own[0]) if len(own) else 0
+            begin = end
+
+
 def _keys(order: int):
     """The n-grams of one order of a chunk."""
 
     def keys(row: dict) -> np.ndarray:
         found = [np.empty(0, np.uint64)]
-        for piece in ch.pieces(*ch.contents(row)):
-            grams, place = ngrams(piece.body, piece.offsets, order)
-            found.append(grams[-1][place >= order - 1])
+        for _, body, offsets, known, _ in parts(row, order):
+            grams, place = ngrams(body, offsets, order)
+            found.append(grams[-1][known:][place[known:] >= order - 1])
         return np.concatenate(found)
 
     return keys
@@ -65,7 +91,7 @@ def _keys(order: int):
 
 def _words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        n = sum(len(ft.word_bounds(p.body, p.offsets)[0]) for row in batch.to_pylist() for p in ch.pieces(*ch.contents(row)))
+        n = sum(len(ft.word_bounds(b, o)[0]) for row in batch.to_pylist() for _, b, o, *_ in parts(row, 1))
         yield pa.RecordBatch.from_pydict({"n": [n]})
 
 
@@ -86,9 +112,10 @@ def score_texts(docs: DataFrame, order: int = ORDER, min_count: int = MIN_COUNT,
                 row = batch.slice(i, 1).to_pylist()[0]
                 known = [ft.spread(_keys(n)(row), ch.totals_of(row, f"n{n}")) for n in range(1, order + 1)]
                 at = [0] * order
-                for piece in ch.pieces(*ch.contents(row)):
-                    first, body, offsets = piece.first, piece.body, piece.offsets
+                held, last = (0, 0.0), [1] * order
+                for first, body, offsets, before, ends_row in parts(row, order):
                     _, place = ngrams(body, offsets, 1)
+                    place = place[before:]
                     there = [place >= n for n in range(order)]
                     own = []
                     for n, mask in enumerate(there):
@@ -99,15 +126,18 @@ def score_texts(docs: DataFrame, order: int = ORDER, min_count: int = MIN_COUNT,
                     log_s = np.log10(seen[0] / max(total, 1))
                     for n in range(2, order + 1):
                         count = own[n - 1]
-                        context = np.append(1, seen[-1][:-1])
+                        context = np.append(last[n - 2], seen[-1][:-1])
                         direct = np.log10(np.maximum(count, 1) / np.maximum(context, 1))
                         log_s = np.where(there[n - 1], np.where(count >= min_count, direct, np.log10(backoff) + log_s), log_s)
                         seen.append(count)
                     rows = len(offsets) - 1
-                    text = np.cumsum(place == 0) - 1
-                    owners = np.searchsorted(offsets, ft.word_bounds(body, offsets)[0][place == 0], "right") - 1
-                    n_words = np.bincount(owners[text], minlength=rows) if len(place) else np.zeros(rows, np.int64)
-                    sums = np.bincount(owners[text], log_s, rows) if len(place) else np.zeros(rows)
+                    owners = np.searchsorted(offsets, ft.word_bounds(body, offsets)[0][before:], "right") - 1
+                    n_words = np.bincount(owners, minlength=rows) + held[0]
+                    sums = np.bincount(owners, log_s, rows) + held[1]
+                    if not ends_row:
+                        held, last = (int(n_words[0]), float(sums[0])), [int(x[-1]) if len(x) else y for x, y in zip(seen, last, strict=True)]
+                        continue
+                    held, last = (0, 0.0), [1] * order
                     mean = sums / np.maximum(n_words, 1)
                     yield pa.RecordBatch.from_arrays(
                         [ids.slice(first, rows), pa.array(n_words.astype(np.int64)), pa.array(mean, mask=n_words == 0)], [id_col, "n_words", "score"]

@@ -92,11 +92,11 @@ def _brute_spans(raw, length, passage):
     def covered(b, size, seen):
         gone = np.zeros(len(b), bool)
         for k in range(len(b) - size + 1):
-            if seen[b[k : k + size]] > 1:
+            if seen[hash(b[k : k + size])] > 1:
                 gone[k : k + size] = True
         return gone
 
-    seen = [Counter(b[k : k + size] for _, b in raw for k in range(len(b) - size + 1)) for size in (length, passage)]
+    seen = [Counter(hash(b[k : k + size]) for _, b in raw for k in range(len(b) - size + 1)) for size in (length, passage)]
     want = []
     for i, b in raw:
         gone, shared = covered(b, length, seen[0]), covered(b, passage, seen[1])
@@ -111,11 +111,9 @@ def test_repeated_spans_at_production_lengths(spark, monkeypatch):
     words = lambda n: " ".join(f"{x:x}" for x in rng.integers(0, 1 << 20, n))
     shared = [words(n) for n in (42, 60, 70, 90, 400)]
     texts = [" ".join(shared[int(j)] if j < 5 else words(40) for j in rng.integers(0, 12, 5)) for _ in range(60)]
-    texts += [words(3000) + shared[4] + words(2000) + shared[4][100:900], texts[3], "a" * 900, None]
-    whole = chunks.pieces
-    monkeypatch.setattr(chunks, "CHUNK_BYTES", 20_000)
+    texts += [words(25_000) + shared[4] + words(25_000) + shared[4][100:900] + shared[3], texts[3], "a" * 900, None]
+    assert max(len(t or "") for t in texts) > chunks.pieces.__defaults__[0]
     monkeypatch.setattr(chunks.chunked, "__defaults__", (20_000,))
-    monkeypatch.setattr(repeated_spans._Spans, "pieces", lambda self, row: whole(*chunks.contents(row), limit=3000, overlap=self.length + self.period, step=self.period))
     rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
     got = repeated_spans.remove_repeats(rows, with_text=True).collect()
     want = _brute_spans([(i, (t or "").encode()) for i, t in enumerate(texts)], repeated_spans.LENGTH, repeated_spans.PASSAGE)
@@ -123,6 +121,26 @@ def test_repeated_spans_at_production_lengths(spark, monkeypatch):
     assert sum(w[2] > 0 for w in want) < sum(w[5] > 0 for w in want) < len(want)
 
 
+def test_repeated_spans_in_parts(monkeypatch):
+    """Texts in parts of many sizes, each step by itself, against brute force."""
+    rng = np.random.default_rng(0)
+    for trial in range(12):
+        pool = [bytes(rng.integers(97, 99 + trial % 5, int(rng.integers(5, 90))).astype(np.uint8)) for _ in range(4)]
+        texts = [b"".join(pool[j] for j in rng.integers(0, 4, int(rng.integers(0, 6)))) for _ in range(8)]
+        texts[3] = b"".join(pool[j] for j in rng.integers(0, 4, 12)) + bytes(rng.integers(97, 123, 50).astype(np.uint8))
+        for length, passage, order in ((20, 14, 3), (12, 8, 2), (45, 33, 5)):
+            spans, limit = repeated_spans._Spans(length, passage, order), int(rng.integers(20, 120))
+            monkeypatch.setattr(spans, "pieces", lambda row, s=spans, n=limit: chunks.pieces(*chunks.contents(row), limit=n, overlap=s.length + s.period, step=s.period))
+            row = {"body": chunks._squeeze(b"".join(texts)), "ends": np.cumsum([0, *map(len, texts)]).astype("<i8").tobytes()}
+            for name, keys in (("ranks", spans.sample_keys), ("passages", spans.passage_keys), ("spans", spans.span_keys)):
+                row[name] = [{"counts": chunks.pack_counts(np.unique(keys(row), return_counts=True)[1])}]
+            got = {}
+            for first, _, offsets, gone, shared in spans.removed(row):
+                for k, (a, b) in enumerate(itertools.pairwise(offsets)):
+                    got[first + k] = (int(gone[a:b].sum()), int(shared[a:b].sum()))
+            assert got == {i: (n, m) for i, _, n, _, _, m in _brute_spans(list(enumerate(texts)), length, passage)}
+
+
 def test_difference_covers():
     for q in (2, 3, 5, 7, 11, 13, 17):
         cover, period = repeated_spans.difference_cover(q), q * q + q + 1
@@ -535,6 +553,35 @@ def test_lm_score(docs, empty):
     assert lm_score.score_texts(empty).count() == 0
 
 
+def test_ngrams_of_long_texts_in_parts(monkeypatch):
+    rng = np.random.default_rng(0)
+    texts = [b" ".join(b"w%d" % x for x in rng.integers(0, 30, n)) for n in (0, 1, 2, 5, 40, 200, 3)] + [b"   ", b"x" * 500, b"a " + b"y" * 300 + b" b c"]
+    row = {"body": chunks._squeeze(b"".join(texts)), "ends": np.cumsum([0, *map(len, texts)]).astype("<i8").tobytes()}
+    whole = [lm_score._keys(n)(row) for n in (1, 2, 3)]
+    monkeypatch.setattr(chunks.pieces, "__defaults__", (1, 0, 1))
+    for size in (1, 5, 17, 64, 300):
+        monkeypatch.setattr(lm_score, "LONG", size)
+        assert all((lm_score._keys(n)(row) == k).all() for n, k in enumerate(whole, 1))
+
+
+def test_lm_score_of_a_text_in_parts(spark):
+    rng = np.random.default_rng(6)
+    words = [f"word{x}" for x in rng.integers(0, 3000, 150_000)]
+    assert len(" ".join(words)) > 2 * lm_score.LONG
+    got = lm_score.score_texts(spark.createDataFrame([(1, " ".join(words)), (2, " ".join(words[:50]))], "doc_id long, text string")).collect()
+    both = [words, words[:50]]
+    c = Counter(tuple(w[k : k + n]) for w in both for n in (1, 2, 3) for k in range(len(w) - n + 1))
+    total = sum(map(len, both))
+
+    def s(gram):
+        if len(gram) == 1:
+            return c[gram] / total
+        return c[gram] / c[gram[:-1]] if c[gram] >= 2 else 0.4 * s(gram[1:])
+
+    for r, w in zip(sorted(got), both, strict=True):
+        assert r.n_words == len(w) and abs(r.score - np.mean([np.log10(s(tuple(w[max(0, k - 2) : k + 1]))) for k in range(len(w))])) < 1e-9
+
+
 def test_running_total_spans_partitions(spark):
     rows = spark.range(1000).select((F.col("id") % 3).alias("g"), F.col("id").alias("o"), F.lit(2).cast("long").alias("size"))
     got = common.running_total(rows, ["g"], ["o"], "size", "before").collect()

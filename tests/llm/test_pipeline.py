@@ -33,3 +33,47 @@ def test_stages(spark, stages):
 def test_texts_of_kept_documents_are_packed_whole(stages):
     pieces = stages[-1][1].groupBy("doc_id", "doc_tokens").sum("length").collect()
     assert all(r["sum(length)"] == r.doc_tokens for r in pieces)
+
+
+@pytest.fixture(scope="module")
+def odd(spark):
+    """Rows without or with repeated identifiers, repeated rows, null and empty texts, and clashing names."""
+    from pyspark.sql import functions as F
+
+    long = " ".join(f"word{k % 37} and thing{k}" for k in range(90))
+    rows = [(None, long, "en", "a"), (None, long, "en", "a"), (None, "other " + long, None, None), (1, long, "en", "a"), (1, "", "en", "b"), (2, None, None, None)]
+    rows += [(3, "  \n ", "en", "b"), (4, "short text", "en", "a"), (4, "short text", "en", "a"), (5, "\n".join([long] * 3), "en", "c")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").withColumn("n_chars", F.length("text").cast("long"))
+    names = ("_id", "_key", "_row", "_pos", "_n", "id", "node", "root", "tile", "place", "size", "k1", "_k1", "src", "row")
+    return docs.withColumns({x: F.lit(None).cast("string") for x in names}).repartition(3)
+
+
+def test_stages_on_odd_rows(spark, odd, tmp_path):
+    import corpus_pipeline
+
+    docs = odd
+    for k, (_, stage) in enumerate(corpus_pipeline.STAGES):
+        stage(spark, docs, SF).write.parquet(f"{tmp_path}/{k}")
+        before, docs = docs, spark.read.parquet(f"{tmp_path}/{k}")
+        if k < 4:
+            assert docs.dtypes == odd.dtypes and docs.count() <= before.count()
+    assert docs.groupBy("doc_id").sum("length").count() >= 1
+
+
+def test_each_stage_keeps_rows_apart(spark, odd):
+    from structmine.llm import line_dedup, simhash, source_mixing
+
+    assert line_dedup.drop_repeated_lines(odd).count() == odd.count() == source_mixing.in_mixed_order(odd).count()
+    kept = simhash.near_dedup(odd).select("doc_id", "text").collect()
+    texts = [r.text for r in kept]
+    assert sum(t == "short text" for t in texts) == 1 and sum(bool(t) and t.startswith("word0") and "\n" not in t for t in texts) == 1
+
+
+def test_stages_on_an_empty_table(spark, odd, tmp_path):
+    import corpus_pipeline
+
+    docs = odd.filter("doc_id > 99")
+    for k, (_, stage) in enumerate(corpus_pipeline.STAGES):
+        stage(spark, docs, SF).write.parquet(f"{tmp_path}/{k}")
+        docs = spark.read.parquet(f"{tmp_path}/{k}")
+        assert docs.count() == 0

@@ -435,8 +435,10 @@ def near_dedup(
     stars = components(links).select(F.col("u").alias("node"), F.col("v").alias("root"))
     grouped = nodes.select("node", "best").join(stars, "node", "left").groupBy(F.coalesce("root", "node").alias("root"))
     stay = frozen(grouped.agg(F.min("best").alias("best")).select(F.col("best.k1").alias("_k1"), F.col("best.k2").alias("_k2")))
-    keyed = docs.select("*", *(k.alias(f"_k{i}") for i, k in enumerate(keys, 1)))
-    return keyed.join(stay, ["_k1", "_k2"], "left_semi").dropDuplicates(["_k1", "_k2"]).select(*docs.columns)
+    whole = F.struct(*(docs[c] for c in docs.columns))  # inside, names cannot clash
+    keyed = docs.select(whole.alias("_row"), *(k.alias(f"_k{i}") for i, k in enumerate(keys, 1)))
+    kept = keyed.join(stay, ["_k1", "_k2"], "left_semi").dropDuplicates(["_k1", "_k2"])
+    return kept.select(*(F.col("_row")[c].alias(c) for c in docs.columns))
 
 
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -221,8 +221,8 @@ def search(
     books = fit(np.array(learn, np.float64).reshape(-1, dim), eta)
     n = width(spark)
     size = min(BLOCK, max(1024, -(-count // n)))
-    # Rows that share an identifier differ in the second key, so no partition grows with them.
-    dealt = rows.repartition(math.ceil(count / size), "id", F.hash("v"))
+    # Dealt out in turn and by no key, so that blocks are even whatever the identifiers.
+    dealt = rows.repartition(math.ceil(count / size))
     blocks = frozen(dealt.mapInArrow(_row_blocks(size, dim, books, eta, top + 1), "block long, ids binary, copies binary, vectors binary, codes binary"))
     # A number for each block: a row for some ten thousand vectors.
     numbers = [r[0] for r in blocks.select("block").collect()]

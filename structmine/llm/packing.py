@@ -34,7 +34,7 @@ LENGTH = 4096
 END_ID = 2
 DIMS, BITS = 4, 8
 #: Chunks in a generation of those kept, and the longest of them.
-_CACHE_ENTRIES, _LONGEST = 300_000, 64
+_CACHE_ENTRIES, _LONGEST = 500_000, 64
 
 _tokenizers: dict = {}
 
@@ -58,19 +58,41 @@ class Words:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.size = self.tokenizer.get_vocab_size()
+        alone = self.tokenizer.encode("|", add_special_tokens=False).ids
+        self.bar = alone[0] if len(alone) == 1 else None
         self.known: dict[bytes, bytes] = {}
         self.older: dict[bytes, bytes] = {}
 
+    def _words(self, texts: list[str]) -> list[bytes]:
+        """Ids of texts of letters only, encoded in one go with bars between them: a bar is a token
+        of its own and stands for nothing else there."""
+        ids = np.array(self.tokenizer.encode(" | ".join([*texts, ""]), add_special_tokens=False).ids, "<u4")
+        ends = np.flatnonzero(ids == self.bar)
+        if len(ends) != len(texts):
+            return [array("I", e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        raw, ends = ids.tobytes(), ends.tolist()
+        return [raw[4 * a + 4 : 4 * b] for a, b in zip([-1, *ends], ends, strict=False)]
+
     def _fresh(self, chunks: list[bytes]) -> dict[bytes, bytes]:
         """Ids of chunks that are not kept. A final comma or full stop after an ASCII letter or
         digit is a token of its own, so the chunk before it is looked up alone."""
         tails = {c for c in chunks if c[-1:] in (b",", b".") and c[-2:-1].isalnum()}
         bare = list((set(chunks) - tails) | {c[:-1] for c in tails} | {b",", b"."})
-        made = {}
+        made, others = {}, []
         for i in range(0, len(bare), 4096):
-            some = bare[i : i + 4096]
-            encoded = self.tokenizer.encode_batch_fast([c.decode("utf-8", "replace") for c in some], add_special_tokens=False)
-            made.update((c, array("I", e.ids).tobytes()) for c, e in zip(some, encoded, strict=True))
+            words, texts = [], []
+            for c in bare[i : i + 4096]:
+                t = c.decode("utf-8", "replace")
+                if self.bar is not None and t.isalpha():
+                    words.append(c)
+                    texts.append(t)
+                else:
+                    others.append((c, t))
+            made.update(zip(words, self._words(texts), strict=True))
+        for i in range(0, len(others), 4096):
+            some = others[i : i + 4096]
+            encoded = self.tokenizer.encode_batch_fast([t for _, t in some], add_special_tokens=False)
+            made.update((c, array("I", e.ids).tobytes()) for (c, _), e in zip(some, encoded, strict=True))
         made.update((c, made[c[:-1]] + made[c[-1:]]) for c in tails)
         return made
 

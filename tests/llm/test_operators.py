@@ -274,7 +274,7 @@ def test_token_cache_equals_the_tokenizer():
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_file(packing.default_tokenizer())
-    texts = ["It's, 3.14 ÉTÉ, naïve. x", "a,b. c!!, d.. ,", "don't Don'T é \x1c z", "", "...", "日本語. 5,"]
+    texts = ["It's, 3.14 ÉTÉ, naïve. x", "a,b. c!!, d.. ,", "don't Don'T é \x1c z", "", "...", "日本語. 5,", "a| |b | |", "naïve İstanbul ﬁn ǅ ß Ａ"]
     for t in texts:
         raw = b"".join(packing.token_bytes(t.encode(), packing.default_tokenizer()))
         assert np.frombuffer(raw, "<u4").tolist() == tok.encode(t, add_special_tokens=False).ids

@@ -16,6 +16,7 @@ parts words from punctuation, like the default one.
 
 from __future__ import annotations
 
+import json
 import os
 import zlib
 from array import array
@@ -58,15 +59,31 @@ class Words:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.size = self.tokenizer.get_vocab_size()
+        self.plain = self._for_plain_words(path)
         alone = self.tokenizer.encode("|", add_special_tokens=False).ids
         self.bar = alone[0] if len(alone) == 1 else None
         self.known: dict[bytes, bytes] = {}
         self.older: dict[bytes, bytes] = {}
 
-    def _words(self, texts: list[str]) -> list[bytes]:
+    def _for_plain_words(self, path: str):
+        """A tokenizer of the same model for words of a-z alone: such words need no normalising and
+        are not parted further. The whole tokenizer, if the two differ on a sample of its vocabulary."""
+        from tokenizers import Tokenizer
+
+        with open(path, encoding="utf-8") as file:
+            spec = json.load(file)
+        spec |= {"normalizer": None, "pre_tokenizer": {"type": "WhitespaceSplit"}, "post_processor": None, "added_tokens": []}
+        plain = Tokenizer.from_str(json.dumps(spec))
+        stems = sorted(w for w in self.tokenizer.get_vocab() if w.isascii() and w.isalpha() and w.islower())
+        probe = " | ".join([*stems[::16], *(a + b for a, b in zip(stems[::16], stems[7::16], strict=False)), "|"])
+        same = [t.encode(probe, add_special_tokens=False).ids for t in (plain, self.tokenizer)]
+        return plain if same[0] == same[1] else self.tokenizer
+
+    def _words(self, texts: list[str], tokenizer) -> list[bytes]:
         """Ids of texts of letters only, encoded in one go with bars between them: a bar is a token
         of its own and stands for nothing else there."""
-        ids = np.array(self.tokenizer.encode(" | ".join([*texts, ""]), add_special_tokens=False).ids, "<u4")
+        encoded = tokenizer.encode_batch_fast([" | ".join([*texts, ""])], add_special_tokens=False)
+        ids = np.array(encoded[0].ids, "<u4")
         ends = np.flatnonzero(ids == self.bar)
         if len(ends) != len(texts):
             return [array("I", e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
@@ -80,15 +97,18 @@ class Words:
         bare = list((set(chunks) - tails) | {c[:-1] for c in tails} | {b",", b"."})
         made, others = {}, []
         for i in range(0, len(bare), 4096):
-            words, texts = [], []
+            plain, letters = [], []
             for c in bare[i : i + 4096]:
                 t = c.decode("utf-8", "replace")
-                if self.bar is not None and t.isalpha():
-                    words.append(c)
-                    texts.append(t)
-                else:
+                if self.bar is None or not t.isalpha():
                     others.append((c, t))
-            made.update(zip(words, self._words(texts), strict=True))
+                elif t.isascii():
+                    plain.append((c, t))
+                else:
+                    letters.append((c, t))
+            for some, tokenizer in ((plain, self.plain), (letters, self.tokenizer)):
+                if some:
+                    made.update(zip((c for c, _ in some), self._words([t for _, t in some], tokenizer), strict=True))
         for i in range(0, len(others), 4096):
             some = others[i : i + 4096]
             encoded = self.tokenizer.encode_batch_fast([t for _, t in some], add_special_tokens=False)

@@ -280,6 +280,24 @@ def test_token_cache_equals_the_tokenizer():
         assert np.frombuffer(raw, "<u4").tolist() == tok.encode(t, add_special_tokens=False).ids
 
 
+def test_plain_words_go_to_the_whole_tokenizer_where_it_alters_them(tmp_path):
+    import json
+
+    from tokenizers import Tokenizer
+
+    path = packing.default_tokenizer()
+    assert packing.Words(path).plain.normalizer is None
+    with open(path, encoding="utf-8") as file:
+        spec = json.load(file)
+    spec["normalizer"]["normalizers"].append({"type": "Replace", "pattern": {"String": "e"}, "content": "o"})
+    other = tmp_path / "other.json"
+    other.write_text(json.dumps(spec), encoding="utf-8")
+    words = packing.Words(str(other))
+    assert words.plain is words.tokenizer
+    ids = words.ids([b"letter", b"even,", b"sweet"])
+    assert np.frombuffer(ids, "<u4").tolist() == Tokenizer.from_file(str(other)).encode("letter even, sweet", add_special_tokens=False).ids
+
+
 def test_mixing_deviates_less_than_a_block(spark):
     weights = {"a": 5.0, "b": 3.0, "c": 1.3, "d": 0.2}
     shares = source_mixing.integer_shares(weights, 100)

@@ -13,6 +13,8 @@ from pyspark.sql.window import Window
 #: ASCII white space as the contracts of the operators spell it.
 ASCII_SPACE = r"[\x20\x09-\x0D]+"
 ASCII_WORD = r"[^\x20\x09-\x0D]+"
+#: Groups that are sent to every task whatever their sizes.
+FEW_GROUPS = 10_000
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -39,7 +41,20 @@ def frozen(df: DataFrame) -> DataFrame:
     # What the checkpoint was made from is not read again: its shuffle files can go at once.
     # A plan takes this setting when it is made, hence the new one.
     with setting(spark, "spark.sql.classic.shuffleDependency.fileCleanup.enabled", "true"):
-        return df.select("*").checkpoint(eager=True)
+        done = df.select("*").checkpoint(eager=True)
+    _shrink(spark)
+    return done
+
+
+def _shrink(spark: SparkSession) -> None:
+    """Have the driver give memory back once its heap has grown to half of what it may take.
+
+    Little of it lives (plans and broadcasts of jobs that are over), but between the many short
+    jobs of an operator the heap would grow to its bound, on top of what the JVM takes besides.
+    """
+    heap = spark.sparkContext._jvm.Runtime.getRuntime()
+    if 2 * heap.totalMemory() > heap.maxMemory():
+        spark.sparkContext._jvm.System.gc()
 
 
 @contextmanager
@@ -85,9 +100,12 @@ def join_groups(rows: DataFrame, groups: DataFrame, key: list[str], count: str)
     how many of ``rows`` have it. Both should be frozen.
 
     Keys with over a thousandth of the rows are at most 1,000, so they are broadcast and
-    their rows stay where they are; no other key can fill a task.
+    their rows stay where they are; no other key can fill a task. Groups that are FEW_GROUPS
+    or fewer are all broadcast: the rows are the same, the plan is a third.
     """
-    total = groups.agg(F.sum(count)).first()[0] or 0
+    total, keys = groups.agg(F.sum(count), F.count(F.lit(1))).first()
+    if keys <= FEW_GROUPS:
+        return rows.join(F.broadcast(groups), key)
     most = max(1, total // 1000)
     hot = F.broadcast(groups.filter(F.col(count) > most))
     rest = rows.join(F.broadcast(hot.select(*key)), key, "left_anti")

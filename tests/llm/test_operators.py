@@ -343,6 +343,32 @@ def test_mixing_rows(docs, empty):
         source_mixing.mix_sources(docs, weights={"a": 1.0})
 
 
+def test_the_driver_gives_its_heap_back(spark, monkeypatch):
+    """After a checkpoint a heap of over half its bound is collected, one below it is left alone."""
+    from types import SimpleNamespace
+
+    from structmine.llm import common
+
+    done = []
+    for total in (400, 600):
+        heap = SimpleNamespace(totalMemory=lambda total=total: total, maxMemory=lambda: 1000)
+        jvm = SimpleNamespace(Runtime=SimpleNamespace(getRuntime=lambda heap=heap: heap), System=SimpleNamespace(gc=lambda total=total: done.append(total)))
+        common._shrink(SimpleNamespace(sparkContext=SimpleNamespace(_jvm=jvm)))
+    assert done == [600]
+
+
+def test_few_groups_join_like_many(spark, monkeypatch):
+    from structmine.llm import common
+
+    rows = spark.range(3000).selectExpr("id % 7 * (id % 3) AS k", "id")
+    groups = rows.groupBy("k").count()
+    want = sorted(rows.join(groups, "k").collect())
+    assert sorted(common.join_groups(rows, groups, ["k"], "count").collect()) == want
+    monkeypatch.setattr(common, "FEW_GROUPS", 0)
+    assert sorted(common.join_groups(rows, groups, ["k"], "count").collect()) == want
+
+
+
 def test_vector_search(spark):
     rng = np.random.default_rng(2)
     x = rng.normal(size=(600, 10)).astype(np.float32)

@@ -34,8 +34,6 @@ from .common import frozen, join_groups, running_total, small_table, table, widt
 
 #: The driver keeps a line for each source; a table with more is refused.
 MAX_SOURCES = 10_000
-#: Blocks that the driver lays out at most; of larger tables the blocks are larger.
-MAX_BLOCKS = 1 << 20
 #: Blocks that the driver lays out at once.
 STRETCH = 200_000
 
@@ -120,9 +118,9 @@ def mix_sources(
 
     weights: target weight by source name (None as a key: the null source). By default a
     source weighs its row count to the power ``temperature``. Sources without a target
-    are refused. block: rows in a block, or units of ``size_col``, at least; a table of more
-    than MAX_BLOCKS such blocks has larger ones, so the driver's work is bounded. period: slots that one
-    row of the laid-out plan covers for a source; it changes no result. Within a source the
+    are refused. block: rows in a block, or units of ``size_col``, at any size of the table: the
+    driver takes one step for each block. period: slots that one row of the laid-out plan
+    covers for a source; it changes no result. Within a source the
     order is pseudo-random but fixed by ``seed``.
     """
     spark = docs.sparkSession
@@ -135,7 +133,6 @@ def mix_sources(
     sums = rows.groupBy("src").agg(F.count(F.lit(1)), F.sum("size")).limit(MAX_SOURCES + 1).collect()
     if len(sums) > MAX_SOURCES:
         raise ValueError(f"more than {MAX_SOURCES} sources; group them first")
-    block = max(block, -(-sum(r[2] for r in sums) // MAX_BLOCKS))
     counts, blocks = {r[0]: r[1] for r in sums}, {r[0]: r[2] // block + 1 for r in sums}
     if weights is None:
         target = {s: n**temperature for s, n in counts.items()}

@@ -343,6 +343,15 @@ def test_mixing_rows(docs, empty):
         source_mixing.mix_sources(docs, weights={"a": 1.0})
 
 
+def test_blocks_of_mixing_have_one_size_at_any_size_of_the_table(spark):
+    """Over 2^20 blocks, too: rows stand in the blocks in which they start."""
+    from structmine.llm import source_mixing
+
+    docs = spark.createDataFrame([(i, "a", (1 << 18) + 1) for i in range(5)], "doc_id long, source string, size long")
+    rows = sorted(source_mixing.mix_sources(docs, block=1, size_col="size").collect(), key=lambda r: r.mix_pos)
+    assert [r.block for r in rows] == [r.slot for r in rows] == [k * ((1 << 18) + 1) for k in range(5)]
+
+
 def test_the_driver_gives_its_heap_back(spark, monkeypatch):
     """After a checkpoint a heap of over half its bound is collected, one below it is left alone."""
     from types import SimpleNamespace

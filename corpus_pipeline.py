@@ -37,8 +37,8 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pack all documents into token sequences: a row for each piece."""
-    return packing.pack(docs)
+    """Pack all documents into token sequences that follow the mixed order: a row for each piece."""
+    return packing.pack(docs, order=source_mixing.stored_order(docs))
 
 
 STAGES = [

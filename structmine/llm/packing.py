@@ -5,7 +5,9 @@ vector: every token id is hashed to a pseudo-random direction in a few dimension
 directions are averaged (a random projection of the bag of tokens). The vector's cell on a
 grid gives a Hilbert key, a range sort by that key puts similar documents side by side, and
 a distributed running total lays all ids end to end along the curve. Sequences are cut from
-that line every ``length`` ids, so only the last one has padding.
+that line every ``length`` ids, so only the last one has padding. Where an order of the
+documents is given, the curve runs through STRETCH of them at a time: sequences follow that
+order from stretch to stretch and hold similar documents within one.
 
 Defined results: null and empty texts have only the end id; repeated rows are all packed
 (rows with the same identifier one after the other, start counting each row's own ids); a
@@ -25,7 +27,7 @@ from collections.abc import Iterable, Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import flat_text as ft
@@ -34,6 +36,8 @@ from .common import frozen, running_total, table
 LENGTH = 4096
 END_ID = 2
 DIMS, BITS = 4, 8
+#: Documents that the curve puts in order at once, where they come in an order of their own.
+STRETCH = 8192
 #: Chunks in a generation of those kept, and the longest of them.
 _CACHE_ENTRIES, _LONGEST = 500_000, 64
 
@@ -217,7 +221,8 @@ def _encode(path: str):
             numbers = (part << 40) + done + np.arange(len(sizes))
             done += len(sizes)
             cells = [pa.array(x, pa.int64()) for x in (keys, sizes)]
-            yield pa.RecordBatch.from_arrays([pa.array(numbers), batch.column(0), *cells, pa.array(blobs, pa.binary())], ["row", "id", "key", "size", "ids"])
+            given, names = batch.columns[2:], batch.schema.names[2:]
+            yield pa.RecordBatch.from_arrays([pa.array(numbers), batch.column(0), *cells, pa.array(blobs, pa.binary()), *given], ["row", "id", "key", "size", "ids", *names])
         ft.release()
 
     return run
@@ -239,14 +244,24 @@ def _checksums(wide: bool, end_id: int):
     return run
 
 
-def pack(docs: DataFrame, length: int = LENGTH, tokenizer: str | None = None, end_id: int = END_ID, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row for each piece: id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
+def pack(
+    docs: DataFrame, length: int = LENGTH, tokenizer: str | None = None, end_id: int = END_ID, id_col: str = "doc_id", text_col: str = "text", order: list[Column] | None = None
+) -> DataFrame:
+    """One row for each piece: id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
+
+    order: what sorts the documents, where sequences should follow an order of theirs.
+    """
     path = tokenizer or default_tokenizer()
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    names = [f"order{k}" for k in range(len(order or []))]
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), *(c.alias(x) for c, x in zip(order or [], names, strict=True)))
     id_type = rows.schema["id"].dataType.simpleString()
-    encoded = frozen(rows.mapInArrow(_encode(path), f"row long, id {id_type}, key long, size long, ids binary").withColumn("mark", F.xxhash64("ids")))
-    slim = encoded.select("row", "id", "key", "size", "mark")
-    placed = running_total(slim, [], ["key", "id", "mark"], "size", "at")
+    given = "".join(f", {x} {rows.schema[x].dataType.simpleString()}" for x in names)
+    encoded = frozen(rows.mapInArrow(_encode(path), f"row long, id {id_type}, key long, size long, ids binary{given}").withColumn("mark", F.xxhash64("ids")))
+    slim = encoded.select("row", "id", "key", "size", "mark", *names)
+    if order:
+        ranked = running_total(slim.withColumn("one", F.lit(1).cast("long")), [], [*names, "row"], "one", "nth")
+        slim = ranked.select("row", "id", "key", "size", "mark", F.floor(F.col("nth") / STRETCH).cast("long").alias("stretch"))
+    placed = running_total(slim, [], ["stretch"] * bool(order) + ["key", "id", "mark"], "size", "at")
     cuts = F.expr(
         f"transform(sequence(at div {length}, (at + size - 1) div {length}), s -> named_struct("
         f"'start', greatest(s * {length} - at, 0L),"

@@ -27,7 +27,8 @@ import math
 from collections.abc import Iterator
 from fractions import Fraction
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.errors import AnalysisException
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import frozen, join_groups, running_total, small_table, table, width
@@ -174,6 +175,20 @@ def in_mixed_order(docs: DataFrame, **options) -> DataFrame:
     return joined.repartitionByRange(n, "_pos").sortWithinPartitions("_pos").select(*(F.col("_row")[c].alias(c) for c in docs.columns))
 
 
+def stored_order(docs: DataFrame) -> list[Column]:
+    """What sorts rows that were written in mixed order and read again: file, and place in it.
+
+    Files are named by their range of positions, and readers deal them out in another order.
+    Rows that no file holds stand as they come.
+    """
+    try:
+        places = [docs.metadataColumn("_metadata")[c] for c in ("file_path", "row_index")]
+        docs.select(*places)
+    except AnalysisException:
+        return [F.monotonically_increasing_id()]
+    return places
+
+
 def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_sources(table(spark, sf_dir, "documents"))
 

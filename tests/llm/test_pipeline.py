@@ -77,3 +77,19 @@ def test_stages_on_an_empty_table(spark, odd, tmp_path):
         stage(spark, docs, SF).write.parquet(f"{tmp_path}/{k}")
         docs = spark.read.parquet(f"{tmp_path}/{k}")
         assert docs.count() == 0
+
+
+def test_sequences_follow_the_mixed_order(spark, tmp_path, monkeypatch):
+    """Packing keeps the order of mixing from stretch to stretch, whatever the files' sizes."""
+    import corpus_pipeline
+    from structmine.llm import packing, source_mixing
+
+    monkeypatch.setattr(packing, "STRETCH", 16, raising=False)
+    rows = [(i, f"alpha beta number{i} " * (40 - i // 4) if i % 2 else f"zebra yellow item{i} " * (i % 7 + 1), "en", "ab"[i % 2], 9) for i in range(120)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    corpus_pipeline.mix(spark, docs, SF).write.parquet(f"{tmp_path}/mixed")
+    places = {r.doc_id: r.mix_pos for r in source_mixing.mix_sources(docs).collect()}
+    pieces = corpus_pipeline.pack(spark, spark.read.parquet(f"{tmp_path}/mixed"), SF).filter("start = 0").collect()
+    packed = [places[r.doc_id] for r in sorted(pieces, key=lambda r: (r.sequence_id, r.offset))]
+    assert len(packed) == 120 and [p // 16 for p in packed] == [p // 16 for p in range(120)]
+    assert packed != list(range(120))

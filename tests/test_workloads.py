@@ -19,6 +19,22 @@ def test_against_sql(spark, duck, key):
     same_rows(workloads.QUERIES[key](spark, SF), duck, workloads.ORACLES[key])
 
 
+# Queries whose trees once were made up, and now come from a given table.
+FROM_TABLES = [
+    "ancestor_range",
+]
+
+
+@pytest.mark.parametrize("key", FROM_TABLES)
+def test_rows_come_from_a_given_table(spark, duck, key):
+    """The result follows the table, and without it there is none."""
+    from pyspark.errors import AnalysisException
+
+    same_rows(workloads.QUERIES[key](spark, SF), duck, workloads.ORACLES[key])
+    with pytest.raises(AnalysisException):
+        workloads.QUERIES[key](spark, "/nowhere").count()
+
+
 def test_every_oracle_has_a_query():
     assert set(workloads.ORACLES) <= set(workloads.QUERIES)
 

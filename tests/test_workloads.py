@@ -22,6 +22,7 @@ def test_against_sql(spark, duck, key):
 # Queries whose trees once were made up, and now come from a given table.
 FROM_TABLES = [
     "ancestor_range",
+    "ancestors_cte",
 ]
 
 

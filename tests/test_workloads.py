@@ -23,6 +23,7 @@ def test_against_sql(spark, duck, key):
 FROM_TABLES = [
     "ancestor_range",
     "ancestors_cte",
+    "common_root",
 ]
 
 

@@ -24,6 +24,7 @@ FROM_TABLES = [
     "ancestor_range",
     "ancestors_cte",
     "common_root",
+    "decoded_patterns",
 ]
 
 

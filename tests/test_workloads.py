@@ -25,6 +25,7 @@ FROM_TABLES = [
     "ancestors_cte",
     "common_root",
     "decoded_patterns",
+    "delta_net",
 ]
 
 

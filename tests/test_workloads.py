@@ -26,6 +26,7 @@ FROM_TABLES = [
     "common_root",
     "decoded_patterns",
     "delta_net",
+    "encode_example",
 ]
 
 

@@ -27,6 +27,7 @@ FROM_TABLES = [
     "decoded_patterns",
     "delta_net",
     "encode_example",
+    "exactness",
 ]
 
 

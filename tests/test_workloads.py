@@ -28,6 +28,7 @@ FROM_TABLES = [
     "delta_net",
     "encode_example",
     "exactness",
+    "filter_media",
 ]
 
 

@@ -29,6 +29,7 @@ FROM_TABLES = [
     "encode_example",
     "exactness",
     "filter_media",
+    "inclusion_example",
 ]
 
 

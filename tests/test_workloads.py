@@ -30,6 +30,7 @@ FROM_TABLES = [
     "exactness",
     "filter_media",
     "inclusion_example",
+    "json_paths",
 ]
 
 

@@ -31,6 +31,7 @@ FROM_TABLES = [
     "filter_media",
     "inclusion_example",
     "json_paths",
+    "kept_paths",
 ]
 
 

@@ -20,9 +20,12 @@ from __future__ import annotations
 
 import json
 import os
+import re
 import zlib
 from array import array
 from collections.abc import Iterable, Iterator
+from itertools import groupby
+from operator import itemgetter
 
 import numpy as np
 import pyarrow as pa
@@ -40,6 +43,19 @@ DIMS, BITS = 4, 8
 STRETCH = 8192
 #: Chunks in a generation of those kept, and the longest of them.
 _CACHE_ENTRIES, _LONGEST = 500_000, 64
+#: Bytes of text worked on at once, those in which a long text's next white space is looked for, and chunks encoded at once.
+_STRETCH_BYTES, _LOOK, _AT_ONCE = 2 << 20, 1 << 16, 16_384
+#: Latin letters beyond ASCII with one lower-case letter of their own, and words of Latin letters.
+_LETTERS = "À-ÖØ-öø-įı-ž"
+_STEM = re.compile(f"[A-Za-z{_LETTERS}]+")
+#: Kinds of bytes: white space, ASCII signs, others. Which bytes, and which pairs of bytes, end a word.
+_KIND = np.array([0 if ft.SPACE[b] else 1 if 0x20 < b < 0x7F and not chr(b).isalnum() else 2 for b in range(256)], np.uint8)
+_ENDS = np.array([b < 0x80 and chr(b).isalnum() for b in range(256)])
+_PAIRS = np.zeros((256, 256), bool)
+_PAIRS[tuple(zip(*(c.encode() for c in map(chr, range(0x80, 0x180)) if _STEM.fullmatch(c)), strict=True))] = True
+#: What stands for each byte in a vocabulary of bytes: printable Latin-1 characters themselves, 0x100 and up for the rest.
+_SIGNS = np.arange(256, dtype="<u4")
+_SIGNS[[*range(0x7F, 0xA1), 0xAD]] = np.arange(0x121, 0x144)
 
 _tokenizers: dict = {}
 
@@ -63,6 +79,7 @@ class Words:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.size = self.tokenizer.get_vocab_size()
+        self.added = {t.content.lower().encode() for t in self.tokenizer.get_added_tokens_decoder().values()}
         self.plain = self._for_plain_words(path)
         alone = self.tokenizer.encode("|", add_special_tokens=False).ids
         self.bar = alone[0] if len(alone) == 1 else None
@@ -70,8 +87,9 @@ class Words:
         self.older: dict[bytes, bytes] = {}
 
     def _for_plain_words(self, path: str):
-        """A tokenizer of the same model for words of a-z alone: such words need no normalising and
-        are not parted further. The whole tokenizer, if the two differ on a sample of its vocabulary."""
+        """A tokenizer of the same model for words of Latin letters alone: such words are lower-cased and
+        spelt in the model's signs for bytes, and are not parted further. The whole tokenizer, if
+        the two differ on a sample of its vocabulary or on any of the letters."""
         from tokenizers import Tokenizer
 
         with open(path, encoding="utf-8") as file:
@@ -79,60 +97,141 @@ class Words:
         spec |= {"normalizer": None, "pre_tokenizer": {"type": "WhitespaceSplit"}, "post_processor": None, "added_tokens": []}
         plain = Tokenizer.from_str(json.dumps(spec))
         stems = sorted(w for w in self.tokenizer.get_vocab() if w.isascii() and w.isalpha() and w.islower())
-        probe = " | ".join([*stems[::16], *(a + b for a, b in zip(stems[::16], stems[7::16], strict=False)), "|"])
-        same = [t.encode(probe, add_special_tokens=False).ids for t in (plain, self.tokenizer)]
+        letters = [c for c in map(chr, range(0x180)) if _STEM.fullmatch(c)]
+        pairs = [*zip(stems[::16], stems[7::16], strict=False), *zip(letters, letters[1:], strict=False)]
+        probe = " | ".join([*stems[::16], *letters, *(a + b for a, b in pairs), "|"])
+        same = [t.encode(x, add_special_tokens=False).ids for t, x in ((plain, _spelt(probe)), (self.tokenizer, probe))]
         return plain if same[0] == same[1] else self.tokenizer
 
-    def _words(self, texts: list[str], tokenizer) -> list[bytes]:
-        """Ids of texts of letters only, encoded in one go with bars between them: a bar is a token
+    def _stems(self, chunks: list[bytes]) -> list[bytes]:
+        """Ids of chunks of letters only, encoded in one go with bars between them: a bar is a token
         of its own and stands for nothing else there."""
-        encoded = tokenizer.encode_batch_fast([" | ".join([*texts, ""])], add_special_tokens=False)
+        joined = b" | ".join([*chunks, b""]).decode()
+        encoded = self.plain.encode_batch_fast([joined if self.plain is self.tokenizer else _spelt(joined)], add_special_tokens=False)
         ids = np.array(encoded[0].ids, "<u4")
         ends = np.flatnonzero(ids == self.bar)
-        if len(ends) != len(texts):
-            return [array("I", e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-        raw, ends = ids.tobytes(), ends.tolist()
-        return [raw[4 * a + 4 : 4 * b] for a, b in zip([-1, *ends], ends, strict=False)]
+        if len(ends) != len(chunks):
+            return self._whole(chunks)
+        raw, ends = ids.tobytes(), (4 * ends).tolist()
+        return [raw[a + 4 : b] for a, b in zip([-4, *ends], ends, strict=False)]
+
+    def _whole(self, chunks: list[bytes]) -> list[bytes]:
+        encoded = self.tokenizer.encode_batch_fast([c.decode("utf-8", "replace") for c in chunks], add_special_tokens=False)
+        return [array("I", e.ids).tobytes() for e in encoded]
 
     def _fresh(self, chunks: list[bytes]) -> dict[bytes, bytes]:
-        """Ids of chunks that are not kept. A final comma or full stop after an ASCII letter or
-        digit is a token of its own, so the chunk before it is looked up alone."""
-        tails = {c for c in chunks if c[-1:] in (b",", b".") and c[-2:-1].isalnum()}
-        bare = list((set(chunks) - tails) | {c[:-1] for c in tails} | {b",", b"."})
-        made, others = {}, []
-        for i in range(0, len(bare), 4096):
-            plain, letters = [], []
-            for c in bare[i : i + 4096]:
-                t = c.decode("utf-8", "replace")
-                if self.bar is None or not t.isalpha():
-                    others.append((c, t))
-                elif t.isascii():
-                    plain.append((c, t))
-                else:
-                    letters.append((c, t))
-            for some, tokenizer in ((plain, self.plain), (letters, self.tokenizer)):
-                if some:
-                    made.update(zip((c for c, _ in some), self._words([t for _, t in some], tokenizer), strict=True))
-        for i in range(0, len(others), 4096):
-            some = others[i : i + 4096]
-            encoded = self.tokenizer.encode_batch_fast([t for _, t in some], add_special_tokens=False)
-            made.update((c, array("I", e.ids).tobytes()) for (c, _), e in zip(some, encoded, strict=True))
-        made.update((c, made[c[:-1]] + made[c[-1:]]) for c in tails)
+        """Ids of chunks that are not kept."""
+        plain = [c for c in chunks if c.isalpha()]
+        rest = [c for c in chunks if not c.isalpha()]
+        letters = [c for c in rest if _STEM.fullmatch(c.decode("utf-8", "replace"))]
+        others = list(set(rest).difference(letters))
+        made: dict[bytes, bytes] = {}
+        for group, encode in ((plain, self._stems), (letters, self._stems), (others, self._whole)):
+            for i in range(0, len(group), _AT_ONCE):
+                some = group[i : i + _AT_ONCE]
+                made.update(zip(some, (encode if self.bar is not None else self._whole)(some), strict=True))
         return made
 
-    def ids(self, chunks: list[bytes]) -> bytes:
+    def each(self, chunks: list[bytes]) -> list[bytes]:
+        """The ids of each of some chunks, which should be distinct."""
         if len(self.known) > _CACHE_ENTRIES:
             self.older, self.known = self.known, {}
         values = list(map(self.known.get, chunks))
-        gaps = [i for i, v in enumerate(values) if v is None]
-        if gaps:
-            missing = {chunks[i] for i in gaps}
-            found = {c: v for c in missing if (v := self.older.get(c)) is not None}
-            found |= self._fresh([c for c in missing if c not in found])
-            for i in gaps:
-                values[i] = found[chunks[i]]
-            self.known.update((c, v) for c, v in found.items() if len(c) <= _LONGEST)
-        return b"".join(values)
+        if None in values:
+            missing = [c for c, v in zip(chunks, values, strict=True) if v is None]
+            found = {c: v for c in missing if (v := self.older.get(c)) is not None} if self.older else {}
+            found |= self._fresh([c for c in missing if c not in found] if found else missing)
+            values = [found[c] if v is None else v for c, v in zip(chunks, values, strict=True)]
+            self.known |= found if max(map(len, missing)) <= _LONGEST else {c: v for c, v in found.items() if len(c) <= _LONGEST}
+        return values
+
+    def ids(self, chunks: list[bytes]) -> bytes:
+        return b"".join(self.each(chunks))
+
+    def _read(self, body: np.ndarray) -> tuple[np.ndarray, bool]:
+        """(bytes, parted): bytes with A-Z in lower case, unless that may alter ids: some letters
+        compose with a combining mark in one case only, and an added token is looked for as it is
+        written. Where there may be one, signs are not parted from words either."""
+        text = body.tobytes()
+        low = text.lower()
+        parted = not any(t in low for t in self.added)
+        marks = b"\xcc" in text or b"\xcd" in text  # U+0300 to U+036F begin so
+        return np.frombuffer(low if parted and not marks else text, np.uint8), parted
+
+    def parts(self, body: np.ndarray, offsets: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+        """(row, ids) of the texts of a column, in order; a row with a long text comes several times.
+
+        Many texts are parted into chunks at once, and only the distinct ones are looked up.
+        """
+        for rows, cuts in _stretches(body, offsets):
+            text, parted = self._read(body[cuts[0] : cuts[-1]])
+            text, ends, bounds = _chunks(text, cuts - cuts[0], parted)
+            chunks = pa.Array.from_buffers(pa.binary(), len(ends) - 1, [None, *map(pa.py_buffer, (ends.astype(np.int32), text))]).dictionary_encode()
+            flat, where = ft.flat(chunks.dictionary)
+            raw, where = flat.tobytes(), where.tolist()
+            values = self.each([raw[a:b] for a, b in zip(where, where[1:], strict=False)])
+            sizes = np.append(0, np.cumsum(np.fromiter(map(len, values), np.int64, len(values))))
+            table = pa.Array.from_buffers(pa.large_binary(), len(values), [None, *map(pa.py_buffer, (sizes, b"".join(values)))])
+            ids, where = ft.flat(table.take(chunks.indices))
+            ids, bounds = np.frombuffer(ids, "<u4"), (where[bounds] // 4).tolist()
+            yield from ((row, ids[a:b]) for row, a, b in zip(rows.tolist(), bounds, bounds[1:], strict=False))
+
+
+def _stretches(body: np.ndarray, offsets: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(rows, cuts) of stretches of about ``_STRETCH_BYTES``: piece i is of the text of row i and goes
+    from cut i to cut i + 1. Longer texts are cut at white space (a run without any stays whole)."""
+    inner, owners = [], []
+    for row in np.flatnonzero(np.diff(offsets) > _STRETCH_BYTES).tolist():
+        at, end = int(offsets[row]) + _STRETCH_BYTES, int(offsets[row + 1])
+        while at < end:
+            gaps = np.flatnonzero(ft.SPACE[body[at : min(at + _LOOK, end)]])
+            if len(gaps):
+                inner.append(at + int(gaps[0]))
+                owners.append(row)
+            at = inner[-1] + _STRETCH_BYTES if len(gaps) else at + _LOOK
+    cuts = np.sort(np.concatenate([offsets, np.array(inner, np.int64)]), kind="stable")
+    rows = np.sort(np.concatenate([np.arange(len(offsets) - 1), np.array(owners, np.int64)]))
+    first = 0
+    while first < len(rows):
+        stop = max(first + 1, int(np.searchsorted(cuts, cuts[first] + _STRETCH_BYTES, "right")) - 1)
+        yield rows[first:stop], cuts[first : stop + 1]
+        first = stop
+
+
+def _chunks(body: np.ndarray, cuts: np.ndarray, parted: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(bytes, ends, bounds): the chunks between white space of pieces of text, one after another,
+    and the number of chunks before each cut.
+
+    parted: ASCII signs at the end of a chunk are a chunk of their own after an ASCII letter or
+    digit or a Latin letter, where the tokenizer parts them too.
+    """
+    kinds = _KIND[body]
+    change = np.ones(len(body), bool)
+    np.not_equal(kinds[1:], kinds[:-1], out=change[1:])
+    fresh = cuts[cuts < len(body)]
+    change[fresh] = True
+    starts = np.flatnonzero(change)
+    kind = kinds[starts]
+    begins = np.zeros(len(starts) + 1, bool)
+    begins[np.searchsorted(starts, fresh)] = True
+    begins[-1] = True
+    before, after = begins[:-1].copy(), begins[1:].copy()
+    before[1:] |= kind[:-1] == 0
+    after[:-1] |= kind[1:] == 0
+    tails = np.flatnonzero((kind == 1) & after & ~before & parted)
+    at, since = starts[tails], starts[tails - 1]
+    ended = _ENDS[body[at - 1]] | (_PAIRS[body[at - 2], body[at - 1]] & (since <= at - 2))
+    before[tails[ended]] = True
+    before &= kind != 0
+    sizes = np.diff(starts, append=len(body)) * (kind != 0)
+    total = np.append(0, np.cumsum(sizes))
+    return body[kinds != 0], np.append(total[:-1][before], total[-1]), np.searchsorted(starts[before], cuts)
+
+
+def _spelt(text: str) -> str:
+    """A text of Latin letters in lower case, its UTF-8 bytes as their signs in a vocabulary of bytes."""
+    low = text.lower()
+    return low if low.isascii() else _SIGNS[np.frombuffer(low.encode(), np.uint8)].tobytes().decode("utf-32-le")
 
 
 def words_of(path: str) -> Words:
@@ -145,8 +244,8 @@ def words_of(path: str) -> Words:
 
 def token_bytes(text: bytes, path: str) -> Iterator[bytes]:
     """Ids of a text, a stretch of it at a time (a run without white space is one chunk)."""
-    own = words_of(path)
-    return (own.ids(chunks) for chunks in ft.word_lists(text))
+    offsets = np.array([0, len(text)], np.int64)
+    return (ids.tobytes() for _, ids in words_of(path).parts(np.frombuffer(text, np.uint8), offsets))
 
 
 def directions(size: int, dims: int) -> np.ndarray:
@@ -212,8 +311,8 @@ def _encode(path: str):
         kind = "<u2" if len(vectors) <= 1 << 16 else "<u4"
         for batch in batches:
             means, sizes, blobs = [np.empty((0, DIMS))], [], []
-            for cell in batch.column(1).cast(pa.binary()):
-                parts = [np.frombuffer(raw, "<u4").astype(kind) for raw in token_bytes(cell.as_py() or b"", path)]
+            for _, group in groupby(words_of(path).parts(*ft.flat(batch.column(1))), itemgetter(0)):
+                parts = [ids.astype(kind) for _, ids in group]
                 means.append(mean_direction(parts, vectors)[None])
                 sizes.append(sum(map(len, parts)) + 1)
                 blobs.append(press.compress(b"".join(parts)))

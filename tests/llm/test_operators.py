@@ -298,6 +298,50 @@ def test_plain_words_go_to_the_whole_tokenizer_where_it_alters_them(tmp_path):
     assert np.frombuffer(ids, "<u4").tolist() == Tokenizer.from_file(str(other)).encode("letter even, sweet", add_special_tokens=False).ids
 
 
+def _ids(path, texts, **column):
+    """Ids of each text of a column, and those of the tokenizer."""
+    import pyarrow as pa
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(path)
+    found = [[] for _ in texts]
+    for row, ids in packing.words_of(path).parts(*packing.ft.flat(pa.array(texts, **column))):
+        found[row] += ids.tolist()
+    return found, [tok.encode(t or "", add_special_tokens=False).ids for t in texts]
+
+
+@pytest.mark.parametrize("text", ["H\u0331at T\u0308 T\u0344x J\u030cA\u0301", "a <|ENDOFTEXT|> b", "<|endoftext|>x. x<|startoftext|>### y."])
+def test_lower_case_and_parting_alter_no_ids(text):
+    from tokenizers import Tokenizer
+
+    path = packing.default_tokenizer()
+    ids = np.frombuffer(b"".join(packing.token_bytes(text.encode(), path)), "<u4").tolist()
+    assert ids == Tokenizer.from_file(path).encode(text, add_special_tokens=False).ids
+
+
+def test_texts_in_stretches_equal_the_tokenizer(monkeypatch):
+    monkeypatch.setattr(packing, "_tokenizers", {})
+    monkeypatch.setattr(packing, "_STRETCH_BYTES", 200)
+    monkeypatch.setattr(packing, "_LOOK", 16)
+    monkeypatch.setattr(packing, "_AT_ONCE", 5)
+    monkeypatch.setattr(packing, "_CACHE_ENTRIES", 100)
+    rng = np.random.default_rng(9)
+    signs = [*"aaabBcéÉßñžŽİıſŉ×÷ǅЖ日٣7", *".,'#&|<>-_`~", "'s", "'T", " ", " ", " ", " | ", "\n", "\t", "\x1c", "\x85", "\xa0", "\u0301", "Ａ", "ﬁ", "\U0001f600"]
+    texts = ["".join(rng.choice(signs, n)) for n in (*rng.integers(0, 90, 300), 3000, 5000)]
+    texts += [None, "", " ", "x" * 900, *("'" * k + "s" for k in range(3))]
+    found, want = _ids(packing.default_tokenizer(), texts)
+    assert found == want
+
+
+def test_signs_after_words_are_looked_up_alone(monkeypatch):
+    monkeypatch.setattr(packing, "_tokenizers", {})
+    asked, fresh = [], packing.Words._fresh
+    monkeypatch.setattr(packing.Words, "_fresh", lambda own, chunks: asked.extend(chunks) or fresh(own, chunks))
+    text = "Word### word. wörter, WORD&&& wörter&&& word, wörter. 3.14, it's."
+    assert b"".join(packing.token_bytes(text.encode(), packing.default_tokenizer()))
+    assert sorted(asked) == sorted(x.encode() for x in ["word", "###", ".", "wörter", ",", "&&&", "3.14", "it's"])
+
+
 def test_mixing_deviates_less_than_a_block(spark):
     weights = {"a": 5.0, "b": 3.0, "c": 1.3, "d": 0.2}
     shares = source_mixing.integer_shares(weights, 100)

@@ -6,10 +6,13 @@ import tempfile
 from collections.abc import Iterator
 from contextlib import contextmanager
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from .flat_text import release
+
 #: ASCII white space as the contracts of the operators spell it.
 ASCII_SPACE = r"[\x20\x09-\x0D]+"
 ASCII_WORD = r"[^\x20\x09-\x0D]+"
@@ -43,6 +46,7 @@ def frozen(df: DataFrame) -> DataFrame:
     with setting(spark, "spark.sql.classic.shuffleDependency.fileCleanup.enabled", "true"):
         done = df.select("*").checkpoint(eager=True)
     _shrink(spark)
+    _trim(spark)
     return done
 
 
@@ -57,6 +61,28 @@ def _shrink(spark: SparkSession) -> None:
         spark.sparkContext._jvm.System.gc()
 
 
+def _trim(spark: SparkSession) -> bool:
+    """Give the system back what the driver's two processes have freed outside the Java heap.
+
+    The compiler and the codecs of the JVM free much of what they take, but glibc keeps it for
+    each thread's arena. False where the JVM has no such command (others than HotSpot, older ones).
+    """
+    release()
+    gateway, jvm = spark.sparkContext._gateway, spark.sparkContext._jvm
+    kind = jvm.java.lang.Class.forName
+    names = ("javax.management.ObjectName", "java.lang.String", "[Ljava.lang.Object;", "[Ljava.lang.String;")
+    kinds, values = gateway.new_array(jvm.java.lang.Class, len(names)), gateway.new_array(jvm.java.lang.Object, len(names))
+    for i, name in enumerate(names):
+        kinds[i] = kind(name)
+    values[0], values[1] = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand"), "systemTrimNativeHeap"
+    server = jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer()
+    try:  # by the interface: the server's own class is closed to callers
+        kind("javax.management.MBeanServerConnection").getMethod("invoke", kinds).invoke(server, values)
+    except Py4JJavaError:
+        return False
+    return True
+
+
 @contextmanager
 def setting(spark: SparkSession, key: str, value: str) -> Iterator[None]:
     """A session setting (one that may change at run time) for the length of a block."""

@@ -410,6 +410,26 @@ def test_the_driver_gives_its_heap_back(spark, monkeypatch):
     assert done == [600]
 
 
+def test_checkpoints_trim_what_the_driver_freed(spark):
+    """Native memory that the driver's JVM has freed, in pieces between what it keeps, goes back to the system."""
+    from pathlib import Path
+
+    jvm = spark.sparkContext._jvm
+    held = Path(f"/proc/{jvm.java.lang.ProcessHandle.current().pid()}/smaps_rollup")
+    if not held.exists() or not common._trim(spark):
+        pytest.skip("the JVM cannot trim its native memory, or it cannot be measured")
+    some = [jvm.java.util.zip.Deflater() for _ in range(1500)]
+    for i, one in enumerate(some):
+        if i % 25:
+            one.end()
+    before = int(re.search(r"Pss_Anon:\s+(\d+)", held.read_text())[1])
+    assert common.frozen(spark.range(3)).count() == 3
+    after = int(re.search(r"Pss_Anon:\s+(\d+)", held.read_text())[1])
+    for one in some:
+        one.end()
+    assert before - after > 50_000, (before, after)
+
+
 def test_few_groups_join_like_many(spark, monkeypatch):
     from structmine.llm import common
 
